@@ -7,19 +7,26 @@ from collections.abc import Callable
 from planrank import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from planrank.llm import bpe
+from planrank.llm import bpe, decontaminate
 from planrank.llm.common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
 
 
+def op3_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.report(decontaminate.find(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")))
+
+
 def op8_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     ranks = bpe.read_ranks(_tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"))
     return bpe.digests(bpe.decode(bpe.encode(table(spark, sf_dir, "documents"), ranks, _tokenizer_assets.PATTERN), ranks))
 
 
 QUERIES: dict[str, Query] = {
+    "op3_decontaminate": op3_decontaminate,
     "op8_byte_bpe": op8_byte_bpe,
 }
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {
+    "op3_decontaminate": decontaminate.oracle(),
+}
