@@ -9,6 +9,7 @@ import pyarrow as pa
 import pyarrow.compute  # noqa: F401
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -49,3 +50,39 @@ def pieces(batch: pa.RecordBatch, column: str, most: int = 2_000_000) -> Iterato
 def texts_of(batch: pa.RecordBatch, column: str) -> list[str]:
     """The texts, with an empty one for each null."""
     return [x or "" for x in batch.column(column).to_pylist()]
+
+
+SAMPLE_ROWS = 8_000
+SAMPLE_CHARS = 200_000
+
+
+def labelled_sample(docs: DataFrame, labels: DataFrame, label_column: str, learnable: Column, rows: int = SAMPLE_ROWS, chars: int = SAMPLE_CHARS, id_column: str = "doc_id", text_column: str = "text") -> list[tuple[str, int]]:
+    """(text, label) of at most `rows` labelled documents, the first by a hash of their id, each text once.
+
+    This bounds what a classifier is fitted on: rows and characters a text (longer texts aren't learnt from, yet are scored).
+    Ids with contradictory or null labels are left out.
+    """
+    known = labels.where(learnable & F.col(label_column).isin(0, 1)).groupBy(F.col(id_column).alias("id")).agg(F.min(label_column).alias("y"), F.max(label_column).alias("y_most"))
+    few = known.where("y = y_most").select("id", "y").orderBy(F.xxhash64("id"), "id").limit(rows)
+    found = docs.select(F.col(id_column).alias("id"), F.col(text_column).alias("text")).join(F.broadcast(few), "id").where(F.length("text") <= chars).select("text", "y", "id").toArrow()
+    once: dict[str, tuple[int, int]] = {}
+    for text, y, i in zip(found["text"].to_pylist(), found["y"].to_pylist(), found["id"].to_pylist(), strict=True):
+        if text and (text not in once or i < once[text][1]):
+            once[text] = (int(y), i)
+    return [(t, y) for t, (y, i) in sorted(once.items(), key=lambda x: (x[1][1], x[0]))]
+
+
+def sigmoid(x: np.ndarray) -> np.ndarray:
+    return 1 / (1 + np.exp(-np.clip(x, -40, 40)))
+
+
+def scored(df: DataFrame, score, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:  # noqa: ANN001
+    """The id and `score`, which score(texts) gives for a list of whole texts. Runs in slices of bounded bytes."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in pieces(batch, "text"):
+                yield pa.RecordBatch.from_arrays([part.column("id"), pa.array(score(texts_of(part, "text")), pa.float64())], ["id", "score"])
+
+    shape = T.StructType([T.StructField("id", df.schema[id_column].dataType), T.StructField("score", T.DoubleType())])
+    return df.select(F.col(id_column).alias("id"), F.col(text_column).alias("text")).mapInArrow(run, shape).withColumnRenamed("id", id_column)

@@ -6,9 +6,10 @@ from collections.abc import Callable
 
 from planrank import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from planrank.llm import bpe, decontaminate
-from planrank.llm.common import table
+from planrank.llm import bpe, decontaminate, quality, toxicity
+from planrank.llm.common import id_bucket, labelled_sample, table
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -17,6 +18,22 @@ def op3_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.report(decontaminate.find(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")))
 
 
+def _judged(scores: DataFrame, modulus: int, held: int, threshold: float) -> DataFrame:
+    return scores.select("doc_id", F.coalesce(id_bucket("doc_id", modulus) == held, F.lit(False)).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
+
+
+def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    sample = labelled_sample(docs, table(spark, sf_dir, "labels"), "quality", id_bucket("doc_id", 5) != 0)
+    return _judged(quality.classify(docs, quality.fit(sample)), 5, 0, 0.3)
+
+
+def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    sample = labelled_sample(docs, table(spark, sf_dir, "labels"), "toxic", id_bucket("doc_id", 3) != 1)
+    return _judged(toxicity.classify(docs, toxicity.fit(sample)), 3, 1, 0.7)
+
+
 def op8_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     ranks = bpe.read_ranks(_tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"))
     return bpe.digests(bpe.decode(bpe.encode(table(spark, sf_dir, "documents"), ranks, _tokenizer_assets.PATTERN), ranks))
@@ -24,7 +41,9 @@ def op8_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Query] = {
     "op3_decontaminate": op3_decontaminate,
+    "op6_quality": op6_quality,
     "op8_byte_bpe": op8_byte_bpe,
+    "op10_toxicity": op10_toxicity,
 }
 
 ORACLES: dict[str, str] = {
