@@ -22,11 +22,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from planrank.llm.common import pieces, texts_of
+from planrank.llm.common import IdCache, pieces, texts_of
 
 NO_PAIR = np.int32(2**31 - 1)
-CACHE_PIECES = 200_000
-LONGEST_CACHED = 64
 
 
 def read_ranks(path: str) -> bytes:
@@ -141,47 +139,15 @@ def vocabulary(content: bytes) -> Vocabulary:
 
 
 class Encoder:
-    """Encodes many texts at a time; `ids` holds the ids of all cached pieces one after another."""
+    """Encodes many texts at a time."""
 
     def __init__(self, words: Vocabulary, pattern: str) -> None:
-        self.words, self.split = words, regex.compile(pattern)
-        self._forget()
-
-    def _forget(self) -> None:
-        self.known: dict[str, int] = {}
-        self.flat, self.starts, self.sizes = np.empty(1 << 16, np.int32), np.empty(1 << 14, np.int64), np.empty(1 << 14, np.int64)
-        self.used = 0
-
-    def _add(self, new: list[str]) -> None:
-        coded = self.words.encode_pieces([x.encode() for x in new])
-        sizes = np.array([len(x) for x in coded])
-        n, total = len(self.known), int(sizes.sum())
-        if self.used + total > len(self.flat):
-            self.flat = np.resize(self.flat, 2 * (self.used + total))
-        if n + len(new) > len(self.starts):
-            self.starts, self.sizes = np.resize(self.starts, 2 * (n + len(new))), np.resize(self.sizes, 2 * (n + len(new)))
-        self.flat[self.used : self.used + total] = np.concatenate(coded)
-        self.sizes[n : n + len(new)] = sizes
-        self.starts[n : n + len(new)] = self.used + np.cumsum(sizes) - sizes
-        self.used += total
-        self.known.update(zip(new, range(n, n + len(new)), strict=True))
+        self.split = regex.compile(pattern)
+        self.known = IdCache(lambda new: words.encode_pieces([x.encode() for x in new]))
 
     def encode(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """All ids of the texts, and where each text's ids start, with the end of the last."""
-        found = [self.split.findall(x) for x in texts]
-        if len(self.known) > CACHE_PIECES:
-            self._forget()
-        if new := [x for x in dict.fromkeys(p for ps in found for p in ps) if x not in self.known]:
-            self._add(new)
-        at = np.fromiter((i for ps in found for i in map(self.known.__getitem__, ps)), np.int64)
-        sizes = self.sizes[at]
-        ends = np.cumsum(sizes)
-        total = int(ends[-1]) if len(ends) else 0
-        ids = self.flat[np.repeat(self.starts[at] - (ends - sizes), sizes) + np.arange(total)]
-        bounds = np.concatenate([[0], ends])[np.cumsum([0, *map(len, found)])]
-        if any(len(x) > LONGEST_CACHED for x in new):  # few and large: not worth keeping
-            self._forget()
-        return ids, bounds
+        return self.known.ids([self.split.findall(x) for x in texts])
 
 
 def encode(df: DataFrame, ranks: bytes, pattern: str, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:

@@ -2,14 +2,15 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from planrank import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from planrank.llm import bpe, decontaminate, quality, toxicity
-from planrank.llm.common import id_bucket, labelled_sample, table
+from planrank.llm import bpe, decontaminate, planes, quality, toxicity
+from planrank.llm.common import id_bucket, labelled_sample, materialized, shared_dir, table
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -22,6 +23,17 @@ def _judged(scores: DataFrame, modulus: int, held: int, threshold: float) -> Dat
     return scores.select("doc_id", F.coalesce(id_bucket("doc_id", modulus) == held, F.lit(False)).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
 
 
+def op5_planes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Writes the files to the shared folder, reads them back, keeps the small result and removes them."""
+    with open(_tokenizer_assets.path("word_bpe_49k.json"), encoding="utf-8") as f:
+        tokenizer = f.read()
+    folder = planes.Folder(spark, f"{shared_dir(spark)}/planes-{uuid.uuid4().hex}")
+    try:
+        return materialized(planes.read(planes.write(table(spark, sf_dir, "documents"), tokenizer, 2, folder.path)))
+    finally:
+        folder.remove()
+
+
 def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     sample = labelled_sample(docs, table(spark, sf_dir, "labels"), "quality", id_bucket("doc_id", 5) != 0)
@@ -41,6 +53,7 @@ def op8_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Query] = {
     "op3_decontaminate": op3_decontaminate,
+    "op5_planes": op5_planes,
     "op6_quality": op6_quality,
     "op8_byte_bpe": op8_byte_bpe,
     "op10_toxicity": op10_toxicity,
