@@ -9,7 +9,7 @@ from planrank import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from planrank.llm import bpe, decontaminate, planes, quality, toxicity
+from planrank.llm import bpe, decontaminate, neardup, planes, quality, toxicity
 from planrank.llm.common import id_bucket, labelled_sample, materialized, shared_dir, table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -46,6 +46,10 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _judged(toxicity.classify(docs, toxicity.fit(sample)), 3, 1, 0.7)
 
 
+def op7_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neardup.near_duplicates(table(spark, sf_dir, "documents"), words=2)
+
+
 def op8_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     ranks = bpe.read_ranks(_tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"))
     return bpe.digests(bpe.decode(bpe.encode(table(spark, sf_dir, "documents"), ranks, _tokenizer_assets.PATTERN), ranks))
@@ -55,6 +59,7 @@ QUERIES: dict[str, Query] = {
     "op3_decontaminate": op3_decontaminate,
     "op5_planes": op5_planes,
     "op6_quality": op6_quality,
+    "op7_near_duplicates": op7_near_duplicates,
     "op8_byte_bpe": op8_byte_bpe,
     "op10_toxicity": op10_toxicity,
 }
