@@ -9,12 +9,16 @@ from planrank import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from planrank.llm import bpe, decontaminate, neardup, planes, quality, toxicity
+from planrank.llm import bpe, decontaminate, linededup, neardup, planes, quality, toxicity
 from planrank.llm.common import id_bucket, labelled_sample, materialized, shared_dir, table
 
 Query = Callable[[SparkSession, str], DataFrame]
 
 
+def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return linededup.report(linededup.restored(table(spark, sf_dir, "documents").select("doc_id", "text")))
+
+
 def op3_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.report(decontaminate.find(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")))
 
@@ -56,6 +60,7 @@ def op8_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Query] = {
+    "op2_line_dedup": op2_line_dedup,
     "op3_decontaminate": op3_decontaminate,
     "op5_planes": op5_planes,
     "op6_quality": op6_quality,
@@ -65,5 +70,6 @@ QUERIES: dict[str, Query] = {
 }
 
 ORACLES: dict[str, str] = {
+    "op2_line_dedup": linededup.oracle(),
     "op3_decontaminate": decontaminate.oracle(),
 }
