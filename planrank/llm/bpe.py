@@ -143,7 +143,12 @@ class Encoder:
 
     def __init__(self, words: Vocabulary, pattern: str) -> None:
         self.split = regex.compile(pattern)
-        self.known = IdCache(lambda new: words.encode_pieces([x.encode() for x in new]))
+
+        def encode(new: list[str]) -> tuple[np.ndarray, np.ndarray]:
+            coded = words.encode_pieces([x.encode() for x in new])
+            return np.concatenate(coded), np.fromiter(map(len, coded), np.int64, len(coded))
+
+        self.known = IdCache(encode)
 
     def encode(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """All ids of the texts, and where each text's ids start, with the end of the last."""

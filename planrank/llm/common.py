@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -52,44 +53,59 @@ def texts_of(batch: pa.RecordBatch, column: str) -> list[str]:
     return [x or "" for x in batch.column(column).to_pylist()]
 
 
+class _Known(dict):
+    """Numbers pieces in the order in which they are first asked for."""
+
+    def __init__(self) -> None:
+        self.new: list[str] = []
+
+    def __missing__(self, piece: str) -> int:
+        self[piece] = number = len(self)
+        self.new.append(piece)
+        return number
+
+
 class IdCache:
-    """Token ids of pieces met before. `encode` gives the ids of new pieces. When full it is emptied, so it changes speed only."""
+    """Token ids of pieces met before. `encode` gives the ids of new pieces, one after another, and their numbers of ids.
+
+    When full it is emptied, so it changes speed only.
+    """
 
-    def __init__(self, encode: Callable[[list[str]], list[np.ndarray]], most: int = 200_000, longest: int = 64) -> None:
+    def __init__(self, encode: Callable[[list[str]], tuple[np.ndarray, np.ndarray]], most: int = 200_000, longest: int = 64) -> None:
         self.encode, self.most, self.longest = encode, most, longest
         self._forget()
 
     def _forget(self) -> None:
-        self.known: dict[str, int] = {}
+        self.known = _Known()
         self.flat, self.starts, self.sizes = np.empty(1 << 16, np.int32), np.empty(1 << 14, np.int64), np.empty(1 << 14, np.int64)
         self.used = 0
 
     def _add(self, new: list[str]) -> None:
-        coded = self.encode(new)
-        sizes = np.array([len(x) for x in coded])
-        n, total = len(self.known), int(sizes.sum())
+        coded, sizes = self.encode(new)
+        n, total = len(self.known) - len(new), len(coded)
         if self.used + total > len(self.flat):
             self.flat = np.resize(self.flat, 2 * (self.used + total))
         if n + len(new) > len(self.starts):
             self.starts, self.sizes = np.resize(self.starts, 2 * (n + len(new))), np.resize(self.sizes, 2 * (n + len(new)))
-        self.flat[self.used : self.used + total] = np.concatenate(coded)
+        self.flat[self.used : self.used + total] = coded
         self.sizes[n : n + len(new)] = sizes
         self.starts[n : n + len(new)] = self.used + np.cumsum(sizes) - sizes
         self.used += total
-        self.known.update(zip(new, range(n, n + len(new)), strict=True))
 
     def ids(self, found: list[list[str]]) -> tuple[np.ndarray, np.ndarray]:
         """All ids of lists of pieces, and where each list's ids start, with the end of the last."""
         if len(self.known) > self.most:
             self._forget()
-        if new := [x for x in dict.fromkeys(p for ps in found for p in ps) if x not in self.known]:
+        counts = np.fromiter(map(len, found), np.int64, len(found))
+        at = np.fromiter(map(self.known.__getitem__, chain.from_iterable(found)), np.int64, int(counts.sum()))
+        new, self.known.new = self.known.new, []
+        if new:
             self._add(new)
-        at = np.fromiter((i for ps in found for i in map(self.known.__getitem__, ps)), np.int64)
         sizes = self.sizes[at]
         ends = np.cumsum(sizes)
         out = self.flat[np.repeat(self.starts[at] - (ends - sizes), sizes) + np.arange(int(ends[-1]) if len(ends) else 0)]
-        bounds = np.concatenate([[0], ends])[np.cumsum([0, *map(len, found)])]
-        if any(len(x) > self.longest for x in new):  # few and large: not worth keeping
+        bounds = np.concatenate([[0], ends])[np.concatenate([[0], np.cumsum(counts)])]
+        if new and max(map(len, new)) > self.longest:  # few and large: not worth keeping
             self._forget()
         return out, bounds
 

@@ -23,11 +23,13 @@ from __future__ import annotations
 
 import functools
 import json
+import re
 import struct
 import uuid
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
+from operator import itemgetter
 
 import numpy as np
 import pyarrow as pa
@@ -169,23 +171,38 @@ def filesystem(uri: str) -> tuple[pafs.FileSystem, str]:
     return pafs.FileSystem.from_uri(uri)
 
 
+#: Texts of other characters than these are cut at blanks only.
+_PLAIN = re.compile("[^\x00-&(-\xa9\xab-\xb4\xb6-\xb9\xbb-\xff]")
+_RUNS = re.compile("[a-zß-öø-ÿ]+|[^a-zß-öø-ÿ ]+")
+
+
+def cut(text: str) -> list[str]:
+    """Pieces whose ids, one after another, are those of the text, for a tokenizer that ignores case and drops white space.
+
+    Its words are runs of letters, single digits, runs of other signs, and an apostrophe with certain letters. So a text in which
+    no apostrophe and no sign outside Latin-1 (or one of its letters without case) is can be cut where letters begin or end.
+    """
+    return text.split(" ") if _PLAIN.search(text) else _RUNS.findall(text.lower())
+
+
 @functools.lru_cache(maxsize=2)
 def _tokenizer(content: str) -> IdCache:
     tokenizer = Tokenizer.from_str(content)
     tokenizer.encode_special_tokens = True
 
-    def encode(new: list[str]) -> list[np.ndarray]:
+    def encode(new: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """All new pieces as one text: no token spans a blank, and offsets tell which piece a token is of."""
-        out: list[np.ndarray] = []
+        ids, sizes = [], []
         for k in range(0, len(new), 20_000):
             some = new[k : k + 20_000]
-            starts = np.cumsum([0, *(len(x) + 1 for x in some)])
+            ends = np.cumsum(np.fromiter(map(len, some), np.int64, len(some)) + 1)
             got = tokenizer.encode(" ".join(some), add_special_tokens=False)
-            at = np.fromiter((a for a, _ in got.offsets), np.int64, len(got))
-            out += np.split(np.array(got.ids, np.int32), np.searchsorted(at, starts[1:-1]))
-        return out
+            at = np.fromiter(map(itemgetter(0), got.offsets), np.int64, len(got))
+            ids.append(np.array(got.ids, np.int32))
+            sizes.append(np.diff(np.searchsorted(at, ends), prepend=0))
+        return np.concatenate(ids), np.concatenate(sizes)
 
-    return IdCache(encode, most=400_000)
+    return IdCache(encode, most=1_000_000)
 
 
 def write(df: DataFrame, tokenizer: str, end_id: int, folder: str, id_column: str = "doc_id", text_column: str = "text", bits: bool = False) -> DataFrame:
@@ -208,7 +225,7 @@ def write(df: DataFrame, tokenizer: str, end_id: int, folder: str, id_column: st
                     system.create_dir(root, recursive=True)
                     sink = system.open_output_stream(draft)
                     writer = ShardWriter(sink, bits)
-                ids, bounds = cache.ids([x.split(" ") for x in texts_of(part, "text")])
+                ids, bounds = cache.ids([cut(x) for x in texts_of(part, "text")])
                 docs = part.column("id").fill_null(-(2**63)).to_numpy(zero_copy_only=False)
                 writer.add(docs, np.insert(ids, bounds[1:], end_id), np.diff(bounds) + 1)
         if writer is not None:
