@@ -35,7 +35,7 @@ from planrank.llm.common import materialized, pieces, texts_of
 
 SLOTS = 64
 THRESHOLD = 0.8
-RECALL = 0.9999
+RECALL = 0.99999
 SMALL_NODE = 16
 COMBINED_NODE = 64
 LARGEST_NODE = 20_000

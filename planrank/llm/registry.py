@@ -9,7 +9,7 @@ from planrank import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from planrank.llm import bpe, decontaminate, linededup, neardup, planes, quality, toxicity
+from planrank.llm import bpe, decontaminate, licences, linededup, neardup, planes, quality, toxicity
 from planrank.llm.common import id_bucket, labelled_sample, materialized, shared_dir, table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -27,6 +27,10 @@ def _judged(scores: DataFrame, modulus: int, held: int, threshold: float) -> Dat
     return scores.select("doc_id", F.coalesce(id_bucket("doc_id", modulus) == held, F.lit(False)).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
 
 
+def op4_licences(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licences.report(licences.scan(table(spark, sf_dir, "documents")))
+
+
 def op5_planes(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Writes the files to the shared folder, reads them back, keeps the small result and removes them."""
     with open(_tokenizer_assets.path("word_bpe_49k.json"), encoding="utf-8") as f:
@@ -62,6 +66,7 @@ def op8_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Query] = {
     "op2_line_dedup": op2_line_dedup,
     "op3_decontaminate": op3_decontaminate,
+    "op4_licences": op4_licences,
     "op5_planes": op5_planes,
     "op6_quality": op6_quality,
     "op7_near_duplicates": op7_near_duplicates,
@@ -72,4 +77,5 @@ QUERIES: dict[str, Query] = {
 ORACLES: dict[str, str] = {
     "op2_line_dedup": linededup.oracle(),
     "op3_decontaminate": decontaminate.oracle(),
+    "op4_licences": licences.oracle(),
 }
