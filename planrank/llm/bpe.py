@@ -189,10 +189,11 @@ def decode(df: DataFrame, ranks: bytes, id_column: str = "doc_id", ids_column: s
     return df.select(F.col(id_column).alias("id"), F.col(ids_column).alias("ids")).mapInArrow(run, shape).withColumnRenamed("id", id_column)
 
 
-def digests(coded: DataFrame, id_column: str = "doc_id") -> DataFrame:
-    """Counts and digests of decode()'s rows."""
+def digests(coded: DataFrame, id_column: str = "doc_id", *more: str) -> DataFrame:
+    """Counts and digests of decode()'s rows, with more of its columns if wanted."""
     return coded.select(
         id_column,
+        *more,
         F.size("ids").cast("long").alias("n_tokens"),
         F.sha2(F.concat_ws(",", F.col("ids").cast("array<string>")), 256).alias("ids_sha256"),
         F.sha2(F.col("bytes"), 256).alias("decoded_sha256"),

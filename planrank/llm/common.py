@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable, Iterator
 from itertools import chain
 
@@ -36,7 +37,7 @@ def id_bucket(id_column: str, modulus: int) -> Column:
     return F.crc32(F.col(id_column).cast("string").cast("binary")) % modulus
 
 
-def pieces(batch: pa.RecordBatch, column: str, most: int = 2_000_000) -> Iterator[pa.RecordBatch]:
+def pieces(batch: pa.RecordBatch, column: str | int, most: int = 2_000_000) -> Iterator[pa.RecordBatch]:
     """Slices of a batch whose texts have `most` bytes or one row, so that memory follows neither batch nor document count."""
     lengths = pa.compute.binary_length(batch.column(column)).fill_null(0).to_numpy(zero_copy_only=False)
     ends = np.cumsum(lengths)
@@ -48,7 +49,7 @@ def pieces(batch: pa.RecordBatch, column: str, most: int = 2_000_000) -> Iterato
         start = stop
 
 
-def texts_of(batch: pa.RecordBatch, column: str) -> list[str]:
+def texts_of(batch: pa.RecordBatch, column: str | int) -> list[str]:
     """The texts, with an empty one for each null."""
     return [x or "" for x in batch.column(column).to_pylist()]
 
@@ -134,13 +135,30 @@ def sigmoid(x: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-np.clip(x, -40, 40)))
 
 
-def scored(df: DataFrame, score, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:  # noqa: ANN001
-    """The id and `score`, which score(texts) gives for a list of whole texts. Runs in slices of bounded bytes."""
+def with_column(df: DataFrame, text_column: str, name: str, kind: T.DataType, values) -> DataFrame:  # noqa: ANN001
+    """df and one more column, which values(texts) gives for a list of whole texts. Runs in slices of bounded bytes; a column of that name is replaced."""
+    names = [c for c in df.columns if c != name]
+    place = names.index(text_column)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in pieces(batch, "text"):
-                yield pa.RecordBatch.from_arrays([part.column("id"), pa.array(score(texts_of(part, "text")), pa.float64())], ["id", "score"])
+            for part in pieces(batch, place):
+                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(values(texts_of(part, place)))], [*part.schema.names, name])
+
+    return df.select(*names).mapInArrow(run, T.StructType([*df.select(*names).schema.fields, T.StructField(name, kind)]))
+
+
+def scored(df: DataFrame, score, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:  # noqa: ANN001
+    """The id and `score` of every row."""
+    return with_column(df.select(id_column, text_column), text_column, "score", T.DoubleType(), score).select(id_column, "score")
+
+
+class Folder:
+    """A new folder beside the checkpoints, which can be removed again."""
+
+    def __init__(self, spark: SparkSession, name: str) -> None:
+        self.spark, self.path = spark, f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
 
-    shape = T.StructType([T.StructField("id", df.schema[id_column].dataType), T.StructField("score", T.DoubleType())])
-    return df.select(F.col(id_column).alias("id"), F.col(text_column).alias("text")).mapInArrow(run, shape).withColumnRenamed("id", id_column)
+    def remove(self) -> None:
+        path = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(self.path)
+        path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)

@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from planrank.llm.common import pieces, texts_of
+from planrank.llm.common import pieces, texts_of, with_column
 
 WIDTH = 10
 MAX_PATTERN_BYTES = 32_000_000
@@ -103,10 +103,14 @@ def _covered(text: str, plain: str, hits: list[tuple[int, int]]) -> tuple[int, l
     return len(inside), [(offsets[r[0]][0], offsets[r[-1]][1]) for r in runs]
 
 
+def _patterns(df: DataFrame, benchmark: DataFrame, item_column: str, item_text: str, width: int, most: int):  # noqa: ANN202
+    rows = benchmark.select(F.col(item_column).cast("string").alias("i"), F.col(item_text).alias("t")).where("i is not null").toLocalIterator()
+    return df.sparkSession.sparkContext.broadcast(split_patterns(windows([(r.i, r.t) for r in rows], width), most))
+
+
 def find(df: DataFrame, benchmark: DataFrame, id_column: str = "doc_id", text_column: str = "text", item_column: str = "item_id", item_text: str = "text", width: int = WIDTH, most: int = MAX_PATTERN_BYTES) -> DataFrame:
     """One row per row of df: id, n_words, n_hit, items (sorted as strings) and spans of hits in the original text."""
-    rows = benchmark.select(F.col(item_column).cast("string").alias("i"), F.col(item_text).alias("t")).where("i is not null").toLocalIterator()
-    sent = df.sparkSession.sparkContext.broadcast(split_patterns(windows([(r.i, r.t) for r in rows], width), most))
+    sent = _patterns(df, benchmark, item_column, item_text, width, most)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         parts = sent.value
@@ -120,6 +124,12 @@ def find(df: DataFrame, benchmark: DataFrame, id_column: str = "doc_id", text_co
     return df.select(F.col(id_column).alias("id"), F.col(text_column).alias("text")).mapInArrow(run, shape).withColumnRenamed("id", id_column)
 
 
+def hits(df: DataFrame, benchmark: DataFrame, name: str, text_column: str = "text", item_column: str = "item_id", item_text: str = "text", width: int = WIDTH, most: int = MAX_PATTERN_BYTES) -> DataFrame:
+    """df and one more column: the number of hit words."""
+    sent = _patterns(df, benchmark, item_column, item_text, width, most)
+    return with_column(df, text_column, name, T.LongType(), lambda texts: [hit for _, hit, _, _ in scan(texts, sent.value)])
+
+
 def report(found: DataFrame, id_column: str = "doc_id") -> DataFrame:
     """Counts and digests of find()'s rows."""
     return found.select(

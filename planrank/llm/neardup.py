@@ -419,3 +419,10 @@ def near_duplicates(df: DataFrame, words: int = 5, id_column: str = "doc_id", te
     component = F.when(F.col("id").isNotNull(), F.when(F.col("n") > 0, F.coalesce("label", "first")).otherwise(F.col("id")))
     out = out.select(F.col("id").alias(id_column), F.col("n").alias("n_shingles"), component.alias("component_id"))
     return out.withColumn("kept", F.coalesce(F.col(id_column) == F.col("component_id"), F.lit(True)))
+
+
+def without_copies(df: DataFrame, words: int = 5, id_column: str = "doc_id", text_column: str = "text", most: int = BROADCAST_BYTES) -> DataFrame:
+    """The rows of df whose document is the first of its component, with all columns."""
+    near = near_duplicates(df, words, id_column, text_column)
+    gone = materialized(near.where("not kept").select(id_column).distinct())
+    return df.join(F.broadcast(gone) if gone.count() * 16 <= most else gone, id_column, "left_anti").select(df.columns)

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Callable
 
 from planrank import _tokenizer_assets
@@ -10,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from planrank.llm import bpe, decontaminate, licences, linededup, neardup, planes, quality, toxicity
-from planrank.llm.common import id_bucket, labelled_sample, materialized, shared_dir, table
+from planrank.llm.common import Folder, id_bucket, labelled_sample, materialized, table
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -35,7 +34,7 @@ def op5_planes(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Writes the files to the shared folder, reads them back, keeps the small result and removes them."""
     with open(_tokenizer_assets.path("word_bpe_49k.json"), encoding="utf-8") as f:
         tokenizer = f.read()
-    folder = planes.Folder(spark, f"{shared_dir(spark)}/planes-{uuid.uuid4().hex}")
+    folder = Folder(spark, "planes")
     try:
         return materialized(planes.read(planes.write(table(spark, sf_dir, "documents"), tokenizer, 2, folder.path)))
     finally:

@@ -18,8 +18,10 @@ from dataclasses import dataclass, field
 
 import numpy as np
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from planrank.llm.common import scored, sigmoid
+from planrank.llm.common import scored, sigmoid, with_column
 
 PREFIXES = (4, 5, 6)
 LEXICONS = 3
@@ -234,3 +236,9 @@ def classify(df: DataFrame, model: ToxicityModel, id_column: str = "doc_id", tex
     """The id and the score of every row. The model has at most ENTRIES entries."""
     sent = df.sparkSession.sparkContext.broadcast(model)
     return scored(df, lambda texts: sent.value.score(texts), id_column, text_column)
+
+
+def without_toxic(df: DataFrame, model: ToxicityModel, threshold: float, text_column: str = "text") -> DataFrame:
+    """The rows of df that score less than the threshold, with all columns."""
+    sent = df.sparkSession.sparkContext.broadcast(model)
+    return with_column(df, text_column, "__toxicity", T.DoubleType(), lambda texts: sent.value.score(texts)).where(F.col("__toxicity") < threshold).drop("__toxicity")
