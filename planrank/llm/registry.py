@@ -8,7 +8,7 @@ from planrank import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from planrank.llm import bpe, decontaminate, licences, linededup, neardup, planes, quality, toxicity
+from planrank.llm import bpe, decontaminate, licences, linededup, neardup, planes, quality, topk, toxicity
 from planrank.llm.common import Folder, id_bucket, labelled_sample, materialized, table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -47,6 +47,10 @@ def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _judged(quality.classify(docs, quality.fit(sample)), 5, 0, 0.3)
 
 
+def op9_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return topk.top_k(topk.integer_vectors(table(spark, sf_dir, "embeddings")), F.col("vec_id") % 20 == 0)
+
+
 def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     sample = labelled_sample(docs, table(spark, sf_dir, "labels"), "toxic", id_bucket("doc_id", 3) != 1)
@@ -70,6 +74,7 @@ QUERIES: dict[str, Query] = {
     "op6_quality": op6_quality,
     "op7_near_duplicates": op7_near_duplicates,
     "op8_byte_bpe": op8_byte_bpe,
+    "op9_top_k": op9_top_k,
     "op10_toxicity": op10_toxicity,
 }
 
@@ -77,4 +82,5 @@ ORACLES: dict[str, str] = {
     "op2_line_dedup": linededup.oracle(),
     "op3_decontaminate": decontaminate.oracle(),
     "op4_licences": licences.oracle(),
+    "op9_top_k": topk.oracle(),
 }
