@@ -8,12 +8,18 @@ from planrank import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from planrank.llm import bpe, decontaminate, licences, linededup, neardup, planes, quality, topk, toxicity
+from planrank.llm import bpe, decontaminate, langid, licences, linededup, neardup, planes, quality, topk, toxicity
 from planrank.llm.common import Folder, id_bucket, labelled_sample, materialized, table
 
 Query = Callable[[SparkSession, str], DataFrame]
 
 
+def op1_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    model = langid.fit(table(spark, sf_dir, "documents"))
+    found = langid.identify(table(spark, sf_dir, "pages"), model)
+    return found.select("page_id", "lang", F.round("confidence", 6).alias("confidence"), "text_lang", "declared")
+
+
 def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return linededup.report(linededup.restored(table(spark, sf_dir, "documents").select("doc_id", "text")))
 
@@ -67,6 +73,7 @@ def op8_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Query] = {
+    "op1_language_id": op1_language_id,
     "op2_line_dedup": op2_line_dedup,
     "op3_decontaminate": op3_decontaminate,
     "op4_licences": op4_licences,
