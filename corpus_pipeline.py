@@ -43,8 +43,7 @@ def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 def tokenize(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Token ids of every document, with counts and digests of the ids and of the bytes that they decode to."""
     ranks = bpe.read_ranks(_tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"))
-    coded = bpe.decode(bpe.encode(docs, ranks, _tokenizer_assets.PATTERN), ranks)
-    return bpe.digests(coded, "doc_id", "ids")
+    return bpe.digests(bpe.round_trip(docs, ranks, _tokenizer_assets.PATTERN), "doc_id", "ids")
 
 
 STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [

@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from planrank.llm.common import IdCache, pieces, texts_of
+from planrank.llm.common import IdCache, pieces, texts_of, tidy
 
 NO_PAIR = np.int32(2**31 - 1)
 
@@ -169,7 +169,7 @@ def encode(df: DataFrame, ranks: bytes, pattern: str, id_column: str = "doc_id",
 
     kind = df.schema[id_column].dataType
     shape = T.StructType([T.StructField("id", kind), T.StructField("ids", T.ArrayType(T.IntegerType()))])
-    return df.select(F.col(id_column).alias("id"), F.col(text_column).alias("text")).mapInArrow(run, shape).withColumnRenamed("id", id_column)
+    return df.select(F.col(id_column).alias("id"), F.col(text_column).alias("text")).mapInArrow(tidy(run), shape).withColumnRenamed("id", id_column)
 
 
 def decode(df: DataFrame, ranks: bytes, id_column: str = "doc_id", ids_column: str = "ids") -> DataFrame:
@@ -186,7 +186,25 @@ def decode(df: DataFrame, ranks: bytes, id_column: str = "doc_id", ids_column: s
 
     kind = df.schema[id_column].dataType
     shape = T.StructType([T.StructField("id", kind), T.StructField("ids", T.ArrayType(T.IntegerType())), T.StructField("bytes", T.BinaryType())])
-    return df.select(F.col(id_column).alias("id"), F.col(ids_column).alias("ids")).mapInArrow(run, shape).withColumnRenamed("id", id_column)
+    return df.select(F.col(id_column).alias("id"), F.col(ids_column).alias("ids")).mapInArrow(tidy(run), shape).withColumnRenamed("id", id_column)
+
+
+def round_trip(df: DataFrame, ranks: bytes, pattern: str, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
+    """decode(encode(df)) in one pass: the id, `ids` and `bytes`, which are decoded from the ids."""
+    sent = df.sparkSession.sparkContext.broadcast(ranks)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        coder, tokens = Encoder(vocabulary(sent.value), pattern), vocabulary(sent.value).tokens
+        for batch in batches:
+            for part in pieces(batch, "text", 1_000_000):
+                ids, bounds = coder.encode(texts_of(part, "text"))
+                flat, ends = ids.tolist(), bounds.tolist()
+                plain = [b"".join(map(tokens.__getitem__, flat[a:b])) for a, b in zip(ends, ends[1:], strict=False)]
+                yield pa.RecordBatch.from_arrays([part.column("id"), pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), pa.array(ids)), pa.array(plain, pa.binary())], ["id", "ids", "bytes"])
+
+    kind = df.schema[id_column].dataType
+    shape = T.StructType([T.StructField("id", kind), T.StructField("ids", T.ArrayType(T.IntegerType())), T.StructField("bytes", T.BinaryType())])
+    return df.select(F.col(id_column).alias("id"), F.col(text_column).alias("text")).mapInArrow(tidy(run), shape).withColumnRenamed("id", id_column)
 
 
 def digests(coded: DataFrame, id_column: str = "doc_id", *more: str) -> DataFrame:

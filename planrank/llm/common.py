@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import functools
+import gc
 import uuid
 from collections.abc import Callable, Iterator
 from itertools import chain
@@ -37,6 +41,25 @@ def id_bucket(id_column: str, modulus: int) -> Column:
     return F.crc32(F.col(id_column).cast("string").cast("binary")) % modulus
 
 
+Batches = Iterator[pa.RecordBatch]
+
+
+def tidy(run: Callable[[Batches], Batches]) -> Callable[[Batches], Batches]:
+    """Gives memory back to the system when a task ends: workers outlive tasks and stages, and several share an executor's memory."""
+
+    @functools.wraps(run)
+    def wrapped(batches: Batches) -> Batches:
+        try:
+            yield from run(batches)
+        finally:
+            gc.collect()
+            pa.default_memory_pool().release_unused()
+            with contextlib.suppress(OSError, AttributeError):  # where there is no GNU C library
+                ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+    return wrapped
+
+
 def pieces(batch: pa.RecordBatch, column: str | int, most: int = 2_000_000) -> Iterator[pa.RecordBatch]:
     """Slices of a batch whose texts have `most` bytes or one row, so that memory follows neither batch nor document count."""
     lengths = pa.compute.binary_length(batch.column(column)).fill_null(0).to_numpy(zero_copy_only=False)
@@ -145,7 +168,7 @@ def with_column(df: DataFrame, text_column: str, name: str, kind: T.DataType, va
             for part in pieces(batch, place):
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array(values(texts_of(part, place)))], [*part.schema.names, name])
 
-    return df.select(*names).mapInArrow(run, T.StructType([*df.select(*names).schema.fields, T.StructField(name, kind)]))
+    return df.select(*names).mapInArrow(tidy(run), T.StructType([*df.select(*names).schema.fields, T.StructField(name, kind)]))
 
 
 def scored(df: DataFrame, score, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:  # noqa: ANN001

@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from planrank.llm.common import pieces, texts_of, with_column
+from planrank.llm.common import pieces, texts_of, tidy, with_column
 
 WIDTH = 10
 MAX_PATTERN_BYTES = 32_000_000
@@ -121,7 +121,7 @@ def find(df: DataFrame, benchmark: DataFrame, id_column: str = "doc_id", text_co
 
     span = T.StructType([T.StructField("start", T.IntegerType()), T.StructField("end", T.IntegerType())])
     shape = T.StructType([T.StructField("id", df.schema[id_column].dataType), T.StructField("n_words", T.LongType()), T.StructField("n_hit", T.LongType()), T.StructField("items", T.ArrayType(T.StringType())), T.StructField("spans", T.ArrayType(span))])
-    return df.select(F.col(id_column).alias("id"), F.col(text_column).alias("text")).mapInArrow(run, shape).withColumnRenamed("id", id_column)
+    return df.select(F.col(id_column).alias("id"), F.col(text_column).alias("text")).mapInArrow(tidy(run), shape).withColumnRenamed("id", id_column)
 
 
 def hits(df: DataFrame, benchmark: DataFrame, name: str, text_column: str = "text", item_column: str = "item_id", item_text: str = "text", width: int = WIDTH, most: int = MAX_PATTERN_BYTES) -> DataFrame:

@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from planrank.llm.common import materialized, pieces, texts_of
+from planrank.llm.common import materialized, pieces, texts_of, tidy
 
 BUCKETS = 1 << 16
 EFFECTIVE_TRIGRAMS = 40
@@ -93,7 +93,7 @@ def _text_evidence(pages: DataFrame, model: TextModel) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([*(part.column(c) for c in keep), pa.array(rows, pa.list_(pa.float64()))], [*keep, "l"])
 
     kinds = ", ".join(f"{c} {t}" for c, t in pages.dtypes if c != "html")
-    return pages.mapInArrow(run, f"{kinds}, l array<double>")
+    return pages.mapInArrow(tidy(run), f"{kinds}, l array<double>")
 
 
 def address(url: Column) -> dict[str, Column]:

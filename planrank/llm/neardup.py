@@ -31,7 +31,7 @@ import pyarrow.compute  # noqa: F401
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from planrank.llm.common import materialized, pieces, texts_of
+from planrank.llm.common import materialized, pieces, texts_of, tidy
 
 SLOTS = 64
 THRESHOLD = 0.8
@@ -43,6 +43,7 @@ LARGEST_NODE = 20_000
 LINKED_TOKENS, NEAR_TOKENS, SAME_TOKENS = 36, 26, 58
 LARGEST_CLUSTER = 8_000
 BROADCAST_BYTES = 32_000_000
+SLICE_BYTES = 500_000
 _M1, _M2, _BASE = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB), 0x9E3779B97F4A7C15
 _SPACE = np.zeros(256, bool)
 _SPACE[[32, 9, 10, 11, 12, 13]] = True
@@ -340,13 +341,13 @@ def sketches(df: DataFrame, words: int, id_column: str, text_column: str) -> Dat
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in pieces(batch, "text"):
+            for part in pieces(batch, "text", SLICE_BYTES):
                 sets = shingle_sets(texts_of(part, "text"), words)
                 digest = [hashlib.blake2b(x.tobytes(), digest_size=16).digest() for x in sets]
                 tokens = [tokens_of(x).tobytes() if len(x) else b"" for x in sets]
                 yield pa.RecordBatch.from_arrays([part.column("id"), pa.array(list(map(len, sets)), pa.int64()), pa.array(digest, pa.binary()), pa.array(tokens, pa.binary())], ["id", "n", "digest", "tokens"])
 
-    return df.select(F.col(id_column).cast("long").alias("id"), F.col(text_column).alias("text")).mapInArrow(run, "id long, n long, digest binary, tokens binary")
+    return df.select(F.col(id_column).cast("long").alias("id"), F.col(text_column).alias("text")).mapInArrow(tidy(run), "id long, n long, digest binary, tokens binary")
 
 
 def full_sets(df: DataFrame, words: int, id_column: str, text_column: str, clusters: DataFrame, most: int = BROADCAST_BYTES) -> DataFrame:
@@ -354,7 +355,7 @@ def full_sets(df: DataFrame, words: int, id_column: str, text_column: str, clust
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in pieces(batch, "text"):
+            for part in pieces(batch, "text", SLICE_BYTES):
                 sets = shingle_sets(texts_of(part, "text"), words)
                 digest = [hashlib.blake2b(x.tobytes(), digest_size=16).digest() for x in sets]
                 marks = [(tokens_of(x) & 255).astype(np.uint8).tobytes() if len(x) else b"" for x in sets]
@@ -363,13 +364,13 @@ def full_sets(df: DataFrame, words: int, id_column: str, text_column: str, clust
     few = clusters.count() * 64 <= most
     docs = df.select(F.col(id_column).cast("long").alias("id"), F.col(text_column).alias("text"))
     joined = docs.join(F.broadcast(clusters) if few else clusters, "id").select("id", "text", "cluster", "digest")
-    rows = joined.mapInArrow(run, "id long, cluster long, digest binary, own binary, hashes binary, marks binary")
+    rows = joined.mapInArrow(tidy(run), "id long, cluster long, digest binary, own binary, hashes binary, marks binary")
     return rows.where("digest = own").drop("digest", "own")
 
 
 def _links(sets: DataFrame) -> DataFrame:
     """Exact links within each cluster, each cluster in one task."""
-    return sets.repartition("cluster").sortWithinPartitions("cluster", "id").mapInArrow(_exact, "u long, v long")
+    return sets.repartition("cluster").sortWithinPartitions("cluster", "id").mapInArrow(tidy(_exact), "u long, v long")
 
 
 def _verify_large(sets: DataFrame, large: DataFrame, most: int) -> DataFrame:
@@ -400,8 +401,8 @@ def near_duplicates(df: DataFrame, words: int = 5, id_column: str = "doc_id", te
     solid = rows.where("n > 0 and id is not null")
     distinct = materialized(solid.groupBy("digest").agg(F.min(F.struct("id", "n", "tokens")).alias("s")).select("digest", "s.*"))
     levels, trees = plan_trees(distinct.count(), recall)
-    nodes = distinct.select("id", "n", "tokens").mapInArrow(lambda batches: _walk(batches, levels, trees), "node long, id long, n long, marks binary, tie long")
-    ties = nodes.repartition("node").sortWithinPartitions("node").mapInArrow(_ties, "u long, v long").distinct()
+    nodes = distinct.select("id", "n", "tokens").mapInArrow(tidy(lambda batches: _walk(batches, levels, trees)), "node long, id long, n long, marks binary, tie long")
+    ties = nodes.repartition("node").sortWithinPartitions("node").mapInArrow(tidy(_ties), "u long, v long").distinct()
     clusters = components(ties).select("id", F.col("label").alias("cluster"))
     chosen = materialized(clusters.join(distinct.select("id", "digest"), "id"))
     large = materialized(chosen.groupBy("cluster").agg(F.count("*").alias("size"), F.min("id").alias("pivot")).where(F.col("size") > largest))

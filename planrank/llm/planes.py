@@ -39,7 +39,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
-from planrank.llm.common import IdCache, pieces, texts_of
+from planrank.llm.common import IdCache, pieces, texts_of, tidy
 
 MAGIC = b"IDPLANE1"
 BLOCK = 1 << 16
@@ -233,7 +233,7 @@ def write(df: DataFrame, tokenizer: str, end_id: int, folder: str, id_column: st
             system.move(draft, f"{root}/{name}")
             yield pa.RecordBatch.from_pylist([{"shard": shard, "file": f"{folder}/{name}", "n_docs": made["n_docs"], "n_ids": made["n_ids"], "bytes": made["bytes"]}], pa.schema([("shard", pa.int32()), ("file", pa.string()), ("n_docs", pa.int64()), ("n_ids", pa.int64()), ("bytes", pa.int64())]))
 
-    rows = df.select(F.col(id_column).cast("long").alias("id"), F.col(text_column).alias("text")).repartitionByRange("id").sortWithinPartitions("id", "text").mapInArrow(run, MANIFEST).collect()
+    rows = df.select(F.col(id_column).cast("long").alias("id"), F.col(text_column).alias("text")).repartitionByRange("id").sortWithinPartitions("id", "text").mapInArrow(tidy(run), MANIFEST).collect()
     shards = sorted(rows, key=lambda r: r.shard)  # one row a file
     before = np.cumsum([0, *(r.n_ids for r in shards)]).tolist()
     return df.sparkSession.createDataFrame([(*r, b) for r, b in zip(shards, before, strict=False)], f"{MANIFEST}, start long")
@@ -268,7 +268,7 @@ def _read(manifest: DataFrame, id_column: str, with_ids: bool) -> DataFrame:
 
     shape = "id long, start long, n_tokens long, ids_crc32 long" + (", ids array<int>" if with_ids else "")
     files = manifest.select("file", "start").repartition(max(1, manifest.count()), "file")
-    return files.mapInArrow(run, shape).withColumnRenamed("id", id_column)
+    return files.mapInArrow(tidy(run), shape).withColumnRenamed("id", id_column)
 
 
 def _batch(rows: list[tuple]) -> pa.RecordBatch:

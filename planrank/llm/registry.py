@@ -69,7 +69,7 @@ def op7_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op8_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     ranks = bpe.read_ranks(_tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"))
-    return bpe.digests(bpe.decode(bpe.encode(table(spark, sf_dir, "documents"), ranks, _tokenizer_assets.PATTERN), ranks))
+    return bpe.digests(bpe.round_trip(table(spark, sf_dir, "documents"), ranks, _tokenizer_assets.PATTERN))
 
 
 QUERIES: dict[str, Query] = {

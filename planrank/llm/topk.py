@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from planrank.llm.common import materialized
+from planrank.llm.common import materialized, tidy
 
 CELLS = 512
 SAMPLE = 8_192
@@ -195,8 +195,8 @@ def top_k(vectors: DataFrame, is_query, k: int = 20, block: int = BLOCK, query_b
             away = np.sqrt(((own - heads[cell]) ** 2).sum(axis=1))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column("v"), pa.array(cell.astype(np.int32)), pa.array(away)], [batch.schema.names[0], "v", "cell", "away"])
 
-    data = materialized(data.select("vec_id", "v").mapInArrow(assign, "vec_id long, v array<long>, cell int, away double"))
-    queries = materialized(queries.select("q", "v").mapInArrow(assign, "q long, v array<long>, cell int, away double"))
+    data = materialized(data.select("vec_id", "v").mapInArrow(tidy(assign), "vec_id long, v array<long>, cell int, away double"))
+    queries = materialized(queries.select("q", "v").mapInArrow(tidy(assign), "q long, v array<long>, cell int, away double"))
     about = data.groupBy("cell").agg(F.count("*").alias("n"), F.max("away").alias("radius")).collect()  # a row a cell: CELLS at most
     parts = {r["cell"]: max(1, math.ceil(r["n"] / block)) for r in about}
     dealt = spark.createDataFrame([(c, p) for c, p in parts.items()], "cell int, parts int")
