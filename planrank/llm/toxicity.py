@@ -73,27 +73,36 @@ class Entries:
         return out
 
 
+def _entries(family: tuple[int, str], members: list[str]) -> list[tuple[int, str, int]]:
+    return [(*family, m) for m in range(1, min(len(members), MOST_WORDS) + 1)]
+
+
 def induce(sample: list[tuple[str, int]]) -> Entries:
     """Entries that are LEAST_RATIO times as frequent in toxic texts and that explain some of them.
 
     From the most telling down, an entry is taken if LEAST_TEXTS toxic texts need it: they have fewer than EXPLAINED words that
     earlier entries match, or it matches such a word itself. So words that only come along in copies of toxic texts are left out.
     """
-    toxic = [_families(distinct_words(t)) for t, y in sample if y == 1]
+    words = [distinct_words(t) for t, y in sample if y == 1]
+    sizes: Counter = Counter()
+    for own in words:
+        sizes.update(e for family, members in _families(own).items() for e in _entries(family, members))
+    wanted = {(n, x) for (n, x, _), c in sizes.items() if c >= LEAST_TEXTS}
+    toxic = [{f: m for f, m in _families(own).items() if f in wanted} for own in words]
     where: dict[tuple[int, str, int], list[int]] = {}
     for k, families in enumerate(toxic):
-        for (n, x), members in families.items():
-            for m in range(1, min(len(members), MOST_WORDS) + 1):
-                where.setdefault((n, x, m), []).append(k)
-    where = {e: x for e, x in where.items() if len(x) >= LEAST_TEXTS}
-    wanted = {(n, x) for n, x, _ in where}
+        for family, members in families.items():
+            for e in _entries(family, members):
+                if sizes[e] >= LEAST_TEXTS:
+                    where.setdefault(e, []).append(k)
     clean, n_clean = Counter(), 0
     for text, y in sample:
         if y == 0:
             n_clean += 1
-            for (n, x), members in _families(distinct_words(text)).items():
-                if (n, x) in wanted:
-                    clean.update((n, x, m) for m in range(1, min(len(members), MOST_WORDS) + 1))
+            starts = {w for w in distinct_words(text) if (0, w) in wanted or any((n, w[:n]) in wanted for n in PREFIXES)}
+            for family, members in _families(starts).items():
+                if family in wanted:
+                    clean.update(_entries(family, members))
     share = (len(toxic) + 1) / (n_clean + 1)
     telling = [e for e, x in where.items() if len(x) + 0.5 >= LEAST_RATIO * share * (clean[e] + 0.5)]
     explained: list[set[str]] = [set() for _ in toxic]
