@@ -165,7 +165,7 @@ def run_baseline(lists: DataFrame, k: int, method: Callable[[Costs, int, Counter
     def run(rows: pd.DataFrame) -> pd.DataFrame:
         return _frame(method(_costs(rows, max_objects), k, Counter()))
 
-    return lists.select("object_id", "pos", "cost").groupBy(F.lit(0)).applyInPandas(run, PLANS)
+    return lists.select("object_id", "pos", "cost").groupBy().applyInPandas(run, PLANS)
 
 
 def baseline_counters(lists: DataFrame, k: int, name: str, method: Callable[[Costs, int, Counter], list[Plan]], max_objects: int = 8) -> DataFrame:
@@ -174,7 +174,7 @@ def baseline_counters(lists: DataFrame, k: int, name: str, method: Callable[[Cos
         method(_costs(rows, max_objects), k, counters)
         return pd.DataFrame({"method": name, "counter": list(counters), "value": list(counters.values())})
 
-    return lists.select("object_id", "pos", "cost").groupBy(F.lit(0)).applyInPandas(run, COUNTERS)
+    return lists.select("object_id", "pos", "cost").groupBy().applyInPandas(run, COUNTERS)
 
 
 def _costs(rows: pd.DataFrame, max_objects: int) -> Costs:
@@ -193,7 +193,7 @@ def run_capacitated(lists: DataFrame, k: int, caps: dict[int, int] | None = None
             raise ValueError("too many objects for this baseline")
         return _frame(capacitated(offers, caps, k, Counter()))
 
-    return lists.select("object_id", "supplier_id", "cost").groupBy(F.lit(0)).applyInPandas(run, PLANS)
+    return lists.select("object_id", "supplier_id", "cost").groupBy().applyInPandas(run, PLANS)
 
 
 def top_k(df: DataFrame, by: list[str], k: int) -> DataFrame:

@@ -52,7 +52,7 @@ class PlanCursor:
             out["plan_no"] += done
             return out
 
-        return self.lists.select("object_id", "cost").groupBy(F.lit(0)).applyInPandas(run, PLANS)
+        return self.lists.select("object_id", "cost").groupBy().applyInPandas(run, PLANS)
 
     def first_where(self, holds: Callable[[DataFrame], DataFrame], limit: int = 1_000, page: int = 16) -> DataFrame:
         """The first further plan for which holds(plans) keeps a row, looking at pages that double up to `limit` plans; no row if there is none."""

@@ -43,7 +43,7 @@ def run_search(lists: DataFrame, k: int, method: str = "chain", **options) -> Da
     def run(rows: pd.DataFrame) -> pd.DataFrame:
         return _frame(search.take(_lists(rows), k, method, **options))
 
-    return lists.where(F.col("pos") < k).select("object_id", "cost").groupBy(F.lit(0)).applyInPandas(run, PLANS)
+    return lists.where(F.col("pos") < k).select("object_id", "cost").groupBy().applyInPandas(run, PLANS)
 
 
 def counters(lists: DataFrame, k: int, method: str = "chain", **options) -> DataFrame:  # noqa: ANN003
@@ -54,7 +54,7 @@ def counters(lists: DataFrame, k: int, method: str = "chain", **options) -> Data
         search.take(own, k, method, **options)
         return pd.DataFrame({"method": method, "counter": list(own.counters), "value": list(own.counters.values())})
 
-    return lists.where(F.col("pos") < k).select("object_id", "cost").groupBy(F.lit(0)).applyInPandas(run, COUNTERS)
+    return lists.where(F.col("pos") < k).select("object_id", "cost").groupBy().applyInPandas(run, COUNTERS)
 
 
 def assign_parts(lists: DataFrame, partitions: int, balance: str = "hash") -> DataFrame:
@@ -130,7 +130,7 @@ def relay(lists: DataFrame, k: int, mode: str = "tree", objects: int | None = No
                 best = search.merge_two(best, [(c, i, ((-int(o), i),) if i else ()) for i, c in enumerate(costs)], k) if best else [(c, i, ((-int(o), i),) if i else ()) for i, c in enumerate(costs)][:k]
             return _frame(best)
 
-        return own.select("object_id", "pos", "cost").groupBy(F.lit(0)).applyInPandas(run, PLANS)
+        return own.select("object_id", "pos", "cost").groupBy().applyInPandas(run, PLANS)
     n = objects or own.select("object_id").distinct().count()
     slot = own.select("object_id").distinct().withColumn("slot", F.expr("CAST(row_number() OVER (ORDER BY object_id) - 1 AS INT)"))  # one row an object
     move = F.when(F.col("pos") > 0, F.array(F.struct((-F.col("object_id")).alias("neg_object"), F.col("pos")))).otherwise(F.array())

@@ -5,7 +5,6 @@ from __future__ import annotations
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
 from planrank.model import PLANS
 
@@ -37,4 +36,4 @@ def representatives(plans: DataFrame, m: int, min_distance: int = 1, rule: str =
         rows = rows.sort_values("plan_no").reset_index(drop=True)
         return rows.iloc[pick([frozenset((x["neg_object"], x["pos"]) for x in moves) for moves in rows["moves"]], m, min_distance, rule)]
 
-    return plans.groupBy(F.lit(0)).applyInPandas(run, PLANS)
+    return plans.groupBy().applyInPandas(run, PLANS)

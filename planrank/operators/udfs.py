@@ -7,24 +7,24 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.functions import pandas_udf, udf, udtf
-from pyspark.sql.types import Row
+from pyspark.sql.types import LongType, Row, StringType, StructField, StructType
 
 from planrank.operators import search
 from planrank.operators.fold import _lists
 
 
-@udf("string")
+@udf(StringType())
 def supplier_letter(number: int) -> str:
     """A row at a time; only for labels of a few rows."""
     return chr(97 + number % 26)
 
 
-@pandas_udf("long")
+@pandas_udf(LongType())
 def price_class(price: pd.Series) -> pd.Series:
     return price // 100_000
 
 
-@pandas_udf("long")
+@pandas_udf(LongType())
 def third_least(price: pd.Series) -> int:
     """A grouped aggregate: the third least value, or the last if there are fewer."""
     return int(price.nsmallest(3).iloc[-1])
@@ -42,7 +42,7 @@ def merged_groups(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
     return both.sort_values(["cost", "supplier_id"]).head(3)
 
 
-@udtf(returnType="plan_no bigint, total_cost bigint, depth bigint, moves string")
+@udtf(returnType=StructType([StructField("plan_no", LongType()), StructField("total_cost", LongType()), StructField("depth", LongType()), StructField("moves", StringType())]))
 class KBestPlans:
     """k_best_plans(TABLE(offers) WITH SINGLE PARTITION, k) in SQL. Holds one partition's offers."""
 

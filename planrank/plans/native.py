@@ -29,11 +29,7 @@ def k_best_of_lists(lists: DataFrame, k: int) -> DataFrame:
     require_k(k)
     total = lists.where("pos = 0").agg(F.sum(F.col("cost").cast("decimal(38,0)")).cast("long").alias("base"), F.count("*").alias("n")).where("n > 0")
     near = lists.where("pos > 0").select("object_id", "pos", "lift").orderBy("lift", "pos", F.desc("object_id")).limit(k - 1) if k > 1 else lists.where("1 = 0").select("object_id", "pos", "lift")
-    plans = _merged(near, k, ())
-    base = total.select(F.lit(1).cast("long").alias("plan_no"), F.lit(0).cast("long").alias("total_cost"), F.lit(0).cast("long").alias("depth"), F.array().cast(MOVES).alias("moves"))
-    # where nothing can move the cheapest plan is all; else it is the first of the merged list
-    lone = base.join(F.broadcast(near.select(F.lit(1).alias("x")).limit(1)), F.lit(True), "left_anti")
-    found = plans.unionByName(lone).crossJoin(F.broadcast(total.select("base")))
+    found = _merged(near, k, ()).crossJoin(F.broadcast(total.select("base")))  # without survivors the cheapest plan alone; without offers none
     return found.select("plan_no", (F.col("total_cost") + F.col("base")).alias("total_cost"), "depth", "moves").orderBy("plan_no")
 
 
