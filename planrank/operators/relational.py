@@ -294,21 +294,29 @@ OPS |= {"op_agg_approx_distinct": approx_distinct, "op_agg_approx_percentile": a
 
 _KEY = "l_orderkey, l_linenumber, l_partkey, l_suppkey, qty, price"
 _OVER = "PARTITION BY l_partkey ORDER BY price, l_suppkey, l_orderkey, l_linenumber, qty"
-_W = Window.partitionBy("l_partkey").orderBy("price", "l_suppkey", "l_orderkey", "l_linenumber", "qty")
-_TIES = Window.partitionBy("l_partkey").orderBy("qty")
+
+
+def _strict():  # noqa: ANN202
+    return Window.partitionBy("l_partkey").orderBy("price", "l_suppkey", "l_orderkey", "l_linenumber", "qty")
+
+
+def _ties():  # noqa: ANN202
+    return Window.partitionBy("l_partkey").orderBy("qty")
+
+
 _WINDOWS = {
-    "rownumber": (lambda: F.row_number().over(_W), f"row_number() OVER ({_OVER})"),
-    "rank": (lambda: F.rank().over(_TIES), "rank() OVER (PARTITION BY l_partkey ORDER BY qty)"),
-    "dense": (lambda: F.dense_rank().over(_TIES), "dense_rank() OVER (PARTITION BY l_partkey ORDER BY qty)"),
-    "percent": (lambda: F.round(F.percent_rank().over(_TIES), 9), "round(percent_rank() OVER (PARTITION BY l_partkey ORDER BY qty), 9)"),
-    "cume": (lambda: F.round(F.cume_dist().over(_TIES), 9), "round(cume_dist() OVER (PARTITION BY l_partkey ORDER BY qty), 9)"),
-    "ntile": (lambda: F.ntile(4).over(_W), f"ntile(4) OVER ({_OVER})"),
-    "lag": (lambda: F.col("price") - F.lag("price").over(_W), f"price - lag(price) OVER ({_OVER})"),
-    "lead": (lambda: F.lead("price").over(_W) - F.col("price"), f"lead(price) OVER ({_OVER}) - price"),
-    "first": (lambda: F.col("price") - F.first("price").over(_W), f"price - first_value(price) OVER ({_OVER})"),
-    "nth": (lambda: F.nth_value("price", 2).over(_W), f"nth_value(price, 2) OVER ({_OVER})"),
-    "running": (lambda: F.sum("qty").over(_W.rowsBetween(Window.unboundedPreceding, 0)), f"sum(qty) OVER ({_OVER} ROWS UNBOUNDED PRECEDING)"),
-    "rows": (lambda: F.sum("qty").over(_W.rowsBetween(-2, 2)), f"sum(qty) OVER ({_OVER} ROWS BETWEEN 2 PRECEDING AND 2 FOLLOWING)"),
+    "rownumber": (lambda: F.row_number().over(_strict()), f"row_number() OVER ({_OVER})"),
+    "rank": (lambda: F.rank().over(_ties()), "rank() OVER (PARTITION BY l_partkey ORDER BY qty)"),
+    "dense": (lambda: F.dense_rank().over(_ties()), "dense_rank() OVER (PARTITION BY l_partkey ORDER BY qty)"),
+    "percent": (lambda: F.round(F.percent_rank().over(_ties()), 9), "round(percent_rank() OVER (PARTITION BY l_partkey ORDER BY qty), 9)"),
+    "cume": (lambda: F.round(F.cume_dist().over(_ties()), 9), "round(cume_dist() OVER (PARTITION BY l_partkey ORDER BY qty), 9)"),
+    "ntile": (lambda: F.ntile(4).over(_strict()), f"ntile(4) OVER ({_OVER})"),
+    "lag": (lambda: F.col("price") - F.lag("price").over(_strict()), f"price - lag(price) OVER ({_OVER})"),
+    "lead": (lambda: F.lead("price").over(_strict()) - F.col("price"), f"lead(price) OVER ({_OVER}) - price"),
+    "first": (lambda: F.col("price") - F.first("price").over(_strict()), f"price - first_value(price) OVER ({_OVER})"),
+    "nth": (lambda: F.nth_value("price", 2).over(_strict()), f"nth_value(price, 2) OVER ({_OVER})"),
+    "running": (lambda: F.sum("qty").over(_strict().rowsBetween(Window.unboundedPreceding, 0)), f"sum(qty) OVER ({_OVER} ROWS UNBOUNDED PRECEDING)"),
+    "rows": (lambda: F.sum("qty").over(_strict().rowsBetween(-2, 2)), f"sum(qty) OVER ({_OVER} ROWS BETWEEN 2 PRECEDING AND 2 FOLLOWING)"),
     "range": (lambda: F.count("*").over(Window.partitionBy("l_partkey").orderBy("price").rangeBetween(-100_000, 0)), "count(*) OVER (PARTITION BY l_partkey ORDER BY price RANGE BETWEEN 100000 PRECEDING AND CURRENT ROW)"),
 }
 for _name, (_make, _sql) in _WINDOWS.items():
