@@ -21,8 +21,10 @@ def build(offers: DataFrame, objects: DataFrame | None = None, k: int | None = N
         pairs = pairs.join(w, "object_id").withColumn("__w", F.when(F.col("__w") > 0, F.col("__w")).otherwise(F.raise_error(F.lit("a weight must be positive")).cast("long")))
         pairs = pairs.withColumn("cost", F.col("cost") * F.col("__w")).drop("__w")
     own = Window.partitionBy(*groups, "object_id").orderBy("cost", "supplier_id")
-    ranked = pairs.withColumn("pos", F.row_number().over(own) - 1)
-    return with_steps(truncate(ranked, k) if k is not None else ranked, groups)
+    ranked = pairs.withColumn("__n", F.row_number().over(own))
+    if k is not None:
+        ranked = ranked.where(F.col("__n") <= require_k(k))  # on the rank itself, or Spark wouldn't see the limit
+    return with_steps(ranked.withColumn("pos", F.col("__n") - 1).drop("__n"), groups)
 
 
 def truncate(lists: DataFrame, k: int) -> DataFrame:
