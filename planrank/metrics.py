@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import time
 from collections import Counter
 from collections.abc import Callable
@@ -26,7 +27,7 @@ def plan_shape(df: DataFrame) -> dict[str, int]:
     """How often each physical operator is in the plan."""
     names = ("Exchange", "BroadcastExchange", "Sort", "Window", "WindowGroupLimit", "TakeOrderedAndProject", "HashAggregate", "SortMergeJoin", "BroadcastHashJoin", "FlatMapGroupsInPandas", "ArrowEvalPython", "MapInArrow")
     text = df._jdf.queryExecution().executedPlan().toString()
-    words = Counter(w.strip("*(),") for w in text.replace("+-", " ").replace(":-", " ").split())
+    words = Counter(re.findall(r"(?m)^[ :+-]*(?:\*\(\d+\) )?(\w+)", text))
     return {n: words[n] for n in names if words[n]}
 
 
