@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from planrank.llm import bpe, decontaminate, linededup, neardup, toxicity
-from planrank.llm.common import Folder, id_bucket, labelled_sample, materialized, table
+from planrank.llm.common import Folder, fresh, id_bucket, labelled_sample, materialized, table
 
 TOXIC = 0.7
 
@@ -22,11 +22,12 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Later copies of runs of lines go, and with them documents that have no other line. n_chars is counted anew."""
-    cut = linededup.restored(docs)
-    whole = (F.col("__n_removed") == 0) | (F.trim(F.replace(F.col("text"), F.lit("\n"), F.lit(" "))) != "")
+    removed = fresh(docs, "__n_removed")
+    cut = linededup.restored(docs, counts=(fresh(docs, "__n_lines"), removed))
+    whole = (F.col(removed) == 0) | (F.trim(F.replace(F.col("text"), F.lit("\n"), F.lit(" "))) != "")
     kept = cut.where(whole)
     if "n_chars" in docs.columns:
-        kept = kept.withColumn("n_chars", F.when(F.col("__n_removed") > 0, F.length("text")).otherwise(F.col("n_chars")).cast(docs.schema["n_chars"].dataType))
+        kept = kept.withColumn("n_chars", F.when(F.col(removed) > 0, F.length("text")).otherwise(F.col("n_chars")).cast(docs.schema["n_chars"].dataType))
     return kept.select(docs.columns)
 
 
@@ -37,7 +38,8 @@ def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that hold ten consecutive words of a benchmark item, or all of a shorter one, go."""
-    return decontaminate.hits(docs, table(spark, sf_dir, "benchmark"), "__hits").where("__hits = 0").select(docs.columns)
+    name = fresh(docs, "__hits")
+    return decontaminate.hits(docs, table(spark, sf_dir, "benchmark"), name).where(F.col(name) == 0).select(docs.columns)
 
 
 def tokenize(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

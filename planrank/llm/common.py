@@ -36,6 +36,14 @@ def materialized(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def fresh(df: DataFrame, name: str) -> str:
+    """The name, or one made from it, that no column of df has."""
+    have = {c.lower() for c in df.columns}
+    while name.lower() in have:
+        name = f"_{name}"
+    return name
+
+
 def id_bucket(id_column: str, modulus: int) -> Column:
     """crc32 of the id's decimal text, reduced: the fold that decides which labels may be learnt from."""
     return F.crc32(F.col(id_column).cast("string").cast("binary")) % modulus

@@ -23,7 +23,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from planrank.llm.common import materialized
+from planrank.llm.common import fresh, materialized
 
 MIN_WORDS = 8
 MIN_LINES = 3
@@ -81,22 +81,25 @@ def repeated_lines(df: DataFrame, id_column: str = "doc_id", text_column: str =
     return later.select("k1", "k2", removed.alias("removed")).dropDuplicates(["k1", "k2"])
 
 
-def restored(df: DataFrame, id_column: str = "doc_id", text_column: str = "text", words: int = MIN_WORDS, lines: int = MIN_LINES, most: int = BROADCAST_BYTES) -> DataFrame:
-    """df with its text cut, and n_lines and n_removed as __n_lines and __n_removed.
+def restored(df: DataFrame, id_column: str = "doc_id", text_column: str = "text", words: int = MIN_WORDS, lines: int = MIN_LINES, most: int = BROADCAST_BYTES, counts: tuple[str, str] = ("n_lines", "n_removed")) -> DataFrame:
+    """df with its text cut, and two more columns, named by `counts` (columns of those names are replaced): lines before, and lines removed.
 
     What is to be removed is broadcast if it is measured to be small, and else joined by document.
     """
-    removed = materialized(repeated_lines(df, id_column, text_column, words, lines)).select(F.col("k1").alias("__k1"), F.col("k2").alias("__k2"), F.col("removed").alias("__removed"))
-    size = removed.agg(F.sum(F.size("__removed") * 4 + 64)).first()[0] or 0
-    keyed = df.withColumns({"__k1": F.coalesce(F.col(id_column).cast("long"), F.lit(-(2**63))), "__k2": F.xxhash64(text_column)})
-    joined = keyed.join(F.broadcast(removed) if size <= most else removed, ["__k1", "__k2"], "left")
-    cut = joined.withColumns({"__lines": F.when(F.col("__removed").isNotNull(), F.split(text_column, "\n", -1)), "__n_lines": F.coalesce(F.length(text_column) - F.length(F.replace(F.col(text_column), F.lit("\n"))) + 1, F.lit(0)).cast("long"), "__n_removed": F.coalesce(F.size("__removed"), F.lit(0)).cast("long")})
-    kept = F.expr("array_join(transform(array_except(sequence(0, size(__lines) - 1), __removed), i -> __lines[i]), '\\n')")
-    return cut.withColumn(text_column, F.when(F.col("__removed").isNotNull(), kept).otherwise(F.col(text_column))).drop("__k1", "__k2", "__removed", "__lines")
+    df = df.drop(*counts)
+    k1, k2, gone, split = (fresh(df, x) for x in ("__k1", "__k2", "__removed", "__lines"))
+    removed = materialized(repeated_lines(df, id_column, text_column, words, lines)).select(F.col("k1").alias(k1), F.col("k2").alias(k2), F.col("removed").alias(gone))
+    size = removed.agg(F.sum(F.size(gone) * 4 + 64)).first()[0] or 0
+    keyed = df.withColumns({k1: F.coalesce(F.col(id_column).cast("long"), F.lit(-(2**63))), k2: F.xxhash64(text_column)})
+    joined = keyed.join(F.broadcast(removed) if size <= most else removed, [k1, k2], "left")
+    n = F.coalesce(F.length(text_column) - F.length(F.replace(F.col(text_column), F.lit("\n"))) + 1, F.lit(0)).cast("long")
+    cut = joined.withColumns({split: F.when(F.col(gone).isNotNull(), F.split(text_column, "\n", -1)), counts[0]: n, counts[1]: F.coalesce(F.size(gone), F.lit(0)).cast("long")})
+    kept = F.array_join(F.transform(F.array_except(F.sequence(F.lit(0), F.size(split) - 1), F.col(gone)), lambda i: F.get(F.col(split), i)), "\n")
+    return cut.withColumn(text_column, F.when(F.col(gone).isNotNull(), kept).otherwise(F.col(text_column))).select(*df.columns, *counts)
 
 
 def report(cut: DataFrame, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
-    return cut.select(id_column, F.col("__n_lines").alias("n_lines"), F.col("__n_removed").alias("n_removed"), F.sha2(F.col(text_column).cast("binary"), 256).alias("text_sha256"))
+    return cut.select(id_column, "n_lines", "n_removed", F.sha2(F.col(text_column).cast("binary"), 256).alias("text_sha256"))
 
 
 def oracle(words: int = MIN_WORDS, lines: int = MIN_LINES) -> str:

@@ -192,10 +192,10 @@ def _small_ties(marks: np.ndarray, sizes: np.ndarray, start: np.ndarray, count:
     return left[out], right[out]
 
 
-def _large_ties(marks: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Ties within one node, by leaders; which members lead."""
+def _large_ties(marks: np.ndarray, sizes: np.ndarray, label: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Ties within one node, by leaders; which members lead, and labels of what is tied. Members that share a label already aren't tied again."""
     n = len(marks)
-    label, follows = np.arange(n), np.zeros(n, bool)
+    label, follows = np.arange(n) if label is None else label, np.zeros(n, bool)
     left, right = [], []
     for k in range(n):
         if follows[k]:
@@ -211,18 +211,19 @@ def _large_ties(marks: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.nd
             left += [k] * int(other.sum())
             right += near[first[other]].tolist()
             label[np.isin(label, labels)] = label[k]
-    return np.array(left, np.int64), np.array(right, np.int64), np.flatnonzero(~follows)
+    return np.array(left, np.int64), np.array(right, np.int64), np.flatnonzero(~follows), label
 
 
 def _in_parts(ids: np.ndarray, sizes: np.ndarray, marks: np.ndarray, most: int = LARGEST_NODE) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Ties of one node as pairs of ids, and the rows that lead; `most` rows and the leaders so far are held against one another."""
-    lead, u, v = np.empty(0, np.int64), [], []
+    lead, tied, u, v = np.empty(0, np.int64), np.empty(0, np.int64), [], []
     for k in range(0, len(ids), most):
-        at = np.concatenate([lead, np.arange(k, min(k + most, len(ids)))])
-        a, b, first = _large_ties(marks[at], sizes[at])
+        new = np.arange(k, min(k + most, len(ids)))
+        at = np.concatenate([lead, new])
+        a, b, first, label = _large_ties(marks[at], sizes[at], np.concatenate([tied, new]))
         u.append(ids[at[a]])
         v.append(ids[at[b]])
-        lead = at[first]
+        lead, tied = at[first], label[first]
     return np.concatenate(u), np.concatenate(v), lead
 
 

@@ -93,7 +93,7 @@ def cover_tree(points: np.ndarray) -> tuple[Node, np.ndarray]:
 
 def dual_search(queries: np.ndarray, low: np.ndarray, data: np.ndarray, ids: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Query rows, data ids and scores of each query's k best of these data, without those that score less than its `low`."""
-    exact = np.abs(queries).max(initial=0) * np.abs(data).max(initial=0) * queries.shape[1] < 2**53
+    exact = int(np.abs(queries).max(initial=0)) * int(np.abs(data).max(initial=0)) * queries.shape[1] < 2**53
     q_tree, q_order = cover_tree(queries.astype(np.float64))
     d_tree, d_order = cover_tree(data.astype(np.float64))
     q, d = (queries[q_order], data[d_order]) if not exact else (queries[q_order].astype(np.float64), data[d_order].astype(np.float64))

@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from planrank.llm.common import scored, sigmoid, with_column
+from planrank.llm.common import fresh, scored, sigmoid, with_column
 
 PREFIXES = (4, 5, 6)
 LEXICONS = 3
@@ -249,5 +249,5 @@ def classify(df: DataFrame, model: ToxicityModel, id_column: str = "doc_id", tex
 
 def without_toxic(df: DataFrame, model: ToxicityModel, threshold: float, text_column: str = "text") -> DataFrame:
     """The rows of df that score less than the threshold, with all columns."""
-    sent = df.sparkSession.sparkContext.broadcast(model)
-    return with_column(df, text_column, "__toxicity", T.DoubleType(), lambda texts: sent.value.score(texts)).where(F.col("__toxicity") < threshold).drop("__toxicity")
+    sent, name = df.sparkSession.sparkContext.broadcast(model), fresh(df, "__toxicity")
+    return with_column(df, text_column, name, T.DoubleType(), lambda texts: sent.value.score(texts)).where(F.col(name) < threshold).select(df.columns)
