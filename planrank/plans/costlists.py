@@ -8,14 +8,15 @@ from pyspark.sql import functions as F
 from planrank.model import clean_offers, require_k
 
 
-def build(offers: DataFrame, objects: DataFrame | None = None, k: int | None = None, weight: str | None = None, groups: tuple[str, ...] = (), on_null: str = "drop") -> DataFrame:
+def build(offers: DataFrame, objects: DataFrame | None = None, k: int | None = None, weight: str | None = None, groups: tuple[str, ...] = (), on_null: str = "drop", unique: bool = False) -> DataFrame:
     """Each object's suppliers by ascending (weighted) cost, cut to k entries.
 
     The least offer of a pair is found by partial aggregation. The rank filter stands right on its window, so that Spark keeps k rows
-    of an object before the shuffle already; steps and lifts are computed on what is left.
+    of an object before the shuffle already; steps and lifts are computed on what is left. unique: the caller knows that no pair
+    repeats, so that nothing but those k rows is shuffled.
     """
     rows = clean_offers(offers.select("object_id", "supplier_id", "cost"), on_null) if not groups else offers.select(*groups, "object_id", "supplier_id", "cost").dropna()
-    pairs = rows.groupBy(*groups, "object_id", "supplier_id").agg(F.min("cost").alias("cost"))
+    pairs = rows if unique else rows.groupBy(*groups, "object_id", "supplier_id").agg(F.min("cost").alias("cost"))
     if weight is not None and objects is not None:
         w = objects.select("object_id", F.col(weight).alias("__w"))
         pairs = pairs.join(w, "object_id").withColumn("__w", F.when(F.col("__w") > 0, F.col("__w")).otherwise(F.raise_error(F.lit("a weight must be positive")).cast("long")))

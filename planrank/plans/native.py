@@ -17,11 +17,11 @@ from planrank.plans import costlists
 _START = f"CAST(array(named_struct('total_cost', CAST(0 AS BIGINT), 'depth', CAST(0 AS BIGINT), 'moves', array())) AS array<struct<total_cost: bigint, depth: bigint, moves: {MOVES}>>)"
 
 
-def k_best(offers: DataFrame, k: int = 20, objects: DataFrame | None = None, weight: str | None = None, two_pass: bool = False) -> DataFrame:
-    """The k cheapest plans, or all if there are fewer; none if there is no offer."""
+def k_best(offers: DataFrame, k: int = 20, objects: DataFrame | None = None, weight: str | None = None, two_pass: bool = False, unique: bool = False) -> DataFrame:
+    """The k cheapest plans, or all if there are fewer; none if there is no offer. unique: no pair repeats."""
     if two_pass:
         offers = near_heads(offers, k)
-    return k_best_of_lists(costlists.build(offers, objects, k, weight), k)
+    return k_best_of_lists(costlists.build(offers, objects, k, weight, unique=unique), k)
 
 
 def k_best_of_lists(lists: DataFrame, k: int) -> DataFrame:

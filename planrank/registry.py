@@ -19,6 +19,7 @@ from planrank.sources import offers, readers
 from planrank.streaming import quotes
 
 Query = Callable[[SparkSession, str], DataFrame]
+#: All relations of sources.offers have each pair once.
 QUERIES: dict[str, Query] = {}
 SQL: dict[str, str] = {}
 K = 20
@@ -37,7 +38,7 @@ def shared(spark: SparkSession, name: str) -> str:
 
 
 def _lists(rel: str, k: int = K) -> Query:
-    return lambda s, d: costlists.build(offers.RELATIONS[rel](s, d), k=k)
+    return lambda s, d: costlists.build(offers.RELATIONS[rel](s, d), k=k, unique=True)
 
 
 def _few(s: SparkSession, d: str, objects: int = 5, entries: int = 5) -> DataFrame:
@@ -70,7 +71,7 @@ for _rel in offers.RELATIONS:
         lambda s, d, r=_rel: base.base_total(base.base_plan(offers.RELATIONS[r](s, d))),
         f"WITH {oracle.lists(oracle.OFFERS[_rel])} SELECT CAST(sum(cost) AS BIGINT) AS total_cost, count(*) AS objects FROM cl WHERE pos = 0",
     )
-    add(f"kbest_{_rel}_native", lambda s, d, r=_rel: rendered(native.k_best(offers.RELATIONS[r](s, d), K)), oracle.fold(oracle.OFFERS[_rel], K))
+    add(f"kbest_{_rel}_native", lambda s, d, r=_rel: rendered(native.k_best(offers.RELATIONS[r](s, d), K, unique=True)), oracle.fold(oracle.OFFERS[_rel], K))
 add("second_best_ps", lambda s, d: rendered(base.second_best(_lists("ps")(s, d))), oracle.fold(PS, K, where="WHERE plan_no = 2"))
 
 
@@ -114,7 +115,7 @@ for _name, _m, _o in (
     add(f"kbest_ps_{_name}", lambda s, d, m=_m, o=_o: rendered(fold.run_search(costlists.build(offers.sampled(offers.part_suppliers(s, d), 100), k=K), K, m, **o)), oracle.fold(PS100, K))
 add("kbest_ps_two_pass", lambda s, d: rendered(native.k_best(offers.part_suppliers(s, d), K, two_pass=True)), oracle.fold(PS, K))
 for _k in (1, 2, 80):
-    add(f"kbest_ps_k{_k}", lambda s, d, k=_k: rendered(native.k_best(offers.part_suppliers(s, d), k)), oracle.fold(PS, _k))
+    add(f"kbest_ps_k{_k}", lambda s, d, k=_k: rendered(native.k_best(offers.part_suppliers(s, d), k, unique=True)), oracle.fold(PS, _k))
 
 # small instances against the product of all lists
 
@@ -334,11 +335,11 @@ add("counters_ps", _counters)
 add("depth_excess_ps", lambda s, d: fold.counters(_lists("ps")(s, d), K, "chain").where("counter = 'depth_excess' AND value <= 1"))
 add("wasted_local_ps", lambda s, d: fold.wasted(_lists("ps")(s, d), K, 10))
 add("counters_small_baselines", lambda s, d: baselines.baseline_counters(_few(s, d), K, "ripple", baselines.ripple).unionByName(baselines.baseline_counters(_few(s, d), K, "partial", baselines.partial_best_first)))
-add("kbest_generated", lambda s, d: rendered(native.k_best(offers.generated(s, 10_000, 128), K)))
+add("kbest_generated", lambda s, d: rendered(native.k_best(offers.generated(s, 10_000, 128), K, unique=True)))
 for _n in (8, 32):
-    add(f"kbest_dense_s{_n}", lambda s, d, n=_n: rendered(native.k_best(offers.dense(s, d, suppliers=n), K)), oracle.fold(f"SELECT * FROM ({oracle.OFFERS['dense']}) x WHERE supplier_id < {_n}", K))
+    add(f"kbest_dense_s{_n}", lambda s, d, n=_n: rendered(native.k_best(offers.dense(s, d, suppliers=n), K, unique=True)), oracle.fold(f"SELECT * FROM ({oracle.OFFERS['dense']}) x WHERE supplier_id < {_n}", K))
 for _n in (100, 500):
-    add(f"kbest_dense_p{_n}", lambda s, d, n=_n: rendered(native.k_best(offers.dense(s, d, objects=n), K)), oracle.fold(f"SELECT * FROM ({oracle.OFFERS['dense']}) x WHERE object_id < {_n}", K))
+    add(f"kbest_dense_p{_n}", lambda s, d, n=_n: rendered(native.k_best(offers.dense(s, d, objects=n), K, unique=True)), oracle.fold(f"SELECT * FROM ({oracle.OFFERS['dense']}) x WHERE object_id < {_n}", K))
 
 # relational operators, formats, user functions
 
