@@ -6,7 +6,8 @@ the number of partitions bounds its memory. Results are k rows a partition.
 
 from __future__ import annotations
 
-from collections.abc import Callable, Iterator
+import time
+from collections.abc import Callable
 
 import numpy as np
 import pandas as pd
@@ -47,11 +48,13 @@ def run_search(lists: DataFrame, k: int, method: str = "chain", **options) -> Da
 
 
 def counters(lists: DataFrame, k: int, method: str = "chain", **options) -> DataFrame:  # noqa: ANN003
-    """The counters of the same search: reported, pushed, evaluated, heap_peak, sibling_peak, nodes, entries, depth_excess."""
+    """The counters of the same search: reported, pushed, evaluated, heap_peak, sibling_peak, nodes, entries, depth_excess; and its CPU time, cpu_us."""
 
     def run(rows: pd.DataFrame) -> pd.DataFrame:
         own = _lists(rows)
+        began = time.process_time_ns()
         search.take(own, k, method, **options)
+        own.counters["cpu_us"] = (time.process_time_ns() - began) // 1000
         return pd.DataFrame({"method": method, "counter": list(own.counters), "value": list(own.counters.values())})
 
     return lists.where(F.col("pos") < k).select("object_id", "cost").groupBy().applyInPandas(run, COUNTERS)

@@ -9,7 +9,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from planrank import oracle
+from planrank import oracle, workloads
 from planrank.functions import moves as mv
 from planrank.model import MOVES, rendered
 from planrank.operators import baselines, fold, postprocess, quantities, relational, udfs
@@ -414,3 +414,7 @@ def _stream_kbest(s: SparkSession, d: str) -> DataFrame:
 
 add("stream_kbest", _stream_kbest, oracle.fold(f"SELECT object_id, supplier_id, min(cost) AS cost FROM {_E} GROUP BY 1, 2", K))
 
+# experiments
+
+for _name, _f in workloads.EXPERIMENTS.items():
+    add(f"experiment_{_name}", _f)
