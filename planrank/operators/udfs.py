@@ -13,7 +13,7 @@ from planrank.operators import search
 from planrank.operators.fold import _lists
 
 
-@udf(StringType())
+@udf(StringType(), useArrow=False)
 def supplier_letter(number: int) -> str:
     """A row at a time; only for labels of a few rows."""
     return chr(97 + number % 26)

@@ -124,11 +124,11 @@ def test_counters_order_as_reported():
         search.take(own, 20, method, **options)
         pushed[name] = own.counters["pushed"]
     assert pushed["chain"] < pushed["k"] < pushed["all"]
-    few = {o: costs[o][:4] for o in list(costs)[:4]}
+    few = {o: costs[o][:6] for o in list(costs)[:7]}
     ripple, chain = Counter(), lists(few)
     baselines.ripple(few, 10, ripple)
     search.take(chain, 10)
-    assert ripple["evaluated"] > chain.counters["evaluated"]
+    assert ripple["evaluated"] > chain.counters["pushed"]
 
 
 def test_representatives_differ():

@@ -1,6 +1,7 @@
 """Queries of the register against their SQL, on the smallest tables."""
 
 import duckdb
+import pandas as pd
 import pytest
 
 from planrank import registry
@@ -28,7 +29,7 @@ def duck():
 
 def plain(frame):
     frame = frame[sorted(frame.columns)].astype(object)
-    return sorted(tuple("" if x is None or x != x else str(x).removesuffix(".0") for x in row) for row in frame.itertuples(index=False))
+    return sorted(tuple("" if pd.isna(x) else str(x).removesuffix(".0") for x in row) for row in frame.itertuples(index=False))
 
 
 @pytest.mark.parametrize("name", NAMES)
