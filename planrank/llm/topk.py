@@ -221,11 +221,10 @@ def top_k(vectors: DataFrame, is_query, k: int = 20, block: int = BLOCK, query_b
             e = centres[r["cell"]]
             most = float(c @ e) + g["radius"] * math.sqrt(e @ e) + r["radius"] * math.sqrt(c @ c) + g["radius"] * r["radius"]
             if most * (1 + 1e-9) + 1e-6 >= g["low"]:
-                visits += [(g["cell"], r["cell"], p, max(1, math.ceil(g["n"] / query_block))) for p in range(parts[r["cell"]])]
-    if not visits:
-        visits = [(-1, -1, -1, 1)]
-    seen = F.broadcast(spark.createDataFrame(visits, "cell int, block int, part int, chunks int"))
-    far = queries.join(seen, "cell").where((F.col("block") != F.col("home")) | (F.col("part") != F.col("home_part")))
+                visits.append((g["cell"], r["cell"], parts[r["cell"]], max(1, math.ceil(g["n"] / query_block))))
+    seen = F.broadcast(spark.createDataFrame(visits, "cell int, block int, parts int, chunks int"))  # CELLS * CELLS at most
+    far = queries.join(seen, "cell").withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    far = far.where((F.col("block") != F.col("home")) | (F.col("part") != F.col("home_part")))
     far = far.withColumn("chunk", F.pmod(F.xxhash64("v"), "chunks")).select("q", "v", "low", F.col("cell").alias("asking"), F.col("block").alias("cell"), "part", "chunk")
     key = ["asking", "cell", "part", "chunk"]
     meets = far.select("cell", "part", F.col("asking").alias("a"), F.col("chunk").alias("d")).distinct()
