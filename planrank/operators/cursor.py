@@ -46,7 +46,7 @@ class PlanCursor:
         method, chunk = self.method, self.chunk
 
         def run(rows: pd.DataFrame) -> pd.DataFrame:
-            options = {"chain": {"sibling_cap": None, "chunk": chunk}, "frontier": {"cap": "none"}, "split": {}}[method]
+            options = {"chain": {"sibling_cap": None, "chunk": chunk}, "frontier": {"cap": "none"}}.get(method, {})
             plans = list(islice(search.METHODS[method](fold._lists(rows), None, **options), done, done + n))
             out = fold._frame(plans)
             out["plan_no"] += done

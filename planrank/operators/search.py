@@ -261,7 +261,34 @@ def chain(lists: Lists, k: int | None = None, sibling_cap: str | None = "remaini
         plan, came = heapq.heappop(heap)
 
 
-METHODS: dict[str, Callable[..., Iterator[Plan]]] = {"frontier": frontier, "split": split, "chain": chain}
+def explicit(lists: Lists, k: int | None = None) -> Iterator[Plan]:
+    """Frontier search that holds every plan as all its positions, to show what keeping differences only saves: counter pairs_held."""
+    n = len(lists.objects)
+    if not n:
+        return
+    plan = (lists.base, 0, (0,) * n)
+    heap, met, done = [], {plan[2]}, 0
+    while True:
+        total, depth, places = plan
+        yield _reported(lists, (total, depth, tuple((-int(o), p) for o, p in zip(lists.objects, places, strict=True) if p)))
+        done += 1
+        if k is not None and done >= k:
+            return
+        steps = np.array([lists.step(i, p) for i, p in enumerate(places)], np.int64)
+        for i in cheapest(lists, steps, None if k is None else k - done):
+            lists.counters["evaluated"] += 1
+            more = (*places[:i], places[i] + 1, *places[i + 1 :])
+            if more not in met:
+                met.add(more)
+                heapq.heappush(heap, (total + int(steps[i]), depth + 1, more))
+                lists.counters["pushed"] += 1
+        lists.counters["pairs_held"] = max(lists.counters["pairs_held"], n * len(heap))
+        if not heap:
+            return
+        plan = heapq.heappop(heap)
+
+
+METHODS: dict[str, Callable[..., Iterator[Plan]]] = {"frontier": frontier, "split": split, "chain": chain, "explicit": explicit}
 
 
 def take(lists: Lists, k: int, method: str = "chain", **options) -> list[Plan]:  # noqa: ANN003

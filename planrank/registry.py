@@ -111,6 +111,7 @@ for _name, _m, _o in (
     ("chain_nocap", "chain", {"sibling_cap": None}),
     ("chain_chunk", "chain", {"sibling_cap": None, "chunk": 2}),
     ("chain_recomputed", "chain", {"delta_eval": False}),
+    ("explicit_plans", "explicit", {}),
 ):
     add(f"kbest_ps_{_name}", lambda s, d, m=_m, o=_o: rendered(fold.run_search(costlists.build(offers.sampled(offers.part_suppliers(s, d), 100), k=K), K, m, **o)), oracle.fold(PS100, K))
 add("kbest_ps_two_pass", lambda s, d: rendered(native.k_best(offers.part_suppliers(s, d), K, two_pass=True)), oracle.fold(PS, K))
@@ -325,7 +326,7 @@ for _rule in ("cost", "maxmin"):
 def _counters(s: SparkSession, d: str) -> DataFrame:
     lists = costlists.build(offers.sampled(offers.part_suppliers(s, d), 100), k=K)
     out = None
-    for m, o in (("frontier", {"cap": "none"}), ("frontier", {"cap": "k"}), ("split", {}), ("chain", {}), ("chain", {"sibling_cap": None})):
+    for m, o in (("frontier", {"cap": "none"}), ("frontier", {"cap": "k"}), ("split", {}), ("chain", {}), ("chain", {"sibling_cap": None}), ("explicit", {})):
         one = fold.counters(lists, K, m, **o).withColumn("method", F.lit(" ".join([m, *map(str, o.values())])))
         out = one if out is None else out.unionByName(one)
     return out

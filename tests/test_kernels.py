@@ -22,6 +22,7 @@ VARIANTS = [
     ("chain", {"chunk": 1}),
     ("chain", {"sibling_cap": None, "chunk": 2}),
     ("chain", {"delta_eval": False}),
+    ("explicit", {}),
 ]
 
 
@@ -78,7 +79,7 @@ def test_all_variants_equal_brute_force_with_ties(costs, k):
     for method, options in VARIANTS:
         own = lists(costs)
         assert search.take(own, k, method, **options) == want, (method, options)
-        assert own.counters["depth_excess"] <= 1 or method == "frontier" and options.get("cap") == "none" or method == "split"
+        assert own.counters["depth_excess"] <= 1 or method == "frontier" and options.get("cap") == "none" or method in ("split", "explicit")
         if method == "chain" and not options:
             assert own.counters["pushed"] <= 2 * k
             assert own.counters["heap_peak"] <= max(k, 1)
