@@ -41,7 +41,7 @@ COMBINED_NODE = 64
 LARGEST_NODE = 20_000
 #: Of SLOTS tokens, as many agree in all but a few of a million pairs of similarity 0.8, and 0.6; with as many the similarity is 0.8 but for a few in a thousand.
 LINKED_TOKENS, NEAR_TOKENS, SAME_TOKENS = 36, 26, 58
-LARGEST_CLUSTER = 8_000
+LARGEST_CLUSTER = 500
 BROADCAST_BYTES = 32_000_000
 SLICE_BYTES = 500_000
 _M1, _M2, _BASE = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB), 0x9E3779B97F4A7C15
@@ -276,15 +276,21 @@ def _ties(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def components(edges: DataFrame) -> DataFrame:
     """(id, label) of every id in edges (u, v): the smallest id of its component.
 
-    Each round maps an id to the least among it and its neighbours, twice, and maps the edges along, until none is left between
-    different ids. All steps are joins and partial aggregates; nothing goes to the driver but whether edges are left.
+    Each round maps an id to the least among it and its neighbours, follows these maps to their ends by doubling, and maps the edges
+    along, until none is left between different ids. What remains of an end is smaller than all its neighbours, so ids at least halve
+    each round. All steps are joins and partial aggregates; nothing goes to the driver but whether something is left.
     """
     left = materialized(edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).where("u > v").distinct())
     label = None
     while not left.isEmpty():
         both = left.unionByName(left.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        least = materialized(both.groupBy("u").agg(F.min("v").alias("v")).select("u", F.least("u", "v").alias("p")))
-        step = materialized(least.join(least.select(F.col("u").alias("p"), F.col("p").alias("q")), "p").select("u", F.col("q").alias("p")))
+        step = materialized(both.groupBy("u").agg(F.min("v").alias("v")).select("u", F.least("u", "v").alias("p")))
+        moved = True
+        while moved:
+            jump = step.join(step.select(F.col("u").alias("p"), F.col("p").alias("q")), "p").select("u", F.col("q").alias("p"), (F.col("q") != F.col("p")).alias("moved"))
+            jump = materialized(jump)
+            moved = not jump.where("moved").isEmpty()
+            step = jump.drop("moved")
         ends = step.select(F.col("u").alias("v"), F.col("p").alias("q"))
         left = materialized(left.join(step, "u").join(ends, "v").select(F.greatest("p", "q").alias("u"), F.least("p", "q").alias("v")).where("u > v").distinct())
         if label is None:
@@ -411,6 +417,7 @@ def near_duplicates(df: DataFrame, words: int = 5, id_column: str = "doc_id", te
     if large.isEmpty():
         links = _links(sets)
     else:
+        sets = materialized(sets)
         few = F.broadcast(large.select("cluster"))  # a row for `largest` rows at least
         links = _links(sets.join(few, "cluster", "left_anti")).unionByName(_verify_large(sets.join(few, "cluster", "left_semi"), large, largest))
     repeated = solid.groupBy("id").agg(F.count_distinct("digest").alias("sets")).where("sets > 1").select("id")
