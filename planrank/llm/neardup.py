@@ -31,7 +31,7 @@ import pyarrow.compute  # noqa: F401
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from planrank.llm.common import materialized, pieces, texts_of, tidy
+from planrank.llm.common import Folder, materialized, pieces, texts_of, tidy
 
 SLOTS = 64
 THRESHOLD = 0.8
@@ -41,7 +41,7 @@ COMBINED_NODE = 64
 LARGEST_NODE = 20_000
 #: Of SLOTS tokens, as many agree in all but a few of a million pairs of similarity 0.8, and 0.6; with as many the similarity is 0.8 but for a few in a thousand.
 LINKED_TOKENS, NEAR_TOKENS, SAME_TOKENS = 36, 26, 58
-LARGEST_CLUSTER = 500
+LARGEST_CLUSTER = 8_000
 BROADCAST_BYTES = 32_000_000
 SLICE_BYTES = 500_000
 _M1, _M2, _BASE = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB), 0x9E3779B97F4A7C15
@@ -279,26 +279,38 @@ def components(edges: DataFrame) -> DataFrame:
     Each round maps an id to the least among it and its neighbours, follows these maps to their ends by doubling, and maps the edges
     along, until none is left between different ids. What remains of an end is smaller than all its neighbours, so ids at least halve
     each round. All steps are joins and partial aggregates; nothing goes to the driver but whether something is left.
+
+    Steps are written to the shared folder and read again: a checkpoint keeps the size that Spark guesses for a join, the product of
+    both sides, and a map joined with itself again and again makes that number as long as the driver's memory.
     """
-    left = materialized(edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).where("u > v").distinct())
-    label = None
-    while not left.isEmpty():
-        both = left.unionByName(left.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        step = materialized(both.groupBy("u").agg(F.min("v").alias("v")).select("u", F.least("u", "v").alias("p")))
-        moved = True
-        while moved:
-            jump = step.join(step.select(F.col("u").alias("p"), F.col("p").alias("q")), "p").select("u", F.col("q").alias("p"), (F.col("q") != F.col("p")).alias("moved"))
-            jump = materialized(jump)
-            moved = not jump.where("moved").isEmpty()
-            step = jump.drop("moved")
-        ends = step.select(F.col("u").alias("v"), F.col("p").alias("q"))
-        left = materialized(left.join(step, "u").join(ends, "v").select(F.greatest("p", "q").alias("u"), F.least("p", "q").alias("v")).where("u > v").distinct())
-        if label is None:
-            label = step.select(F.col("u").alias("id"), F.col("p").alias("label"))
-        else:
+    folder, steps = Folder(edges.sparkSession, "components"), iter(range(1_000_000))
+
+    def kept(df: DataFrame) -> DataFrame:
+        path = f"{folder.path}/{next(steps)}"
+        df.write.parquet(path)
+        return df.sparkSession.read.schema(df.schema).parquet(path)
+
+    try:
+        left = kept(edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).where("u > v").distinct())
+        label = left.select(F.col("u").alias("id"), F.col("v").alias("label")).limit(0)
+        first = True
+        while not left.isEmpty():
+            both = left.unionByName(left.select(F.col("v").alias("u"), F.col("u").alias("v")))
+            step = kept(both.groupBy("u").agg(F.min("v").alias("v")).select("u", F.least("u", "v").alias("p")))
+            moved = True
+            while moved:
+                jump = step.join(step.select(F.col("u").alias("p"), F.col("p").alias("q")), "p").select("u", F.col("q").alias("p"), (F.col("q") != F.col("p")).alias("moved"))
+                jump = kept(jump)
+                moved = not jump.where("moved").isEmpty()
+                step = jump.drop("moved")
+            ends = step.select(F.col("u").alias("v"), F.col("p").alias("q"))
+            left = kept(left.join(step, "u").join(ends, "v").select(F.greatest("p", "q").alias("u"), F.least("p", "q").alias("v")).where("u > v").distinct())
             further = step.select(F.col("u").alias("label"), F.col("p").alias("q"))
-            label = materialized(label.join(further, "label", "left").select("id", F.coalesce("q", "label").alias("label")))
-    return edges.select(F.col("u").alias("id"), F.col("v").alias("label")).limit(0) if label is None else label
+            label = step.select(F.col("u").alias("id"), F.col("p").alias("label")) if first else kept(label.join(further, "label", "left").select("id", F.coalesce("q", "label").alias("label")))
+            first = False
+        return materialized(label)
+    finally:
+        folder.remove()
 
 
 def exact_links(ids: np.ndarray, sets: list[np.ndarray], marks: np.ndarray, percent: int = 80) -> tuple[np.ndarray, np.ndarray]:
