@@ -47,7 +47,8 @@ def windows(items: list[tuple[str, str | None]], width: int = WIDTH) -> Patterns
     """Each window with the ids of the items that have it."""
     owners: dict[str, set[str]] = {}
     for item, text in items:
-        found = normalised(text or "").split()
+        plain = normalised(text or "")
+        found = plain.strip(" ").split(" ") if plain else []  # other blanks, such as U+00A0, are parts of words
         for k in range(max(1, len(found) - width + 1) if found else 0):
             owners.setdefault(f" {' '.join(found[k : k + width])} ", set()).add(item)
     return tuple((k, tuple(sorted(v))) for k, v in sorted(owners.items()))

@@ -257,6 +257,16 @@ def test_decontamination_by_definition(spark, most):
     assert decontaminate.find(documents(spark, []), bench).count() == 0
 
 
+@pytest.mark.parametrize("blank", ["\u00a0", "\u0085", "\u2003", "\u2028", "\u202f", "\u3000"])
+def test_other_blanks_are_parts_of_words(spark, blank):
+    short, long = f"la question{blank}: combien", f"voici la question{blank}: combien de mers y a-t-il{blank}? une deux trois quatre cinq{blank}six sept"
+    items, rows = [(1, short), (2, long)], [(1, f"Avant. {short} apres"), (2, f"Avant. {long} apres"), (3, "la question : combien")]
+    found = {r["doc_id"]: r for r in decontaminate.find(documents(spark, rows), spark.createDataFrame(items, "item_id long, text string")).collect()}
+    for i, t in rows:
+        assert (found[i]["n_words"], found[i]["n_hit"], found[i]["items"]) == plain_hits(t, items), i
+    assert [found[i]["n_hit"] > 0 for i in (1, 2, 3)] == [True, True, False]
+
+
 # licences
 
 
