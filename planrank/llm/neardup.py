@@ -11,7 +11,8 @@ nodes are compared exhaustively on one byte of each token. In larger nodes one m
 tied to it, and those that are nearly its equal need not lead themselves. By the triangle inequality of Jaccard distance, a set
 that is linked to such a follower resembles the leader enough to be tied to it too. The ties of a node are at most its members
 less one. Followers are already left behind before the shuffle, where many rows of a node come from one task, and a node of any
-size passes through a task in parts of which only leaders are kept. Sets tied to one another, over all trees, form clusters; the documents of a cluster are read again and their full sets
+size passes through a task in parts of which only leaders are kept. A node that has left followers behind is led whatever its size
+is then, as its leaders stand for them. Sets tied to one another, over all trees, form clusters; the documents of a cluster are read again and their full sets
 are compared exactly, which alone makes links. A cluster too large for a task is dealt out in blocks, see _verify_large().
 
 Defined results: a text without words has an empty set, is linked with nothing and is its own component; a null text likewise;
@@ -41,6 +42,10 @@ COMBINED_NODE = 64
 LARGEST_NODE = 20_000
 #: Of SLOTS tokens, as many agree in all but a few of a million pairs of similarity 0.8, and 0.6; with as many the similarity is 0.8 but for a few in a thousand.
 LINKED_TOKENS, NEAR_TOKENS, SAME_TOKENS = 36, 26, 58
+#: A follower has at least this share of its leader's size. Leaders of two linked followers differ by 0.9 * 0.8 * 0.9 at most, which the loose bar of 0.6 lets pass.
+SAME_SIZE = 0.9
+#: The same where leaders of several tasks meet, which stand for followers already: only what is all but equal to another leader ends there.
+EQUAL_TOKENS, EQUAL_SIZE = SLOTS, 0.98
 LARGEST_CLUSTER = 8_000
 BROADCAST_BYTES = 32_000_000
 SLICE_BYTES = 500_000
@@ -192,7 +197,7 @@ def _small_ties(marks: np.ndarray, sizes: np.ndarray, start: np.ndarray, count:
     return left[out], right[out]
 
 
-def _large_ties(marks: np.ndarray, sizes: np.ndarray, label: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+def _large_ties(marks: np.ndarray, sizes: np.ndarray, label: np.ndarray | None = None, same: int = SAME_TOKENS, even: float = SAME_SIZE) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Ties within one node, by leaders; which members lead, and labels of what is tied. Members that share a label already aren't tied again."""
     n = len(marks)
     label, follows = np.arange(n) if label is None else label, np.zeros(n, bool)
@@ -201,8 +206,9 @@ def _large_ties(marks: np.ndarray, sizes: np.ndarray, label: np.ndarray | None =
         if follows[k]:
             continue
         agree = (marks == marks[k]).sum(axis=1)
-        near = np.flatnonzero((agree >= NEAR_TOKENS) & (np.minimum(sizes, sizes[k]) >= (2 * THRESHOLD - 1) * np.maximum(sizes, sizes[k])))
-        followers = agree >= SAME_TOKENS
+        less, more = np.minimum(sizes, sizes[k]), np.maximum(sizes, sizes[k])
+        near = np.flatnonzero((agree >= NEAR_TOKENS) & (less >= (2 * THRESHOLD - 1) * more))
+        followers = (agree >= same) & (less >= even * more)
         followers[: k + 1] = False
         follows |= followers
         labels, first = np.unique(label[near], return_index=True)
@@ -214,13 +220,13 @@ def _large_ties(marks: np.ndarray, sizes: np.ndarray, label: np.ndarray | None =
     return np.array(left, np.int64), np.array(right, np.int64), np.flatnonzero(~follows), label
 
 
-def _in_parts(ids: np.ndarray, sizes: np.ndarray, marks: np.ndarray, most: int = LARGEST_NODE) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def _in_parts(ids: np.ndarray, sizes: np.ndarray, marks: np.ndarray, most: int = LARGEST_NODE, same: int = SAME_TOKENS, even: float = SAME_SIZE) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Ties of one node as pairs of ids, and the rows that lead; `most` rows and the leaders so far are held against one another."""
     lead, tied, u, v = np.empty(0, np.int64), np.empty(0, np.int64), [], []
     for k in range(0, len(ids), most):
         new = np.arange(k, min(k + most, len(ids)))
         at = np.concatenate([lead, new])
-        a, b, first, label = _large_ties(marks[at], sizes[at], np.concatenate([tied, new]))
+        a, b, first, label = _large_ties(marks[at], sizes[at], np.concatenate([tied, new]), same, even)
         u.append(ids[at[a]])
         v.append(ids[at[b]])
         lead, tied = at[first], label[first]
@@ -260,14 +266,16 @@ def _ties(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             marks = _matrix(rest.column("marks"), SLOTS)
             edges = np.concatenate([[0], np.flatnonzero(np.diff(node)) + 1, [len(node)]])
             count = np.diff(edges)
-            small = np.flatnonzero((count > 1) & (count <= SMALL_NODE))
+            shrunk = np.isin(node[edges[:-1]], made.column("node").to_numpy())  # some of these rows stand for followers
+            small = np.flatnonzero((count > 1) & (count <= SMALL_NODE) & ~shrunk)
             for k in range(0, len(small), 20_000):
                 some = small[k : k + 20_000]
                 a, b = _small_ties(marks, sizes, edges[some], count[some])
                 u.append(ids[a])
                 v.append(ids[b])
-            for k in np.flatnonzero(count > SMALL_NODE).tolist():
-                a, b, _ = _in_parts(ids[edges[k] : edges[k + 1]], sizes[edges[k] : edges[k + 1]], marks[edges[k] : edges[k + 1]])
+            for k in np.flatnonzero((count > SMALL_NODE) | (shrunk & (count > 1))).tolist():
+                bars = (EQUAL_TOKENS, EQUAL_SIZE) if shrunk[k] else (SAME_TOKENS, SAME_SIZE)
+                a, b, _ = _in_parts(ids[edges[k] : edges[k + 1]], sizes[edges[k] : edges[k + 1]], marks[edges[k] : edges[k + 1]], LARGEST_NODE, *bars)
                 u.append(a)
                 v.append(b)
         yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(u)), pa.array(np.concatenate(v))], ["u", "v"])

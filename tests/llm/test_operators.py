@@ -8,6 +8,7 @@ import zlib
 
 import numpy as np
 from planrank import _tokenizer_assets
+import pyarrow as pa
 import pytest
 import tiktoken
 from pyspark.sql import functions as F
@@ -164,6 +165,21 @@ def test_large_nodes_pass_in_parts():
     assert len(joined) == 400 and len(pairs) == 399 and len(lead) < 400
 
 
+def test_followers_left_behind_are_found_by_other_batches():
+    """Cut copies of one set, dealt over two batches that both leave followers behind: links between the batches are never lost."""
+    levels, trees = neardup.plan_trees(1_000)
+    for seed in range(30):
+        own = np.random.default_rng(seed).integers(0, 2**63, 100, dtype=np.uint64)
+        sizes = [[100, 98, 96, 94, 93, 92], [74, 73, 72, 71, 70, 69, 68, 67]]
+        batches = [pa.RecordBatch.from_arrays([pa.array(x, pa.int64()), pa.array(x, pa.int64()), pa.array([neardup.tokens_of(own[:n]).tobytes() for n in x], pa.binary())], ["id", "n", "tokens"]) for x in sizes]
+        nodes = pa.Table.from_batches(neardup._walk(iter(batches), levels, trees, combined=4), pa.schema([("node", pa.int64()), ("id", pa.int64()), ("n", pa.int64()), ("marks", pa.binary()), ("tie", pa.int64())])).sort_by("node")
+        pairs = [p for b in neardup._ties(iter(nodes.combine_chunks().to_batches())) for p in zip(b.column("u").to_pylist(), b.column("v").to_pylist(), strict=True)]
+        joined = {100}
+        for _ in range(20):
+            joined |= {x for p in pairs for x in p if p[0] in joined or p[1] in joined}
+        assert joined == {n for x in sizes for n in x}, seed  # 74 of 92 is a link
+
+
 def test_components_of_chains(spark):
     rng = random.Random(1)
     edges = [(i, i + 1) for i in range(60) if i % 20 != 19] + [(100, 100), (300, 200), (200, 250)]
