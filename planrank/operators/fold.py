@@ -118,10 +118,10 @@ def native_fold(lists: DataFrame, k: int, partitions: int = 10, local: str = "ch
     return merge.tree(dense.select(F.col("slot").cast("int").alias("slot"), *merge.COLUMNS), k, partitions)
 
 
-def relay(lists: DataFrame, k: int, mode: str = "tree", objects: int | None = None) -> DataFrame:
+def relay(lists: DataFrame, k: int, mode: str = "tree", objects: int | None = None, kept: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
     """Every object is a partition of its own. 'chain': results go from object to object; 'tree': they are merged two by two.
 
-    `objects` bounds the number of rounds of the tree; by default it is counted.
+    `objects` bounds the number of rounds of the tree; by default it is counted. With many objects, `kept` cuts the lineage of each round.
     """
     own = lists.where(F.col("pos") < require_k(k))
     if mode == "chain":
@@ -139,7 +139,7 @@ def relay(lists: DataFrame, k: int, mode: str = "tree", objects: int | None = No
     move = F.when(F.col("pos") > 0, F.array(F.struct((-F.col("object_id")).alias("neg_object"), F.col("pos")))).otherwise(F.array())
     moves = PLANS.split("moves ")[1]
     rows = own.join(slot, "object_id").select("slot", (F.col("pos") + 1).cast("long").alias("plan_no"), F.col("cost").cast("long").alias("total_cost"), F.col("pos").cast("long").alias("depth"), move.cast(moves).alias("moves"))
-    return merge.tree(rows, k, n)
+    return merge.tree(kept(rows) if kept else rows, k, n, kept=kept)
 
 
 def wasted(lists: DataFrame, k: int, partitions: int) -> DataFrame:

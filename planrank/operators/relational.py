@@ -197,6 +197,14 @@ def _(s, d):
     return as_of_join(o, quotes, "l_suppkey", "o_orderdate", "l_shipdate", "qty").select("o_orderkey", "qty")
 
 
+@op("op_join_asof_whole", f"""SELECT o.o_orderkey, l.qty FROM {ORD} o ASOF LEFT JOIN (SELECT l_suppkey, l_shipdate, max(qty) AS qty FROM {LI} GROUP BY 1, 2) l
+ON o.o_custkey % 10 = l.l_suppkey AND o.o_orderdate >= l.l_shipdate""")
+def _(s, d):
+    quotes = li(s, d).groupBy("l_suppkey", "l_shipdate").agg(F.max("qty").alias("qty"))
+    o = orders(s, d).select("o_orderkey", (F.col("o_custkey") % 10).alias("l_suppkey"), "o_orderdate")
+    return as_of_join(o, quotes, "l_suppkey", "o_orderdate", "l_shipdate", "qty").select("o_orderkey", "qty")
+
+
 @op("op_join_self", f"SELECT a.l_orderkey, count(*) AS n FROM (SELECT DISTINCT l_orderkey, l_suppkey FROM {LI}) a JOIN (SELECT DISTINCT l_orderkey, l_suppkey FROM {LI}) b ON a.l_orderkey = b.l_orderkey AND a.l_suppkey < b.l_suppkey GROUP BY 1")
 def _(s, d):
     a = li(s, d).select("l_orderkey", "l_suppkey").distinct()

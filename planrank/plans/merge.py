@@ -7,6 +7,7 @@ no later ones come before it or are it. So a merge is a join with that condition
 from __future__ import annotations
 
 import math
+from collections.abc import Callable
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -42,11 +43,15 @@ def pairwise(left: DataFrame, right: DataFrame, k: int, groups: tuple[str, ...])
     return ranked(both, k, groups)
 
 
-def tree(plans: DataFrame, k: int, lists: int, groups: tuple[str, ...] = ()) -> DataFrame:
-    """Merges lists with slot numbers 0 .. lists - 1 of each group two by two, in log2(lists) rounds. Rows of plans: groups, slot, plan columns."""
+def tree(plans: DataFrame, k: int, lists: int, groups: tuple[str, ...] = (), kept: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
+    """Merges lists with slot numbers 0 .. lists - 1 of each group two by two, in log2(lists) rounds. Rows of plans: groups, slot, plan columns.
+
+    A round reads the one before twice, so that Spark's plan doubles with each: `kept` gives a round's rows without their lineage.
+    """
     for _ in range(math.ceil(math.log2(max(1, lists)))):
         up = F.floor(F.col("slot") / 2).cast("int")
         left = plans.where(F.col("slot") % 2 == 0).select(*groups, up.alias("slot"), *COLUMNS)
         right = plans.where(F.col("slot") % 2 == 1).select(*groups, up.alias("slot"), *COLUMNS)
         plans = pairwise(left, right, k, (*groups, "slot"))
+        plans = kept(plans) if kept else plans
     return plans.drop("slot")

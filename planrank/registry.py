@@ -37,6 +37,14 @@ def shared(spark: SparkSession, name: str) -> str:
     return f"{top}/{name}-{uuid.uuid4().hex}"
 
 
+def kept(df: DataFrame) -> DataFrame:
+    """The rows without their lineage, from the shared folder."""
+    sc = df.sparkSession.sparkContext
+    if not sc.getCheckpointDir():
+        sc.setCheckpointDir(shared(df.sparkSession, "checkpoints"))
+    return df.checkpoint(eager=True)
+
+
 def _lists(rel: str, k: int = K) -> Query:
     return lambda s, d: costlists.build(offers.RELATIONS[rel](s, d), k=k, unique=True)
 
@@ -75,9 +83,15 @@ for _rel in offers.RELATIONS:
 add("second_best_ps", lambda s, d: rendered(base.second_best(_lists("ps")(s, d))), oracle.fold(PS, K, where="WHERE plan_no = 2"))
 
 
-def _descendants(delta: bool) -> Query:
+def _ps(s: SparkSession, d: str, objects: int | None) -> DataFrame:
+    """Parts and suppliers: of the first parts, or of all of them in the queries named _whole."""
+    rows = offers.part_suppliers(s, d)
+    return rows if objects is None else offers.sampled(rows, objects)
+
+
+def _descendants(delta: bool, objects: int | None = 100) -> Query:
     def run(s: SparkSession, d: str) -> DataFrame:
-        lists = costlists.build(offers.sampled(offers.part_suppliers(s, d), 100), k=K)
+        lists = costlists.build(_ps(s, d, objects), k=K)
         return base.descendants(lists, native.k_best_of_lists(lists, 3), delta)
 
     return run
@@ -90,6 +104,9 @@ SELECT CAST(a.plan_no AS BIGINT) AS plan_no, a.object_id, n.pos, CAST(n.cost - c
 FROM places a JOIN cl c ON c.object_id = a.object_id AND c.pos = a.here JOIN cl n ON n.object_id = a.object_id AND n.pos = a.here + 1 WHERE n.pos < {K}"""
 add("descendants_ps_small", _descendants(True), _DESC_SQL)
 add("descendants_ps_recomputed", _descendants(False), _DESC_SQL)
+_DESC_WHOLE_SQL = _DESC_SQL.replace(PS100, PS)
+add("descendants_ps_small_whole", _descendants(True, None), _DESC_WHOLE_SQL)
+add("descendants_ps_recomputed_whole", _descendants(False, None), _DESC_WHOLE_SQL)
 
 # searches and their variants
 
@@ -114,6 +131,7 @@ for _name, _m, _o in (
     ("explicit_plans", "explicit", {}),
 ):
     add(f"kbest_ps_{_name}", lambda s, d, m=_m, o=_o: rendered(fold.run_search(costlists.build(offers.sampled(offers.part_suppliers(s, d), 100), k=K), K, m, **o)), oracle.fold(PS100, K))
+    add(f"kbest_ps_{_name}_whole", lambda s, d, m=_m, o=_o: rendered(fold.run_search(_lists("ps")(s, d), K, m, **o)), oracle.fold(PS, K))
 add("kbest_ps_two_pass", lambda s, d: rendered(native.k_best(offers.part_suppliers(s, d), K, two_pass=True)), oracle.fold(PS, K))
 for _k in (1, 2, 80):
     add(f"kbest_ps_k{_k}", lambda s, d, k=_k: rendered(native.k_best(offers.part_suppliers(s, d), k, unique=True)), oracle.fold(PS, _k))
@@ -163,22 +181,24 @@ for _m in ("chain", "split"):
 add("parallel_ps_fanin2", lambda s, d: rendered(fold.parallel(_lists("ps")(s, d), K, 8, fan_in=2)), oracle.fold(PS, K))
 for _m in ("chain", "tree"):
     add(f"relay_ps16_{_m}", lambda s, d, m=_m: rendered(fold.relay(costlists.build(offers.sampled(offers.part_suppliers(s, d), 16), k=K), K, m)), oracle.fold(PS16, K))
+    add(f"relay_ps_{_m}_whole", lambda s, d, m=_m: rendered(fold.relay(_lists("ps")(s, d), K, m, kept=kept)), oracle.fold(PS, K))
 
 
-def _merge_two(s: SparkSession, d: str) -> DataFrame:
-    lists = costlists.build(offers.sampled(offers.part_suppliers(s, d), 100), k=K)
+def _merge_two(s: SparkSession, d: str, objects: int | None = 100) -> DataFrame:
+    lists = costlists.build(_ps(s, d, objects), k=K)
     half = lambda cond: native.k_best_of_lists(lists.where(cond), K).withColumn("one", F.lit(1))
     return rendered(merge.pairwise(half("object_id < 50"), half("object_id >= 50"), K, ("one",)))
 
 
 add("merge_two_lists", _merge_two, oracle.fold(PS100, K))
+add("merge_two_lists_whole", lambda s, d: _merge_two(s, d, None), oracle.fold(PS, K))
 
 # cursors
 
 
-def _cursor(method: str) -> Query:
+def _cursor(method: str, objects: int | None = 100) -> Query:
     def run(s: SparkSession, d: str) -> DataFrame:
-        lists = costlists.build(offers.sampled(offers.part_suppliers(s, d), 100))
+        lists = costlists.build(_ps(s, d, objects))
         cursor = PlanCursor(lists, method, partitions=4)
         return rendered(cursor.next(5).unionByName(cursor.next(5)).unionByName(cursor.next(5)))
 
@@ -187,6 +207,7 @@ def _cursor(method: str) -> Query:
 
 for _m in ("native", "frontier", "split", "chain", "fold"):
     add(f"cursor_ps_{_m}_next5x3", _cursor(_m), oracle.fold(PS100, 15))
+    add(f"cursor_ps_{_m}_next5x3_whole", _cursor(_m, None), oracle.fold(PS, 15))
 
 
 def _resumed(s: SparkSession, d: str) -> DataFrame:
@@ -323,8 +344,8 @@ for _rule in ("cost", "maxmin"):
 # measures
 
 
-def _counters(s: SparkSession, d: str) -> DataFrame:
-    lists = costlists.build(offers.sampled(offers.part_suppliers(s, d), 100), k=K)
+def _counters(s: SparkSession, d: str, objects: int | None = 100) -> DataFrame:
+    lists = costlists.build(_ps(s, d, objects), k=K)
     out = None
     for m, o in (("frontier", {"cap": "none"}), ("frontier", {"cap": "k"}), ("split", {}), ("chain", {}), ("chain", {"sibling_cap": None}), ("explicit", {})):
         one = fold.counters(lists, K, m, **o).withColumn("method", F.lit(" ".join([m, *map(str, o.values())])))
@@ -333,6 +354,7 @@ def _counters(s: SparkSession, d: str) -> DataFrame:
 
 
 add("counters_ps", _counters)
+add("counters_ps_whole", lambda s, d: _counters(s, d, None))
 add("depth_excess_ps", lambda s, d: fold.counters(_lists("ps")(s, d), K, "chain").where("counter = 'depth_excess' AND value <= 1"))
 add("wasted_local_ps", lambda s, d: fold.wasted(_lists("ps")(s, d), K, 10))
 add("counters_small_baselines", lambda s, d: baselines.baseline_counters(_few(s, d), K, "ripple", baselines.ripple).unionByName(baselines.baseline_counters(_few(s, d), K, "partial", baselines.partial_best_first)))
@@ -368,24 +390,29 @@ add("op_udf_grouped_map", lambda s, d: offers.part_suppliers(s, d).groupBy("obje
 add("op_udf_map_in_pandas", lambda s, d: offers.part_suppliers(s, d).mapInPandas(udfs.least_per_batch, "object_id long, supplier_id long, cost long").groupBy("object_id", "supplier_id").agg(F.min("cost").alias("cost")), PS)
 
 
-def _cogroup(s: SparkSession, d: str) -> DataFrame:
-    rows = offers.sampled(offers.part_suppliers(s, d), 200)
+def _cogroup(s: SparkSession, d: str, objects: int | None = 200) -> DataFrame:
+    rows = _ps(s, d, objects)
     even, odd = rows.where("supplier_id % 2 = 0"), rows.where("supplier_id % 2 = 1")
     return even.groupBy("object_id").cogroup(odd.groupBy("object_id")).applyInPandas(udfs.merged_groups, "object_id long, supplier_id long, cost long")
 
 
 add("op_udf_cogroup", _cogroup, f"WITH {oracle.lists(PS)} SELECT object_id, supplier_id, cost FROM cl WHERE pos < 3 AND object_id < 200")
+add("op_udf_cogroup_whole", lambda s, d: _cogroup(s, d, None), f"WITH {oracle.lists(PS)} SELECT object_id, supplier_id, cost FROM cl WHERE pos < 3")
 
 
-def _udtf(s: SparkSession, d: str) -> DataFrame:
+def _udtf(s: SparkSession, d: str, objects: int | None = 100) -> DataFrame:
     udfs.register(s)
-    offers.sampled(offers.part_suppliers(s, d), 100).createOrReplaceTempView("planrank_offers")
+    _ps(s, d, objects).createOrReplaceTempView("planrank_offers")
     return s.sql(f"SELECT * FROM k_best_plans(TABLE(SELECT * FROM planrank_offers) WITH SINGLE PARTITION, {K})")
 
 
 add("op_udtf", _udtf, oracle.fold(PS100, K))
 add("sql_k_best", lambda s, d: _udtf(s, d).where("plan_no <= 5").selectExpr("plan_no", "total_cost"), oracle.fold(PS100, K, where="WHERE plan_no <= 5").replace("SELECT CAST(plan_no AS BIGINT) AS plan_no, CAST(total AS BIGINT) AS total_cost, CAST(depth AS BIGINT) AS depth, " + oracle.MOVES_TEXT + " AS moves FROM best", "SELECT CAST(plan_no AS BIGINT) AS plan_no, CAST(total AS BIGINT) AS total_cost FROM best"))
 
+_BEST5 = oracle.fold(PS, K, where="WHERE plan_no <= 5")
+add("op_udtf_whole", lambda s, d: _udtf(s, d, None), oracle.fold(PS, K))
+add("sql_k_best_whole", lambda s, d: _udtf(s, d, None).where("plan_no <= 5").selectExpr("plan_no", "total_cost"), f"SELECT plan_no, total_cost FROM ({_BEST5})")
+
 # streams
 
 _E = f"(SELECT event_id, ts, user_id AS object_id, event_type AS supplier_id, {relational._CENTS.format('value')} AS cost FROM events)"

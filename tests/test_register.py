@@ -37,3 +37,17 @@ def test_equals_sql(spark, duck, name):
     got, want = registry.QUERIES[name](spark, SF).toPandas(), duck.sql(registry.SQL[name]).df()
     assert sorted(got.columns) == sorted(want.columns)
     assert plain(got) == plain(want)
+
+
+SLICED = [n for n in registry.QUERIES if f"{n}_whole" in registry.QUERIES]
+
+
+def test_sliced_queries_have_whole_ones():
+    """Queries whose SQL is that of a slice of the parts or orders stand beside ones of the whole relation."""
+    sliced = {n for n, q in registry.SQL.items() if (registry.PS100 in q or registry.PS16 in q or "object_id < 200" in q or "o_custkey % 5" in q) and not n.startswith("relay")}
+    assert sliced and sliced <= set(SLICED)
+
+
+@pytest.mark.parametrize("name", [n for n in registry.SQL if n.endswith("_whole") and n not in NAMES])
+def test_whole_equals_sql(spark, duck, name):
+    test_equals_sql(spark, duck, name)
