@@ -40,12 +40,14 @@ RECALL = 0.99999
 SMALL_NODE = 16
 COMBINED_NODE = 64
 LARGEST_NODE = 20_000
-#: Of SLOTS tokens, as many agree in all but a few of a million pairs of similarity 0.8, and 0.6; with as many the similarity is 0.8 but for a few in a thousand.
+#: Of SLOTS tokens, as many agree in all but 4.2 of a million pairs of similarity 0.8; in all but 5.7 of ten thousand pairs of similarity 0.6, which
+#: only sets linked to a follower at the far end have; and with as many the similarity is over 0.8 as a rule.
 LINKED_TOKENS, NEAR_TOKENS, SAME_TOKENS = 36, 26, 58
 #: A follower has at least this share of its leader's size. Leaders of two linked followers differ by 0.9 * 0.8 * 0.9 at most, which the loose bar of 0.6 lets pass.
 SAME_SIZE = 0.9
 #: The same where leaders of several tasks meet, which stand for followers already: only what is all but equal to another leader ends there.
 EQUAL_TOKENS, EQUAL_SIZE = SLOTS, 0.98
+MOST_TREES = 200
 LARGEST_CLUSTER = 8_000
 BROADCAST_BYTES = 32_000_000
 SLICE_BYTES = 500_000
@@ -116,20 +118,33 @@ def tokens_of(hashes: np.ndarray) -> np.ndarray:
     return (_mix(least) >> np.uint64(32)).astype(np.uint32)
 
 
-def _survival(levels: int) -> float:
-    """Chance that a pair of similarity THRESHOLD shares a node at the end of one tree."""
+def _survival(levels: int, equal: float) -> float:
+    """Chance that a pair with this share of equal tokens shares a node at the end of one tree."""
     two = 1 / THRESHOLD - 1  # a node's chance of a second choice
     lost = 0.0
     for _ in range(levels):
-        one = 1 - THRESHOLD + THRESHOLD * lost
+        one = 1 - equal + equal * lost
         lost = (1 - two) * one + two * one * one
     return 1 - lost
 
 
+def missed(levels: int, trees: int) -> float:
+    """Share of the pairs at the threshold that share no node or have too few equal tokens for a tie.
+
+    All trees draw on the same tokens, so this is the average over the binomial number of equal ones.
+    """
+    chance = [math.comb(SLOTS, m) * THRESHOLD**m * (1 - THRESHOLD) ** (SLOTS - m) for m in range(SLOTS + 1)]
+    return sum(c * (1.0 if m < LINKED_TOKENS else (1 - _survival(levels, m / SLOTS)) ** trees) for m, c in enumerate(chance))
+
+
 def plan_trees(sets: int, recall: float = RECALL) -> tuple[int, int]:
     """Levels, so that unrelated sets seldom meet, and trees, so that pairs at the threshold meet with the recall wanted."""
-    levels = max(2, math.ceil(math.log(max(sets, 2) / 8) / math.log(200)))
-    return levels, math.ceil(math.log(1 - recall) / math.log(1 - _survival(levels)))
+    levels, trees = max(2, math.ceil(math.log(max(sets, 2) / 8) / math.log(200))), 1
+    while missed(levels, trees) > 1 - recall:
+        trees += 1
+        if trees > MOST_TREES:
+            raise ValueError(f"{SLOTS} tokens don't give a recall of {recall}")
+    return levels, trees
 
 
 def paths(tokens: np.ndarray, tree: int, levels: int) -> tuple[np.ndarray, np.ndarray]:

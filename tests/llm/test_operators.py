@@ -2,6 +2,7 @@
 
 import hashlib
 import io
+import math
 import random
 import re
 import zlib
@@ -180,6 +181,21 @@ def test_followers_left_behind_are_found_by_other_batches():
         assert joined == {n for x in sizes for n in x}, seed  # 74 of 92 is a link
 
 
+@pytest.mark.parametrize("sets", [1_000, 256_410, 30_000_000])
+def test_planned_trees_reach_the_recall(sets):
+    """Trees share their tokens: the misses at similarity 0.8 are averaged over how many of 64 are equal."""
+    levels, trees = neardup.plan_trees(sets)
+
+    def lost(p, level):
+        one = 1 - p + p * lost(p, level - 1) if level else 0.0
+        return 0.75 * one + 0.25 * one * one
+
+    chances = [(m, math.comb(64, m) * 0.8**m * 0.2 ** (64 - m)) for m in range(65)]
+    assert sum(c * (lost(m / 64, levels) ** trees if m >= 36 else 1) for m, c in chances) <= 1e-5
+    with pytest.raises(ValueError):
+        neardup.plan_trees(sets, 0.999999)
+
+
 def test_components_of_chains(spark):
     rng = random.Random(1)
     edges = [(i, i + 1) for i in range(60) if i % 20 != 19] + [(100, 100), (300, 200), (200, 250)]
