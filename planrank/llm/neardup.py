@@ -12,12 +12,16 @@ tied to it, and those that are nearly its equal need not lead themselves. By the
 that is linked to such a follower resembles the leader enough to be tied to it too. The ties of a node are at most its members
 less one. Followers are already left behind before the shuffle, where many rows of a node come from one task, and a node of any
 size passes through a task in parts of which only leaders are kept. A node that has left followers behind is led whatever its size
-is then, as its leaders stand for them. Sets tied to one another, over all trees, form clusters; the documents of a cluster are read again and their full sets
-are compared exactly, which alone makes links. A cluster too large for a task is dealt out in blocks, see _verify_large().
+is then, as its leaders stand for them.
 
-Defined results: a text without words has an empty set, is linked with nothing and is its own component; a null text likewise;
-rows with equal ids are one document that has the links of all its rows; a row with a null id is linked with nothing, and its
-component is null; an empty table gives an empty result; other columns are not carried.
+Sets tied to one another, over all trees, form clusters. The documents of clusters are read again, and their full sets are compared,
+which alone makes links. Every cluster is dealt out in blocks of BLOCK_BYTES of sets, most of them in one; see verified_links().
+
+Defined results: a text without words has an empty set, is linked with nothing and is its own component; a null text likewise; a very
+long text is one set like any other, and a block of its own if it has more than BLOCK_BYTES; rows with equal ids are one document that
+has the links of all its rows, and stay or go together; a row with a null id is linked with nothing, and its component is null; of
+equal sets the least id stays; an empty table gives an empty result; near_duplicates() doesn't carry other columns, without_copies()
+carries all, whatever their names.
 """
 
 from __future__ import annotations
@@ -48,7 +52,10 @@ SAME_SIZE = 0.9
 #: The same where leaders of several tasks meet, which stand for followers already: only what is all but equal to another leader ends there.
 EQUAL_TOKENS, EQUAL_SIZE = SLOTS, 0.98
 MOST_TREES = 200
-LARGEST_CLUSTER = 8_000
+#: Bytes of sets, at 8 a shingle and some for the row, that one task compares with one another.
+BLOCK_BYTES, ROW_BYTES = 262_144, 64
+#: Links between so few ids are followed to their ends in one task, which holds some hundred bytes a link.
+FEW_LINKS = 1_000_000
 BROADCAST_BYTES = 32_000_000
 SLICE_BYTES = 500_000
 _M1, _M2, _BASE = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB), 0x9E3779B97F4A7C15
@@ -296,12 +303,33 @@ def _ties(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(u)), pa.array(np.concatenate(v))], ["u", "v"])
 
 
-def components(edges: DataFrame) -> DataFrame:
+def least_reachable(u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """All ids in the links, and the least id that each reaches."""
+    ids, at = np.unique(np.concatenate([u, v]), return_inverse=True)
+    a, b, label = at[: len(u)], at[len(u) :], np.arange(len(ids))
+    while len(a):
+        high, low = np.maximum(label[a], label[b]), np.minimum(label[a], label[b])
+        open_ = high != low
+        a, b, high, low = a[open_], b[open_], high[open_], low[open_]
+        np.minimum.at(label, high, low)
+        while (label[label] != label).any():
+            label = label[label]
+    return ids, ids[label]
+
+
+def _least_reachable(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    table = [(b.column("u").to_numpy(), b.column("v").to_numpy()) for b in batches]
+    if table:
+        ids, label = least_reachable(*(np.concatenate(x) for x in zip(*table, strict=True)))
+        yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(label)], ["id", "label"])
+
+
+def components(edges: DataFrame, few: int = FEW_LINKS) -> DataFrame:
     """(id, label) of every id in edges (u, v): the smallest id of its component.
 
     Each round maps an id to the least among it and its neighbours, follows these maps to their ends by doubling, and maps the edges
-    along, until none is left between different ids. What remains of an end is smaller than all its neighbours, so ids at least halve
-    each round. All steps are joins and partial aggregates; nothing goes to the driver but whether something is left.
+    along. What remains of an end is smaller than all its neighbours, so ids at least halve each round. All steps are joins and partial
+    aggregates; nothing goes to the driver but the number of edges left. Once that is `few` at most, one task follows them to their ends.
 
     Steps are written to the shared folder and read again: a checkpoint keeps the size that Spark guesses for a join, the product of
     both sides, and a map joined with itself again and again makes that number as long as the driver's memory.
@@ -313,37 +341,41 @@ def components(edges: DataFrame) -> DataFrame:
         df.write.parquet(path)
         return df.sparkSession.read.schema(df.schema).parquet(path)
 
+    def moved(label: DataFrame | None, step: DataFrame) -> DataFrame:
+        """Labels so far, mapped on."""
+        if label is None:
+            return step.select(F.col("u").alias("id"), F.col("p").alias("label"))
+        return label.join(step.select(F.col("u").alias("label"), F.col("p").alias("q")), "label", "left").select("id", F.coalesce("q", "label").alias("label"))
+
     try:
         left = kept(edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).where("u > v").distinct())
-        label = left.select(F.col("u").alias("id"), F.col("v").alias("label")).limit(0)
-        first = True
-        while not left.isEmpty():
+        label: DataFrame | None = None
+        while left.count() > few:
             both = left.unionByName(left.select(F.col("v").alias("u"), F.col("u").alias("v")))
             step = kept(both.groupBy("u").agg(F.min("v").alias("v")).select("u", F.least("u", "v").alias("p")))
-            moved = True
-            while moved:
-                jump = step.join(step.select(F.col("u").alias("p"), F.col("p").alias("q")), "p").select("u", F.col("q").alias("p"), (F.col("q") != F.col("p")).alias("moved"))
-                jump = kept(jump)
-                moved = not jump.where("moved").isEmpty()
+            jumped = True
+            while jumped:
+                jump = kept(step.join(step.select(F.col("u").alias("p"), F.col("p").alias("q")), "p").select("u", F.col("q").alias("p"), (F.col("q") != F.col("p")).alias("moved")))
+                jumped = not jump.where("moved").isEmpty()
                 step = jump.drop("moved")
             ends = step.select(F.col("u").alias("v"), F.col("p").alias("q"))
             left = kept(left.join(step, "u").join(ends, "v").select(F.greatest("p", "q").alias("u"), F.least("p", "q").alias("v")).where("u > v").distinct())
-            further = step.select(F.col("u").alias("label"), F.col("p").alias("q"))
-            label = step.select(F.col("u").alias("id"), F.col("p").alias("label")) if first else kept(label.join(further, "label", "left").select("id", F.coalesce("q", "label").alias("label")))
-            first = False
-        return materialized(label)
+            label = kept(moved(label, step))
+        last = left.repartition(1).mapInArrow(tidy(_least_reachable), "u long, p long")
+        return materialized(moved(label, kept(last)))
     finally:
         folder.remove()
 
 
-def exact_links(ids: np.ndarray, sets: list[np.ndarray], marks: np.ndarray, percent: int = 80) -> tuple[np.ndarray, np.ndarray]:
+def exact_links(ids: np.ndarray, sets: list[np.ndarray], percent: int = 80) -> tuple[np.ndarray, np.ndarray]:
     """A forest of the links 100 * intersection >= percent * union among these sets, by breadth-first search.
 
     A set that is found is compared with those not found yet, so members of a dense cluster are each compared a few times only.
     """
-    n = len(ids)
     size = np.array([len(x) for x in sets])
-    free = np.ones(n, bool)
+    start = np.cumsum(size) - size
+    flat = np.concatenate(sets)
+    free = np.ones(len(ids), bool)
     left, right = [], []
     for first in np.argsort(-size, kind="stable").tolist():
         if not free[first]:
@@ -354,13 +386,13 @@ def exact_links(ids: np.ndarray, sets: list[np.ndarray], marks: np.ndarray, perc
             k = queue.pop()
             rest = np.flatnonzero(free)
             rest = rest[100 * np.minimum(size[rest], size[k]) >= percent * np.maximum(size[rest], size[k])]
-            rest = rest[(marks[rest] == marks[k]).sum(axis=1) >= LINKED_TOKENS]
             for some in np.array_split(rest, max(1, int(size[rest].sum()) // 2_000_000 + 1)):
                 if not len(some):
                     continue
-                flat = np.concatenate([sets[j] for j in some])
-                at = np.minimum(np.searchsorted(sets[k], flat), len(sets[k]) - 1)
-                common = np.add.reduceat((sets[k][at] == flat).astype(np.int64), np.cumsum(size[some]) - size[some])
+                ends = np.cumsum(size[some])
+                other = flat[np.repeat(start[some] - (ends - size[some]), size[some]) + np.arange(ends[-1])]
+                at = np.minimum(np.searchsorted(sets[k], other), len(sets[k]) - 1)
+                common = np.add.reduceat((sets[k][at] == other).astype(np.int64), ends - size[some])
                 linked = some[100 * common >= percent * (size[some] + size[k] - common)]
                 free[linked] = False
                 queue += linked.tolist()
@@ -370,11 +402,11 @@ def exact_links(ids: np.ndarray, sets: list[np.ndarray], marks: np.ndarray, perc
 
 
 def _exact(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for table, edges in _runs(batches, "cluster"):
-        ids, raw, marks = table.column("id").to_numpy(), table.column("hashes").to_pylist(), _matrix(table.column("marks"), SLOTS)
+    for table, edges in _runs(batches, "block"):
+        ids, raw = table.column("id").to_numpy(), table.column("hashes").to_pylist()
         for a, b in zip(edges[:-1].tolist(), edges[1:].tolist(), strict=True):
-            u, v = exact_links(ids[a:b], [np.frombuffer(x, np.uint64) for x in raw[a:b]], marks[a:b])
-            if len(u):
+            if b - a > 1:
+                u, v = exact_links(ids[a:b], [np.frombuffer(x, np.uint64) for x in raw[a:b]])
                 yield pa.RecordBatch.from_arrays([pa.array(u), pa.array(v)], ["u", "v"])
 
 
@@ -393,51 +425,60 @@ def sketches(df: DataFrame, words: int, id_column: str, text_column: str) -> Dat
 
 
 def full_sets(df: DataFrame, words: int, id_column: str, text_column: str, clusters: DataFrame, most: int = BROADCAST_BYTES) -> DataFrame:
-    """cluster, id, hashes and marks of the rows whose (id, digest) is in clusters. Few clusters are broadcast; else both sides are shuffled."""
+    """id, cluster, blocks, pivot and hashes of the rows whose (id, digest) is in clusters. Few clusters are broadcast; else both sides are shuffled."""
+    keep = ["id", "cluster", "blocks", "pivot", "digest"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in pieces(batch, "text", SLICE_BYTES):
                 sets = shingle_sets(texts_of(part, "text"), words)
                 digest = [hashlib.blake2b(x.tobytes(), digest_size=16).digest() for x in sets]
-                marks = [(tokens_of(x) & 255).astype(np.uint8).tobytes() if len(x) else b"" for x in sets]
-                yield pa.RecordBatch.from_arrays([part.column("id"), part.column("cluster"), part.column("digest"), pa.array(digest, pa.binary()), pa.array([x.tobytes() for x in sets], pa.binary()), pa.array(marks, pa.binary())], ["id", "cluster", "digest", "own", "hashes", "marks"])
+                yield pa.RecordBatch.from_arrays([*(part.column(c) for c in keep), pa.array(digest, pa.binary()), pa.array([x.tobytes() for x in sets], pa.binary())], [*keep, "own", "hashes"])
 
-    few = clusters.count() * 64 <= most
+    few = clusters.count() * 96 <= most
     docs = df.select(F.col(id_column).cast("long").alias("id"), F.col(text_column).alias("text"))
-    joined = docs.join(F.broadcast(clusters) if few else clusters, "id").select("id", "text", "cluster", "digest")
-    rows = joined.mapInArrow(tidy(run), "id long, cluster long, digest binary, own binary, hashes binary, marks binary")
+    joined = docs.join(F.broadcast(clusters) if few else clusters, "id").select("text", *keep)
+    rows = joined.mapInArrow(tidy(run), "id long, cluster long, blocks long, pivot long, digest binary, own binary, hashes binary")
     return rows.where("digest = own").drop("digest", "own")
 
 
+def in_blocks(members: DataFrame, most: int = BLOCK_BYTES) -> DataFrame:
+    """members (id, digest, n, cluster) with `blocks`, how many blocks the cluster is dealt out in, and `pivot`, its least id."""
+    sized = members.groupBy("cluster").agg(F.ceil(F.sum(F.col("n") * 8 + ROW_BYTES) / most).cast("long").alias("blocks"), F.min("id").alias("pivot"))
+    return members.join(sized.where("blocks > 1"), "cluster", "left").select("id", "digest", "cluster", F.coalesce("blocks", F.lit(1).cast("long")).alias("blocks"), "pivot")
+
+
 def _links(sets: DataFrame) -> DataFrame:
-    """Exact links within each cluster, each cluster in one task."""
-    return sets.repartition("cluster").sortWithinPartitions("cluster", "id").mapInArrow(tidy(_exact), "u long, v long")
+    """Links among the sets of each block, a block in a task."""
+    return sets.select("block", "id", "hashes").repartition("block").sortWithinPartitions("block", "id").mapInArrow(tidy(_exact), "u long, v long")
 
 
-def _verify_large(sets: DataFrame, large: DataFrame, most: int) -> DataFrame:
-    """Exact links within clusters that are too large for a task.
+def verified_links(sets: DataFrame, most: int = BLOCK_BYTES) -> DataFrame:
+    """Links within clusters (id, cluster, blocks, pivot, hashes): as many as join what is linked.
 
-    First, blocks of each cluster are compared within themselves, each with the cluster's pivot among them. What is linked with the
-    pivot is one component and needs no links among itself, so then only the others, in chunks, are compared with every block.
+    First, blocks are compared within themselves, each with the cluster's pivot among them. In a cluster of one block that is all. In
+    others, what is joined with the pivot is one component and needs no links among itself, so then only the rest, in chunks, is
+    compared with every block.
     """
-    half = max(1, most // 2)
-    sized = large.select("cluster", F.ceil(F.col("size") / half).alias("blocks"), "pivot")  # one row a large cluster: few
-    rows = materialized(sets.join(F.broadcast(sized), "cluster").withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks"))))
-    pivots = rows.where("id = pivot").withColumn("block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    block = lambda df, *more: df.select(F.xxhash64("cluster", *more).alias("cluster"), "id", "hashes", "marks")
-    first = materialized(_links(block(rows.where("id != pivot").unionByName(pivots), "block")))
-    label = components(first)
+    block = lambda df, *more: df.withColumn("block", F.xxhash64("cluster", *more))
+    every = F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1))
+    rows = sets.withColumn("b", F.pmod(F.xxhash64("id"), F.col("blocks")))
+    parted = rows.where("blocks > 1")
+    pivots = parted.where("id = pivot").withColumn("b", every)
+    first = materialized(_links(block(rows.where("blocks = 1 or id != pivot").unionByName(pivots), "b")))
+    if parted.isEmpty():
+        return first
+    label = components(first.join(parted.select(F.col("id").alias("u")).distinct(), "u", "left_semi"))
     main = label.select(F.col("id").alias("pivot"), F.col("label").alias("main"))
-    told = rows.join(label, "id", "left").join(F.broadcast(sized.select("pivot").join(main, "pivot")), "pivot", "left")
+    told = parted.join(label, "id", "left").join(main, "pivot", "left")
     others = materialized(told.where("label is null or main is null or label != main").drop("label", "main"))
-    chunks = F.broadcast(others.groupBy("cluster").agg(F.ceil(F.count("*") / half).alias("chunks")))
-    dealt = others.join(chunks, "cluster").withColumn("chunk", F.pmod(F.xxhash64("id", F.lit(1)), F.col("chunks"))).withColumn("block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    blocks = rows.join(chunks, "cluster").withColumn("chunk", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
-    return first.unionByName(_links(block(dealt.unionByName(blocks), "block", "chunk")))
+    chunks = others.groupBy("cluster").agg(F.ceil(F.sum(F.length("hashes") + ROW_BYTES) / most).cast("long").alias("chunks"))
+    dealt = others.join(chunks, "cluster").withColumn("chunk", F.pmod(F.xxhash64("id", F.lit(1)), F.col("chunks"))).withColumn("b", every)
+    against = parted.join(chunks, "cluster").withColumn("chunk", F.explode(F.sequence(F.lit(0).cast("long"), F.col("chunks") - 1)))
+    return first.unionByName(_links(block(dealt.unionByName(against), "b", "chunk")))
 
 
-def near_duplicates(df: DataFrame, words: int = 5, id_column: str = "doc_id", text_column: str = "text", recall: float = RECALL, largest: int = LARGEST_CLUSTER) -> DataFrame:
+def near_duplicates(df: DataFrame, words: int = 5, id_column: str = "doc_id", text_column: str = "text", recall: float = RECALL, block: int = BLOCK_BYTES) -> DataFrame:
     """One row per row of df: id, n_shingles, component_id and kept."""
     rows = materialized(sketches(df, words, id_column, text_column))
     solid = rows.where("n > 0 and id is not null")
@@ -446,15 +487,8 @@ def near_duplicates(df: DataFrame, words: int = 5, id_column: str = "doc_id", te
     nodes = distinct.select("id", "n", "tokens").mapInArrow(tidy(lambda batches: _walk(batches, levels, trees)), "node long, id long, n long, marks binary, tie long")
     ties = nodes.repartition("node").sortWithinPartitions("node").mapInArrow(tidy(_ties), "u long, v long").distinct()
     clusters = components(ties).select("id", F.col("label").alias("cluster"))
-    chosen = materialized(clusters.join(distinct.select("id", "digest"), "id"))
-    large = materialized(chosen.groupBy("cluster").agg(F.count("*").alias("size"), F.min("id").alias("pivot")).where(F.col("size") > largest))
-    sets = full_sets(df, words, id_column, text_column, chosen)
-    if large.isEmpty():
-        links = _links(sets)
-    else:
-        sets = materialized(sets)
-        few = F.broadcast(large.select("cluster"))  # a row for `largest` rows at least
-        links = _links(sets.join(few, "cluster", "left_anti")).unionByName(_verify_large(sets.join(few, "cluster", "left_semi"), large, largest))
+    chosen = materialized(in_blocks(clusters.join(distinct.select("id", "digest", "n"), "id"), block))
+    links = verified_links(materialized(full_sets(df, words, id_column, text_column, chosen)), block)
     repeated = solid.groupBy("id").agg(F.count_distinct("digest").alias("sets")).where("sets > 1").select("id")
     same = solid.join(repeated, "id", "left_semi").join(distinct.select("digest", F.col("id").alias("v")), "digest").select(F.col("id").alias("u"), "v")
     found = components(links.unionByName(same))
