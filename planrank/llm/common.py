@@ -6,9 +6,10 @@ import contextlib
 import ctypes
 import functools
 import gc
+import tempfile
 import uuid
 from collections.abc import Callable, Iterator
-from itertools import chain
+from itertools import accumulate, chain
 
 import numpy as np
 import pyarrow as pa
@@ -23,10 +24,13 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors see. Only where the session names none (tests) is one of our own set."""
+    """The folder that all executors see: spark.checkpoint.dir. Only a local master, whose executors are this process, may do without."""
     sc = spark.sparkContext
     if not sc.getCheckpointDir():
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", "/tmp/planrank-checkpoints"))
+        named = spark.conf.get("spark.checkpoint.dir", None)
+        if named is None and not sc.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir has to name a folder that all executors see")
+        sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="planrank-"))
     return sc.getCheckpointDir()
 
 
@@ -142,22 +146,29 @@ class IdCache:
         return out, bounds
 
 
+#: A classifier learns from so many labelled texts at most, and from no more than so many bytes in all.
 SAMPLE_ROWS = 8_000
-SAMPLE_CHARS = 200_000
+SAMPLE_BYTES = 128_000_000
 
 
-def labelled_sample(docs: DataFrame, labels: DataFrame, label_column: str, learnable: Column, rows: int = SAMPLE_ROWS, chars: int = SAMPLE_CHARS, id_column: str = "doc_id", text_column: str = "text") -> list[tuple[str, int]]:
-    """(text, label) of at most `rows` labelled documents, the first by a hash of their id, each text once.
+def labelled_sample(docs: DataFrame, labels: DataFrame, label_column: str, learnable: Column, rows: int = SAMPLE_ROWS, most: int = SAMPLE_BYTES, id_column: str = "doc_id", text_column: str = "text") -> list[tuple[str, int]]:
+    """(text, label) of labelled documents, the first by a hash of their id, each whole text once: `rows` of them, or as many as have `most` bytes.
 
-    This bounds what a classifier is fitted on: rows and characters a text (longer texts aren't learnt from, yet are scored).
-    Ids with contradictory or null labels are left out.
+    Texts of any length are taken; where `most` is reached, the sample ends, whatever the length of what comes next. Ids with contradictory or
+    null labels are left out, and of rows that share an id one is taken, by the hash of its text.
     """
     known = labels.where(learnable & F.col(label_column).isin(0, 1)).groupBy(F.col(id_column).alias("id")).agg(F.min(label_column).alias("y"), F.max(label_column).alias("y_most"))
-    few = known.where("y = y_most").select("id", "y").orderBy(F.xxhash64("id"), "id").limit(rows)
-    found = docs.select(F.col(id_column).alias("id"), F.col(text_column).alias("text")).join(F.broadcast(few), "id").where(F.length("text") <= chars).select("text", "y", "id").toArrow()
+    order = (F.xxhash64("id"), F.col("id"))
+    few = known.where("y = y_most").select("id", "y").orderBy(*order).limit(rows)
+    texts = docs.where(F.length(text_column) > 0).select(F.col(id_column).alias("id"), F.col(text_column).alias("text")).join(F.broadcast(few), "id")
+    one = materialized(texts.groupBy("id", "y").agg(F.min_by("text", F.xxhash64("text")).alias("text")))
+    sizes = one.select("id", F.octet_length("text").alias("n")).orderBy(*order).collect()  # `rows` at most
+    whole = list(accumulate(r["n"] for r in sizes))
+    first = [r["id"] for r, n in zip(sizes, whole, strict=True) if n <= most]
+    found = (one if len(first) == len(sizes) else one.where(F.col("id").isin(first))).select("text", "y", "id").toArrow()
     once: dict[str, tuple[int, int]] = {}
     for text, y, i in zip(found["text"].to_pylist(), found["y"].to_pylist(), found["id"].to_pylist(), strict=True):
-        if text and (text not in once or i < once[text][1]):
+        if text not in once or i < once[text][1]:
             once[text] = (int(y), i)
     return [(t, y) for t, (y, i) in sorted(once.items(), key=lambda x: (x[1][1], x[0]))]
 

@@ -2,8 +2,8 @@
 
 For each page and language, four kinds of evidence are added as logarithms:
 
-1. the likelihood of the page's visible text under character trigrams of texts whose language is known; as trigrams of a text
-   aren't independent, a text counts as EFFECTIVE_TRIGRAMS of its average at most;
+1. the likelihood of the page's visible text under character trigrams of all texts whose language is known, whole and of any length;
+   as trigrams of a text aren't independent, a text counts as EFFECTIVE_TRIGRAMS of its average at most;
 2. the likelihood of the language that the markup declares, and of one that the address names in its path;
 3. the likelihood of the address's suffix;
 4. a prior of the page's host, smoothed towards that of its domain, which is smoothed towards that of all pages.
@@ -12,9 +12,11 @@ The tables of 2 to 4 are expected counts: grouped sums, over all pages, of the p
 share is taken off the counts that judge it. Sums are of fixed size and aggregated before the shuffle, so a host that has a third
 of all pages is but one row of them.
 
-Defined results: null and empty pages have no text and follow the other evidence; without url or markup those kinds are missing,
-which is a value of its own; equal posteriors go to the language that sorts first; repeated rows are judged one by one; without
-known texts there are no languages and every language is null; columns other than those named aren't carried.
+Defined results: null and empty pages have no text and follow the other evidence; a very long page is read whole, and its text counts
+for no more than another's; without url or markup those kinds are missing, which is a value of its own; equal posteriors go to the
+language that sorts first; repeated rows are judged one by one, and each counts in the sums; a null id stays null; without known texts
+there are no languages and every language is null; an empty table gives none; columns other than those named aren't carried, so none
+can clash.
 """
 
 from __future__ import annotations
@@ -26,15 +28,14 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from planrank.llm.common import materialized, pieces, texts_of, tidy
 
 BUCKETS = 1 << 16
 EFFECTIVE_TRIGRAMS = 40
-SAMPLE_A_LANGUAGE = 500
-MOST_CHARS = 20_000
+LEAST_COUNT = 0.05
 HOST_WEIGHT, DOMAIN_WEIGHT, COUNT_WEIGHT = 4.0, 8.0, 1.0
 _HIDDEN = re.compile(r"<(script|style)\b.*?</\1\s*>|<!--.*?-->|<[^>]*>", re.S | re.I)
 
@@ -65,16 +66,33 @@ class TextModel:
         return len(found), self.table[found].mean(axis=0) if len(found) else np.zeros(len(self.languages))
 
 
-def fit(docs: DataFrame, language_column: str = "lang", text_column: str = "text", id_column: str = "doc_id", a_language: int = SAMPLE_A_LANGUAGE, chars: int = MOST_CHARS) -> TextModel:
-    """Trigram counts of a bounded sample: for each language the first `a_language` documents by a hash of their id, but for texts of over `chars` characters."""
-    first = Window.partitionBy("l").orderBy(F.xxhash64("id"), "id")
-    ids = docs.where(F.col(language_column).isNotNull()).select(F.col(language_column).alias("l"), F.col(id_column).alias("id"))
-    few = ids.withColumn("n", F.row_number().over(first)).where(F.col("n") <= a_language).select("id").distinct()
-    found = docs.select(F.col(id_column).alias("id"), F.col(language_column).alias("l"), F.col(text_column).alias("t")).join(F.broadcast(few), "id").where(F.col("l").isNotNull() & (F.length("t") <= chars)).toArrow()
+def counted(docs: DataFrame, language_column: str = "lang", text_column: str = "text") -> DataFrame:
+    """l, b and n: how often the texts of each language have trigrams of each bucket. A task counts for itself and sends BUCKETS sums a language at most."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sums: dict[str, np.ndarray] = {}
+        for batch in batches:
+            for part in pieces(batch, "t"):
+                for name, text in zip(part.column("l").to_pylist(), texts_of(part, "t"), strict=True):
+                    own = sums.setdefault(name, np.zeros(BUCKETS, np.int64))
+                    found, n = np.unique(trigrams(text), return_counts=True)
+                    own[found] += n
+        for name, own in sums.items():
+            has = np.flatnonzero(own)
+            yield pa.RecordBatch.from_arrays([pa.array([name] * len(has), pa.string()), pa.array(has.astype(np.int32)), pa.array(own[has])], ["l", "b", "n"])
+
+    known = docs.where(F.col(language_column).isNotNull()).select(F.col(language_column).cast("string").alias("l"), F.col(text_column).alias("t"))
+    return known.mapInArrow(tidy(run), "l string, b int, n long").groupBy("l", "b").agg(F.sum("n").alias("n"))
+
+
+def fit(docs: DataFrame, language_column: str = "lang", text_column: str = "text") -> TextModel:
+    """Trigram probabilities of every language, from all texts of a known one. What comes here is BUCKETS sums for each of the languages, which are few."""
+    found = counted(docs, language_column, text_column).toArrow()
     names = sorted(set(found["l"].to_pylist()))
-    counts = np.full((BUCKETS, len(names)), 0.05)
-    for name, text in zip(found["l"].to_pylist(), found["t"].to_pylist(), strict=True):
-        counts[:, names.index(name)] += np.bincount(trigrams(text), minlength=BUCKETS)
+    counts = np.full((BUCKETS, len(names)), LEAST_COUNT)
+    place = {name: k for k, name in enumerate(names)}
+    at = np.array([place[x] for x in found["l"].to_pylist()], np.int64)
+    counts[found["b"].to_numpy(), at] += found["n"].to_numpy()
     return TextModel(names, np.log(counts / counts.sum(axis=0)).astype(np.float32))
 
 
