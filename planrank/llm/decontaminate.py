@@ -8,14 +8,16 @@ The patterns are the only thing that is sent to the executors. Their size is tha
 the corpus; it is checked against MAX_PATTERN_BYTES, and a larger benchmark is scanned by several automata, one after the
 other, each of which is within the limit.
 
-Defined results: a null or wordless text has no words and no hits; a null or wordless item has no windows; items that share a
-window are all named; repeated rows are judged one by one; an empty benchmark finds nothing; other columns are not carried.
+Defined results: a null or wordless text has no words and no hits; a null or wordless item has no windows; an item without an id
+has windows that hit like any other's, and is not named; items that share a window are all named, and rows of one id are one item;
+very long texts are scanned whole; repeated rows are judged one by one; a null document id stays null; an empty benchmark finds
+nothing; an empty table gives none; find() doesn't carry other columns, hits() carries all, whatever their names.
 """
 
 from __future__ import annotations
 
-import functools
 import re
+import uuid
 from collections.abc import Iterator
 
 import ahocorasick
@@ -43,14 +45,14 @@ def normalised(text: str) -> str:
     return f" {joined.decode()} " if joined else ""
 
 
-def windows(items: list[tuple[str, str | None]], width: int = WIDTH) -> Patterns:
-    """Each window with the ids of the items that have it."""
+def windows(items: list[tuple[str | None, str | None]], width: int = WIDTH) -> Patterns:
+    """Each window with the ids of the items that have it; items without an id give none."""
     owners: dict[str, set[str]] = {}
     for item, text in items:
         plain = normalised(text or "")
         found = plain.strip(" ").split(" ") if plain else []  # other blanks, such as U+00A0, are parts of words
         for k in range(max(1, len(found) - width + 1) if found else 0):
-            owners.setdefault(f" {' '.join(found[k : k + width])} ", set()).add(item)
+            owners.setdefault(f" {' '.join(found[k : k + width])} ", set()).update([] if item is None else [item])
     return tuple((k, tuple(sorted(v))) for k, v in sorted(owners.items()))
 
 
@@ -65,7 +67,6 @@ def split_patterns(found: Patterns, most: int = MAX_PATTERN_BYTES) -> tuple[Patt
     return tuple(map(tuple, parts))
 
 
-@functools.lru_cache(maxsize=1)  # kept from task to task, and one at a time
 def automaton(found: Patterns) -> ahocorasick.Automaton:
     out = ahocorasick.Automaton()
     for pattern, items in found:
@@ -75,13 +76,24 @@ def automaton(found: Patterns) -> ahocorasick.Automaton:
     return out
 
 
-def scan(texts: list[str], parts: tuple[Patterns, ...]) -> list[tuple[int, int, list[tuple[int, int]], list[str]]]:
+_held: tuple[str, list[ahocorasick.Automaton]] = "", []
+
+
+def automata(key: str, parts: tuple[Patterns, ...]) -> list[ahocorasick.Automaton]:
+    """One automaton a part, built once in each worker: a worker keeps those of the last key from task to task."""
+    global _held
+    if _held[0] != key:
+        _held = "", []  # what was held goes first
+        _held = key, [automaton(part) for part in parts]
+    return _held[1]
+
+
+def scan(texts: list[str], machines: list[ahocorasick.Automaton]) -> list[tuple[int, int, list[tuple[int, int]], list[str]]]:
     """Of each text: words, hit words, merged character spans of the original, and items."""
     plain = [normalised(x) for x in texts]
     hits: list[list[tuple[int, int]]] = [[] for _ in texts]
     items: list[set[str]] = [set() for _ in texts]
-    for part in parts if any(plain) else ():
-        machine = automaton(part)
+    for machine in machines if any(plain) else ():
         for k, text in enumerate(plain if len(machine) else ()):
             for end, (size, owners) in machine.iter(text):
                 hits[k].append((end, size))
@@ -105,8 +117,8 @@ def _covered(text: str, plain: str, hits: list[tuple[int, int]]) -> tuple[int, l
 
 
 def _patterns(df: DataFrame, benchmark: DataFrame, item_column: str, item_text: str, width: int, most: int):  # noqa: ANN202
-    rows = benchmark.select(F.col(item_column).cast("string").alias("i"), F.col(item_text).alias("t")).where("i is not null").toLocalIterator()
-    return df.sparkSession.sparkContext.broadcast(split_patterns(windows([(r.i, r.t) for r in rows], width), most))
+    rows = benchmark.select(F.col(item_column).cast("string").alias("i"), F.col(item_text).alias("t")).toLocalIterator()
+    return df.sparkSession.sparkContext.broadcast((uuid.uuid4().hex, split_patterns(windows([(r.i, r.t) for r in rows], width), most)))
 
 
 def find(df: DataFrame, benchmark: DataFrame, id_column: str = "doc_id", text_column: str = "text", item_column: str = "item_id", item_text: str = "text", width: int = WIDTH, most: int = MAX_PATTERN_BYTES) -> DataFrame:
@@ -114,10 +126,10 @@ def find(df: DataFrame, benchmark: DataFrame, id_column: str = "doc_id", text_co
     sent = _patterns(df, benchmark, item_column, item_text, width, most)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        parts = sent.value
+        machines = automata(*sent.value)
         for batch in batches:
             for part in pieces(batch, "text"):
-                n, hit, spans, items = zip(*scan(texts_of(part, "text"), parts), strict=True)
+                n, hit, spans, items = zip(*scan(texts_of(part, "text"), machines), strict=True)
                 yield pa.RecordBatch.from_arrays([part.column("id"), pa.array(n, pa.int64()), pa.array(hit, pa.int64()), pa.array(items, pa.list_(pa.string())), pa.array([[{"start": a, "end": b} for a, b in s] for s in spans], pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32())])))], ["id", "n_words", "n_hit", "items", "spans"])
 
     span = T.StructType([T.StructField("start", T.IntegerType()), T.StructField("end", T.IntegerType())])
@@ -128,7 +140,7 @@ def find(df: DataFrame, benchmark: DataFrame, id_column: str = "doc_id", text_co
 def hits(df: DataFrame, benchmark: DataFrame, name: str, text_column: str = "text", item_column: str = "item_id", item_text: str = "text", width: int = WIDTH, most: int = MAX_PATTERN_BYTES) -> DataFrame:
     """df and one more column: the number of hit words."""
     sent = _patterns(df, benchmark, item_column, item_text, width, most)
-    return with_column(df, text_column, name, T.LongType(), lambda texts: [hit for _, hit, _, _ in scan(texts, sent.value)])
+    return with_column(df, text_column, name, T.LongType(), lambda texts: [hit for _, hit, _, _ in scan(texts, automata(*sent.value))])
 
 
 def report(found: DataFrame, id_column: str = "doc_id") -> DataFrame:
