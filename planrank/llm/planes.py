@@ -15,8 +15,10 @@ So any block can be read by itself. Shards follow ascending document ids; a mani
 Files go to a folder that all executors see. A task writes to a name of its own and renames the file when it is whole, and a
 repeated task writes the same bytes, so lost executors and repeated attempts leave one file a shard.
 
-Defined results: a null text counts as empty and has the end id alone; rows with equal ids follow one another in the order of
-their texts, each with its own place; null ids come first; an empty table gives no shard; other columns are not carried.
+Defined results: a null text counts as empty and has the end id alone; a text that spells a special token has that token's id there, as
+the library gives it; a very long text runs on through as many blocks as it needs; rows with equal ids follow one another in the order
+of their texts, each with its own place, and so do repeated rows; null ids come first; an empty table gives no shard; other columns are
+not carried, so none can clash.
 """
 
 from __future__ import annotations
@@ -170,6 +172,17 @@ def filesystem(uri: str) -> tuple[pafs.FileSystem, str]:
     return pafs.FileSystem.from_uri(uri)
 
 
+#: Normaliser and pre-tokenizer of tokenizers that take words for themselves, whatever the white space and the case.
+_WORDWISE = (
+    {"type": "Sequence", "normalizers": [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": "\\s+"}, "content": " "}, {"type": "Lowercase"}]},
+    {
+        "type": "Sequence",
+        "pretokenizers": [
+            {"type": "Split", "pattern": {"Regex": "'s|'t|'re|'ve|'m|'ll|'d|[\\p{L}]+|[\\p{N}]|[^\\s\\p{L}\\p{N}]+"}, "behavior": "Removed", "invert": True},
+            {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": False},
+        ],
+    },
+)
 #: Texts of other characters than these are cut at blanks only.
 _PLAIN = re.compile("[^\x00-&(-\xa9\xab-\xb4\xb6-\xb9\xbb-\xff]")
 _RUNS = re.compile("[a-zß-öø-ÿ]+|[^a-zß-öø-ÿ ]+")
@@ -184,24 +197,44 @@ def cut(text: str) -> list[str]:
     return text.split(" ") if _PLAIN.search(text) else _RUNS.findall(text.lower())
 
 
-@functools.lru_cache(maxsize=2)
-def _tokenizer(content: str) -> IdCache:
-    tokenizer = Tokenizer.from_str(content)
-    tokenizer.encode_special_tokens = True
+class TextEncoder:
+    """Ids as the library's Tokenizer gives them with add_special_tokens=False.
+
+    A word-wise tokenizer's texts are cut into pieces, whose ids are kept; but not a text in which one of its added tokens stands, such
+    as the name of a special token, which is a piece by itself. Any other tokenizer gets whole texts.
+    """
+
+    def __init__(self, content: str) -> None:
+        self.tokenizer = Tokenizer.from_str(content)
+        own = json.loads(content)
+        added = own.get("added_tokens") or []
+        wordwise = (own.get("normalizer"), own.get("pre_tokenizer")) == _WORDWISE and own.get("post_processor") is None and not any(t["normalized"] or t["lstrip"] or t["rstrip"] or t["single_word"] for t in added)
+        self.added = re.compile("|".join(re.escape(t["content"]) for t in added)) if added else None
+        self.cache = IdCache(self._pieces, most=1_000_000) if wordwise else None
 
-    def encode(new: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    def _pieces(self, new: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """All new pieces as one text: no token spans a blank, and offsets tell which piece a token is of."""
         ids, sizes = [], []
         for k in range(0, len(new), 20_000):
             some = new[k : k + 20_000]
             ends = np.cumsum(np.fromiter(map(len, some), np.int64, len(some)) + 1)
-            got = tokenizer.encode(" ".join(some), add_special_tokens=False)
+            got = self.tokenizer.encode(" ".join(some), add_special_tokens=False)
             at = np.fromiter(map(itemgetter(0), got.offsets), np.int64, len(got))
             ids.append(np.array(got.ids, np.int32))
             sizes.append(np.diff(np.searchsorted(at, ends), prepend=0))
         return np.concatenate(ids), np.concatenate(sizes)
 
-    return IdCache(encode, most=1_000_000)
+    def ids(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """All ids of the texts, and where each text's ids start, with the end of the last."""
+        if self.cache is not None:
+            return self.cache.ids([[x] if self.added and self.added.search(x) else cut(x) for x in texts])
+        found = [np.array(self.tokenizer.encode(x, add_special_tokens=False).ids, np.int32) for x in texts]
+        return np.concatenate([np.empty(0, np.int32), *found]), np.cumsum([0, *map(len, found)])
+
+
+@functools.lru_cache(maxsize=2)
+def _encoder(content: str) -> TextEncoder:
+    return TextEncoder(content)
 
 
 def write(df: DataFrame, tokenizer: str, end_id: int, folder: str, id_column: str = "doc_id", text_column: str = "text", bits: bool = False) -> DataFrame:
@@ -217,14 +250,14 @@ def write(df: DataFrame, tokenizer: str, end_id: int, folder: str, id_column: st
         name = f"shard-{shard:06d}.planes"
         draft = f"{root}/.{name}.{uuid.uuid4().hex}"
         writer = sink = None
-        cache = _tokenizer(sent.value)
+        coder = _encoder(sent.value)
         for batch in batches:
             for part in pieces(batch, "text"):
                 if writer is None:
                     system.create_dir(root, recursive=True)
                     sink = system.open_output_stream(draft)
                     writer = ShardWriter(sink, bits)
-                ids, bounds = cache.ids([cut(x) for x in texts_of(part, "text")])
+                ids, bounds = coder.ids(texts_of(part, "text"))
                 docs = part.column("id").fill_null(-(2**63)).to_numpy(zero_copy_only=False)
                 writer.add(docs, np.insert(ids, bounds[1:], end_id), np.diff(bounds) + 1)
         if writer is not None:
