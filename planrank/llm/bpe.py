@@ -2,17 +2,21 @@
 
 Pieces (matches of the split pattern) are put into padded matrices by length. In each round every row merges its leftmost
 pair of least rank; ranks come from an open-addressed hash table over pairs of ids, only the two pairs beside a merge are
-looked up again, and rows without a pair left are compacted away. A bounded cache keeps the ids of pieces met before in the
-same task; when it is full it is emptied, so it changes speed and never a result.
-
-Defined results: a null text counts as empty; an empty text has no ids and decodes to no bytes; a null list of ids decodes
-to no bytes; repeated rows are encoded one by one; columns other than the id and the text are not carried.
+looked up again, and rows without a pair left are compacted away. A matrix round costs a row's width, so a piece of more than
+LONGEST_ROW bytes, which would need as many rounds, has a row of its own whose pairs stand in a heap: the same merges in the same
+order, in n log n. A bounded cache keeps the ids of pieces met before in the same task; when it is full it is emptied, so it
+changes speed and never a result.
+
+Defined results: a null text counts as empty; an empty text has no ids and decodes to no bytes; a very long text is encoded whole; a
+null list of ids decodes to no bytes; repeated rows are encoded one by one; a null id stays null; an empty table gives none; columns
+other than the id and the text are not carried, so none can clash.
 """
 
 from __future__ import annotations
 
 import base64
 import functools
+import heapq
 from collections.abc import Iterator
 
 import numpy as np
@@ -25,6 +29,7 @@ from pyspark.sql import types as T
 from planrank.llm.common import IdCache, pieces, texts_of, tidy
 
 NO_PAIR = np.int32(2**31 - 1)
+LONGEST_ROW = 2_048
 
 
 def read_ranks(path: str) -> bytes:
@@ -93,11 +98,40 @@ class Vocabulary:
             else:
                 buckets.setdefault(max(2, 1 << (len(piece) - 1).bit_length()), []).append(k)
         for width, rows in buckets.items():
+            if width > LONGEST_ROW:
+                for k in rows:
+                    out[k] = self._merge_long(found[k])
+                continue
             step = max(1, 4_000_000 // width)
             for i in range(0, len(rows), step):
                 self._merge(found, rows[i : i + step], width, out)
         return out
 
+    def _merge_long(self, piece: bytes) -> np.ndarray:
+        """One long piece: its tokens are a linked list, and all pairs that can merge stand in a heap by rank, then place."""
+        ids = self.of_byte[np.frombuffer(piece, np.uint8)]
+        first = self.pairs.rank(ids[:-1], ids[1:])
+        at = np.flatnonzero(first != NO_PAIR)
+        heap = list(zip(first[at].tolist(), at.tolist(), ids[at].tolist(), ids[at + 1].tolist(), strict=True))
+        heapq.heapify(heap)
+        n, tokens = len(ids), ids.tolist()
+        after, before = list(range(1, n + 1)), list(range(-1, n - 1))
+        rank = functools.cache(lambda a, b: int(self.pairs.rank(np.array([a], np.int32), np.array([b], np.int32))[0]))
+        while heap:
+            best, left, a, b = heapq.heappop(heap)
+            right = after[left]
+            if tokens[left] != a or right >= n or tokens[right] != b:
+                continue  # one of both has been merged since
+            tokens[left], tokens[right] = best, -1
+            after[left] = after[right]
+            if after[left] < n:
+                before[after[left]] = left
+            for i, j in ((before[left], left), (left, after[left])):
+                if i >= 0 and j < n and (r := rank(tokens[i], tokens[j])) != NO_PAIR:
+                    heapq.heappush(heap, (r, i, tokens[i], tokens[j]))
+        out = np.array(tokens, np.int32)
+        return out[out >= 0]
+
     def _merge(self, found: list[bytes], rows: list[int], width: int, out: list) -> None:
         lengths = np.array([len(found[k]) for k in rows])
         ids = np.full((len(rows), width), -1, np.int32)
