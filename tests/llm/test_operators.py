@@ -5,6 +5,7 @@ import io
 import math
 import random
 import re
+import time
 import zlib
 
 import numpy as np
@@ -54,6 +55,20 @@ def test_bpe_random_bytes(ranks, library):
     assert [ids[a:b].tolist() for a, b in zip(at, at[1:])] == [library.encode_ordinary(t) for t in texts]
 
 
+def test_bpe_long_pieces(ranks, library):
+    """Pieces on both sides of the longest row of a matrix, and one of a megabyte within seconds."""
+    rng = random.Random(11)
+    words = bpe.vocabulary(ranks)
+    for n in (bpe.LONGEST_ROW - 1, bpe.LONGEST_ROW, bpe.LONGEST_ROW + 1, 6_000):
+        for alphabet in ("ab", "abcdefghijklmnopqrstuvwxyz", "é"):
+            piece = "".join(rng.choice(alphabet) for _ in range(n))
+            assert words.encode_pieces([piece.encode()])[0].tolist() == library.encode_ordinary(piece), (n, alphabet)
+    began = time.perf_counter()
+    piece = "".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(1_000_000)).encode()
+    assert b"".join(words.tokens[i] for i in words.encode_pieces([piece])[0].tolist()) == piece
+    assert time.perf_counter() - began < 60
+
+
 # planes
 
 
@@ -62,10 +77,11 @@ def test_planes_files(spark, tmp_path, bits):
     with open(_tokenizer_assets.path("word_bpe_49k.json"), encoding="utf-8") as f:
         content = f.read()
     tool = Tokenizer.from_str(content)
-    tool.encode_special_tokens = True
-    manifest = planes.write(documents(spark), content, 2, f"file://{tmp_path}/p", bits=bits)
+    texts = [*TEXTS, (90, "a <|endoftext|> b<|startoftext|>Ünï <|ENDOFTEXT|>"), (91, "<|endoftext|>")]
+    manifest = planes.write(documents(spark, texts), content, 2, f"file://{tmp_path}/p", bits=bits)
     rows = planes.read_ids(manifest).orderBy("start").collect()
-    order = sorted(TEXTS, key=lambda x: (x[0] is not None, x[0] or 0, x[1] is not None, (x[1] or "").encode()))
+    assert 49407 in rows[-1]["ids"]
+    order = sorted(texts, key=lambda x: (x[0] is not None, x[0] or 0, x[1] is not None, (x[1] or "").encode()))
     start = 0
     for r, (i, t) in zip(rows, order, strict=True):
         want = tool.encode(t or "", add_special_tokens=False).ids + [2]
@@ -98,22 +114,33 @@ def test_planes_are_exact_and_blocks_stand_alone():
 def test_cutting_equals_whole_texts():
     with open(_tokenizer_assets.path("word_bpe_49k.json"), encoding="utf-8") as f:
         content = f.read()
-    tool, cache = Tokenizer.from_str(content), planes._tokenizer(content)
+    tool, coder = Tokenizer.from_str(content), planes._encoder(content)
+    assert coder.cache is not None
     rng = random.Random(5)
     alphabet = "aAbZ éÉßÀ019.,!?'’-_#\n\t ªºµ×÷²¼ñÑ日́İǅ\x85\xa0\x1c"
-    texts = ["".join(rng.choice(alphabet) for _ in range(rng.randrange(40))) for _ in range(3_000)] + ["it's IT'S 'S ''s a.'s", "<|endoftext|>x"]
-    tool.encode_special_tokens = True
-    ids, at = cache.ids([planes.cut(t) for t in texts])
+    texts = ["".join(rng.choice(alphabet) for _ in range(rng.randrange(40))) for _ in range(3_000)] + ["it's IT'S 'S ''s a.'s", "<|endoftext|>x", "日 <|endoftext|> é<|startoftext|>'s", "<|EndOfText|> <| endoftext |>"]
+    ids, at = coder.ids(texts)
     for t, a, b in zip(texts, at, at[1:]):
         assert ids[a:b].tolist() == tool.encode(t, add_special_tokens=False).ids, t
 
 
+def test_other_tokenizers_get_whole_texts(spark, tmp_path):
+    """A tokenizer of another make, whose tokens span blanks and whose case counts."""
+    from tokenizers import models, pre_tokenizers
+
+    tool = Tokenizer(models.BPE(vocab={"a": 0, "A": 1, " ": 2, "b": 3, "a ": 4, "a b": 5}, merges=[("a", " "), ("a ", "b")]))
+    tool.pre_tokenizer = pre_tokenizers.Split("|", "removed")
+    texts = [(1, "a b"), (2, "A ba"), (3, None), (4, "b|a b")]
+    manifest = planes.write(documents(spark, texts), tool.to_str(), 9, f"file://{tmp_path}/p")
+    assert {r["doc_id"]: r["ids"] for r in planes.read_ids(manifest).collect()} == {i: [*tool.encode(t or "", add_special_tokens=False).ids, 9] for i, t in texts}
+
+
 # near duplicates
 
 
-@pytest.mark.parametrize("largest", [8_000, 4])
+@pytest.mark.parametrize("block", [neardup.BLOCK_BYTES, 4_000])
 @pytest.mark.parametrize("n", [2, 5])
-def test_near_duplicates_equal_all_pairs(spark, n, largest):
+def test_near_duplicates_equal_all_pairs(spark, n, block):
     rng = random.Random(n)
     rows = list(TEXTS)
     base = [f"w{rng.randrange(500)}" for _ in range(120)]
@@ -124,7 +151,7 @@ def test_near_duplicates_equal_all_pairs(spark, n, largest):
         rows.append((i, " ".join(copy)))
     rows += [(i, " ".join(base)) for i in range(200, 230)]
     rows += [(i, " ".join(f"u{rng.randrange(50)}" for _ in range(rng.randrange(1, 30)))) for i in range(300, 420)]
-    found = neardup.near_duplicates(documents(spark, rows), words=n, largest=largest).collect()
+    found = neardup.near_duplicates(documents(spark, rows), words=n, block=block).collect()
     want = components(rows, n)
     assert len(found) == len(rows)
     for r in found:
@@ -181,6 +208,30 @@ def test_followers_left_behind_are_found_by_other_batches():
         assert joined == {n for x in sizes for n in x}, seed  # 74 of 92 is a link
 
 
+def test_measured_recall():
+    """Pairs at similarity 0.8 among sets that have nothing to do with them, through walk and ties: all but a few are tied."""
+    rng = np.random.default_rng(4)
+    levels, trees = neardup.plan_trees(6_000)
+    tokens, sizes = [], []
+    for _ in range(3_000):
+        own = rng.integers(0, 2**63, 100, dtype=np.uint64)
+        for part in (own[:90], own[10:]):  # 80 in both of 100 in all
+            tokens.append(neardup.tokens_of(part).tobytes())
+            sizes.append(len(part))
+    ids = list(range(6_000))
+    batch = pa.RecordBatch.from_arrays([pa.array(ids), pa.array(sizes, pa.int64()), pa.array(tokens, pa.binary())], ["id", "n", "tokens"])
+    nodes = pa.Table.from_batches(neardup._walk(iter([batch]), levels, trees), pa.schema([("node", pa.int64()), ("id", pa.int64()), ("n", pa.int64()), ("marks", pa.binary()), ("tie", pa.int64())])).sort_by("node")
+    tied = {tuple(sorted(p)) for b in neardup._ties(iter(nodes.combine_chunks().to_batches())) for p in zip(b.column("u").to_pylist(), b.column("v").to_pylist(), strict=True)}
+    assert sum((k, k + 1) in tied for k in range(0, 6_000, 2)) >= 0.99 * 3_000
+
+
+def test_components_in_rounds_equal_one_task(spark):
+    rng = random.Random(8)
+    edges = spark.createDataFrame([(rng.randrange(300), rng.randrange(300)) for _ in range(180)], "u long, v long")
+    one, rounds = (sorted(tuple(r) for r in neardup.components(edges, few).collect()) for few in (1_000_000, 0))
+    assert one == rounds and one
+
+
 @pytest.mark.parametrize("sets", [1_000, 256_410, 30_000_000])
 def test_planned_trees_reach_the_recall(sets):
     """Trees share their tokens: the misses at similarity 0.8 are averaged over how many of 64 are equal."""
@@ -262,21 +313,21 @@ def plain_hits(text, items, width=10):
     w, hit, names = lower(text), set(), set()
     for i, t in items:
         x = lower(t)
-        if i is None or not x:
+        if not x:
             continue
         n = min(width, len(x))
         for s in range(len(x) - n + 1):
             for k in range(len(w) - n + 1):
                 if w[k : k + n] == x[s : s + n]:
                     hit.update(range(k, k + n))
-                    names.add(str(i))
+                    names.update([] if i is None else [str(i)])
     return len(w), len(hit), sorted(names)
 
 
 @pytest.mark.parametrize("most", [32_000_000, 60])
 def test_decontamination_by_definition(spark, most):
     q = "Which of the Seven seas is the largest, and how deep is its deepest trench in metres?"
-    items = [(1, q), (2, "one"), (3, None), (4, "--"), (10, "the old river bank today"), (11, "the old river bank today"), (12, "ñandú — 日本語")]
+    items = [(1, q), (2, "one"), (3, None), (4, "--"), (10, "the old river bank today"), (11, "the old river bank today"), (12, "ñandú — 日本語"), (None, "without an id"), (1, "deep is its")]
     rows = [*TEXTS[:9], (20, f"Before. {q.upper()}! After that"), (21, "which of the seven seas is the largest and how deep it was"), (22, "one, two; ONE")]
     bench = spark.createDataFrame(items, "item_id long, text string")
     found = {r["doc_id"]: r for r in decontaminate.find(documents(spark, rows), bench, most=most).collect()}

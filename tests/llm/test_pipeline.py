@@ -24,7 +24,7 @@ def test_stages(spark):
     assert 0 < len(ids["byte_bpe"]) <= len(ids["decontamination"]) <= len(ids["near_dedup"]) <= len(ids["line_dedup"]) <= len(ids["toxicity"]) <= 200
     cut = {i: t for i, t, n in plain_line_dedup([(r["doc_id"], r["text"]) for r in rows["toxicity"]]) if t.strip() or not n}
     assert {r["doc_id"]: r["text"] for r in rows["line_dedup"]} == cut
-    first = components(list(cut.items()), 5)
+    first = components(list(cut.items()), 2)
     assert sorted(ids["near_dedup"]) == sorted(i for i in cut if first[i] == i)
     items = [(r["item_id"], r["text"]) for r in spark.read.parquet(f"{SF}/benchmark.parquet").collect()]
     assert sorted(ids["decontamination"]) == sorted(i for i in ids["near_dedup"] if plain_hits(cut[i], items)[1] == 0)
