@@ -32,8 +32,8 @@ def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of documents linked by 0.8 of their five-word shingles, the one of least id stays."""
-    return neardup.without_copies(docs)
+    """Of documents linked by 0.8 of their two-word shingles, as in op7_near_duplicates, the one of least id stays."""
+    return neardup.without_copies(docs, words=2)
 
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
