@@ -18,7 +18,7 @@ Sets tied to one another, over all trees, form clusters. The documents of cluste
 which alone makes links. Every cluster is dealt out in blocks of BLOCK_BYTES of sets, most of them in one; see verified_links().
 
 Defined results: a text without words has an empty set, is linked with nothing and is its own component; a null text likewise; a very
-long text is one set like any other, and a block of its own if it has more than BLOCK_BYTES; rows with equal ids are one document that
+long text is one set like any other; rows with equal ids are one document that
 has the links of all its rows, and stay or go together; a row with a null id is linked with nothing, and its component is null; of
 equal sets the least id stays; an empty table gives an empty result; near_duplicates() doesn't carry other columns, without_copies()
 carries all, whatever their names.
@@ -33,7 +33,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute  # noqa: F401
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from planrank.llm.common import Folder, materialized, pieces, texts_of, tidy
@@ -52,8 +52,10 @@ SAME_SIZE = 0.9
 #: The same where leaders of several tasks meet, which stand for followers already: only what is all but equal to another leader ends there.
 EQUAL_TOKENS, EQUAL_SIZE = SLOTS, 0.98
 MOST_TREES = 200
-#: Bytes of sets, at 8 a shingle and some for the row, that one task compares with one another.
-BLOCK_BYTES, ROW_BYTES = 262_144, 64
+#: Bytes of sets, at 8 a shingle and some for the row, that are compared with one another at a time; or so many sets, where these are more.
+BLOCK_BYTES, ROW_BYTES, BLOCK_SETS = 65_536, 64, 16
+#: Members of a cluster that stand in each of its blocks.
+PIVOTS = 4
 #: Links between so few ids are followed to their ends in one task, which holds some hundred bytes a link.
 FEW_LINKS = 1_000_000
 BROADCAST_BYTES = 32_000_000
@@ -425,8 +427,8 @@ def sketches(df: DataFrame, words: int, id_column: str, text_column: str) -> Dat
 
 
 def full_sets(df: DataFrame, words: int, id_column: str, text_column: str, clusters: DataFrame, most: int = BROADCAST_BYTES) -> DataFrame:
-    """id, cluster, blocks, pivot and hashes of the rows whose (id, digest) is in clusters. Few clusters are broadcast; else both sides are shuffled."""
-    keep = ["id", "cluster", "blocks", "pivot", "digest"]
+    """id, cluster, blocks, pivots and hashes of the rows whose (id, digest) is in clusters. Few clusters are broadcast; else both sides are shuffled."""
+    keep = ["id", "cluster", "blocks", "pivots", "digest"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -438,14 +440,20 @@ def full_sets(df: DataFrame, words: int, id_column: str, text_column: str, clust
     few = clusters.count() * 96 <= most
     docs = df.select(F.col(id_column).cast("long").alias("id"), F.col(text_column).alias("text"))
     joined = docs.join(F.broadcast(clusters) if few else clusters, "id").select("text", *keep)
-    rows = joined.mapInArrow(tidy(run), "id long, cluster long, blocks long, pivot long, digest binary, own binary, hashes binary")
+    rows = joined.mapInArrow(tidy(run), "id long, cluster long, blocks long, pivots array<long>, digest binary, own binary, hashes binary")
     return rows.where("digest = own").drop("digest", "own")
 
 
+def _parts(size: Column, sets: Column, most: int) -> Column:
+    """In how many parts so many sets of so many bytes are dealt out."""
+    return F.ceil(F.greatest(F.lit(1.0), F.least(size / most, sets / BLOCK_SETS))).cast("long")
+
+
 def in_blocks(members: DataFrame, most: int = BLOCK_BYTES) -> DataFrame:
-    """members (id, digest, n, cluster) with `blocks`, how many blocks the cluster is dealt out in, and `pivot`, its least id."""
-    sized = members.groupBy("cluster").agg(F.ceil(F.sum(F.col("n") * 8 + ROW_BYTES) / most).cast("long").alias("blocks"), F.min("id").alias("pivot"))
-    return members.join(sized.where("blocks > 1"), "cluster", "left").select("id", "digest", "cluster", F.coalesce("blocks", F.lit(1).cast("long")).alias("blocks"), "pivot")
+    """members (id, digest, n, cluster) with `blocks`, how many blocks the cluster is dealt out in, and its `pivots`, the least ids by several hashes."""
+    pivots = [F.min(F.struct(F.xxhash64("id", F.lit(k)), "id"))["id"] for k in range(PIVOTS)]
+    sized = members.groupBy("cluster").agg(_parts(F.sum(F.col("n") * 8 + ROW_BYTES), F.count("*"), most).alias("blocks"), F.array_distinct(F.array(*pivots)).alias("pivots"))
+    return members.join(sized.where("blocks > 1"), "cluster", "left").select("id", "digest", "cluster", F.coalesce("blocks", F.lit(1).cast("long")).alias("blocks"), "pivots")
 
 
 def _links(sets: DataFrame) -> DataFrame:
@@ -454,25 +462,25 @@ def _links(sets: DataFrame) -> DataFrame:
 
 
 def verified_links(sets: DataFrame, most: int = BLOCK_BYTES) -> DataFrame:
-    """Links within clusters (id, cluster, blocks, pivot, hashes): as many as join what is linked.
+    """Links within clusters (id, cluster, blocks, pivots, hashes): as many as join what is linked.
 
-    First, blocks are compared within themselves, each with the cluster's pivot among them. In a cluster of one block that is all. In
-    others, what is joined with the pivot is one component and needs no links among itself, so then only the rest, in chunks, is
-    compared with every block.
+    First, blocks are compared within themselves, each with the cluster's pivots among them. In a cluster of one block that is all. In
+    others, the largest component so far needs no links among itself, so then only what is outside it, in chunks, is compared with
+    every block.
     """
     block = lambda df, *more: df.withColumn("block", F.xxhash64("cluster", *more))
     every = F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1))
-    rows = sets.withColumn("b", F.pmod(F.xxhash64("id"), F.col("blocks")))
+    rows = sets.withColumn("b", F.pmod(F.xxhash64("id"), F.col("blocks"))).withColumn("leads", F.coalesce(F.array_contains("pivots", F.col("id")), F.lit(False))).drop("pivots")
     parted = rows.where("blocks > 1")
-    pivots = parted.where("id = pivot").withColumn("b", every)
-    first = materialized(_links(block(rows.where("blocks = 1 or id != pivot").unionByName(pivots), "b")))
+    pivots = parted.where("leads").withColumn("b", every)
+    first = materialized(_links(block(rows.where("not leads").unionByName(pivots), "b")))
     if parted.isEmpty():
         return first
     label = components(first.join(parted.select(F.col("id").alias("u")).distinct(), "u", "left_semi"))
-    main = label.select(F.col("id").alias("pivot"), F.col("label").alias("main"))
-    told = parted.join(label, "id", "left").join(main, "pivot", "left")
-    others = materialized(told.where("label is null or main is null or label != main").drop("label", "main"))
-    chunks = others.groupBy("cluster").agg(F.ceil(F.sum(F.length("hashes") + ROW_BYTES) / most).cast("long").alias("chunks"))
+    told = parted.join(label, "id", "left")
+    largest = told.where("label is not null").groupBy("cluster", "label").agg(F.count("*").alias("n")).groupBy("cluster").agg(F.max(F.struct("n", "label"))["label"].alias("main"))
+    others = materialized(told.join(largest, "cluster", "left").where("label is null or main is null or label != main").drop("label", "main"))
+    chunks = others.groupBy("cluster").agg(_parts(F.sum(F.length("hashes") + ROW_BYTES), F.count("*"), most).alias("chunks"))
     dealt = others.join(chunks, "cluster").withColumn("chunk", F.pmod(F.xxhash64("id", F.lit(1)), F.col("chunks"))).withColumn("b", every)
     against = parted.join(chunks, "cluster").withColumn("chunk", F.explode(F.sequence(F.lit(0).cast("long"), F.col("chunks") - 1)))
     return first.unionByName(_links(block(dealt.unionByName(against), "b", "chunk")))
