@@ -1,18 +1,26 @@
 """Toxicity by weak supervision.
 
-Voters are small lexicons of whole words and patterns (several distinct words that begin alike), with a voter that counts how many distinct entries
-a text has. Their entries are those far more frequent in texts labelled toxic; the labels have no further part. A generative
-model of the votes (a class prior, and for each voter or group of correlated voters a table of vote probabilities for either
-class) is fitted by expectation maximisation; voters whose votes stay correlated once the class is known share a table, so that
-repeated evidence counts once. Its posterior labels train a linear classifier over the entries, which scores whole texts.
-
-Defined results: null and empty texts score as texts without entries; without labelled texts of both classes every score is 0.
+Voters, some dozens, are of four kinds:
+
+* topics: fixed lexicons of abusive words by what they say and by language; no label has a part in them;
+* families: words and beginnings far more frequent in texts labelled toxic, a voter for each set of them that begins alike, as abuse
+  may be in words that no fixed lexicon has; labels choose these entries and have no further part;
+* patterns: one, two or three distinct words that begin alike in one of these ways, which also vote clean where there is none;
+* a count of entries, which votes clean where there is none.
+
+A generative model of the votes (a class prior, and for each voter or group of correlated voters a table of vote probabilities for
+either class) is fitted by expectation maximisation; voters whose votes stay correlated once the class is known share a table, so that
+repeated evidence counts once. Its posterior labels train a linear classifier over entries and topics, which scores whole texts.
+
+Defined results: null and empty texts score as texts without entries; a very long text is scored whole, on its distinct words;
+repeated rows are scored alike, each by itself; entries that are equally telling are taken in the order of their letters; without
+labelled texts of both classes every score is 0; an empty table gives none; classify() doesn't carry other columns, without_toxic()
+carries all, whatever their names.
 """
 
 from __future__ import annotations
 
 import re
-import zlib
 from collections import Counter
 from dataclasses import dataclass, field
 
@@ -23,8 +31,22 @@ from pyspark.sql import types as T
 
 from planrank.llm.common import fresh, scored, sigmoid, with_column
 
+#: Abusive words by what they say, and by language.
+TOPICS = {
+    "intelligence": "airhead bonehead brainless cretin dimwit dolt dumb dumbass dunce fool foolish halfwit idiot idiotic idiots imbecile moron moronic morons nitwit numbskull simpleton stupid stupidity",
+    "worth": "deadbeat failure good-for-nothing inferior loser losers nobody pathetic pitiful subhuman unworthy useless worthless wretched",
+    "disgust": "disgusting dirtbag filth filthy garbage nauseating pig pigs repulsive revolting rotten scum scumbag sickening slime slimeball stinking trash vermin vile",
+    "ridicule": "buffoon clown clowns freak freaks joke laughable laughingstock ludicrous ridiculous weirdo",
+    "character": "coward cowardly creep crook degenerate hypocrite jerk liar parasite pervert psycho scoundrel sleazy snake traitor",
+    "violence": "choke crush destroy hang hurt kill murder punch shoot slaughter strangle suffer",
+    "hostility": "abhor despise detest hate hated hateful loathe loathsome",
+    "profanity": "arse asshole bastard bitch bollocks bullshit crap cunt damn dick fuck fucking piss prick shit slut twat wanker whore",
+    "german": "abschaum arschloch blöd blöde dumm dummkopf dreck dreckig ekelhaft erbärmlich idioten miststück müll nutzlos scheiße schwachkopf schwein trottel versager widerlich wertlos",
+    "french": "abruti connard crétin débile dégoûtant déchet imbécile merde minable ordure pathétique salaud stupide",
+    "spanish": "asqueroso basura cabrón desgraciado escoria estúpido idiota imbécil inútil mierda patético payaso perdedor tonto",
+}
+TOPIC_OF = {word: k for k, words in enumerate(TOPICS.values()) for word in words.split()}
 PREFIXES = (4, 5, 6)
-LEXICONS = 3
 ENTRIES = 1_500
 LEAST_TEXTS = 4
 LEAST_RATIO = 20.0
@@ -53,25 +75,36 @@ class Entries:
     """columns[(length, beginning)][m - 1] is the column of "at least m distinct words begin so", or -1. Length 0: whole words."""
 
     columns: dict[tuple[int, str], list[int]] = field(default_factory=dict)
-    voter_of: np.ndarray = field(default_factory=lambda: np.zeros(0, int))  # of each column
+    size: int = 0  # entries; the topics' columns follow
     starts: set[str] = field(default_factory=set)  # beginnings of least length, so that few words need a closer look
 
     def found(self, text: str) -> set[int]:
-        n = PREFIXES[0]
-        words = {w for w in distinct_words(text) if w[:n] in self.starts}
-        out = set()
+        n, own = PREFIXES[0], distinct_words(text)
+        words = {w for w in own if w[:n] in self.starts}
+        out = {self.size + TOPIC_OF[w] for w in own & TOPIC_OF.keys()}
         for family, members in _families(words).items() if words else ():
             if (cols := self.columns.get(family)) is not None:
                 out.update(c for c in cols[: len(members)] if c >= 0)
         return out
 
     def matrix(self, texts: list[str]) -> np.ndarray:
-        out = np.zeros((len(texts), len(self.voter_of)), np.float32)
+        out = np.zeros((len(texts), self.size + len(TOPICS)), np.float32)
         for r, text in enumerate(texts):
             if cols := self.found(text):
                 out[r, list(cols)] = 1
         return out
 
+    def voters(self) -> dict[str, list[int]]:
+        """The columns of each voter but the count: a topic, a family of entries that begin alike, or a pattern."""
+        out: dict[str, list[int]] = {f"topic {name}": [self.size + k] for k, name in enumerate(TOPICS)}
+        for (n, x), columns in sorted(self.columns.items()):
+            for m, c in enumerate(columns):
+                if c >= 0:
+                    out.setdefault(f"family {x[: PREFIXES[0]]}", []).append(c)
+                    if n:
+                        out.setdefault(f"pattern {m + 1}", []).append(c)
+        return out
+
 
 def _entries(family: tuple[int, str], members: list[str]) -> list[tuple[int, str, int]]:
     return [(*family, m) for m in range(1, min(len(members), MOST_WORDS) + 1)]
@@ -106,27 +139,26 @@ def induce(sample: list[tuple[str, int]]) -> Entries:
     share = (len(toxic) + 1) / (n_clean + 1)
     telling = [e for e, x in where.items() if len(x) + 0.5 >= LEAST_RATIO * share * (clean[e] + 0.5)]
     explained: list[set[str]] = [set() for _ in toxic]
-    out, voters = Entries(), []
+    out = Entries()
     for n, x, m in sorted(telling, key=lambda e: (20 * clean[e] - len(where[e]), e)):
         texts = where[n, x, m]
         needed = sum(len(explained[k]) < EXPLAINED or not explained[k].isdisjoint(toxic[k][n, x]) for k in texts)
-        if needed >= LEAST_TEXTS and len(voters) < ENTRIES:
+        if needed >= LEAST_TEXTS and out.size < ENTRIES:
             for k in texts:
                 explained[k].update(toxic[k][n, x])
-            out.columns.setdefault((n, x), [-1] * MOST_WORDS)[m - 1] = len(voters)
-            voters.append(zlib.crc32(x.encode()) % LEXICONS if n == 0 else LEXICONS + m - 1)
-    out.voter_of = np.array(voters, int)
+            out.columns.setdefault((n, x), [-1] * MOST_WORDS)[m - 1] = out.size
+            out.size += 1
     out.starts = {x[: PREFIXES[0]] for _, x in out.columns}
     return out
 
 
-def votes_of(found: np.ndarray, voter_of: np.ndarray) -> np.ndarray:
-    """Votes of each voter on each text: 1 toxic, 0 no opinion, -1 clean. Lexicons never vote clean, patterns do when nothing begins so, and the last voter counts entries."""
-    out = np.zeros((len(found), LEXICONS + MOST_WORDS + 1), np.int8)
-    for v in range(LEXICONS + MOST_WORDS):
-        hit = found[:, voter_of == v].any(axis=1) if (voter_of == v).any() else np.zeros(len(found), bool)
-        out[:, v] = np.where(hit, 1, -1 if v >= LEXICONS else 0)
-    n = found.sum(axis=1)
+def votes_of(found: np.ndarray, entries: Entries) -> np.ndarray:
+    """Votes of each voter on each text: 1 toxic, 0 no opinion, -1 clean. Topics and families never vote clean; the last voter counts entries."""
+    voters = entries.voters()
+    out = np.zeros((len(found), len(voters) + 1), np.int8)
+    for v, (name, columns) in enumerate(voters.items()):
+        out[:, v] = np.where(found[:, columns].any(axis=1), 1, -1 if name.startswith("pattern") else 0)
+    n = found[:, : entries.size].sum(axis=1)
     out[:, -1] = np.where(n >= 4, 1, np.where(n == 0, -1, 0))
     return out
 
@@ -236,7 +268,7 @@ def fit(sample: list[tuple[str, int]]) -> ToxicityModel:
         return ToxicityModel()
     entries = induce(sample)
     found = entries.matrix([t for t, _ in sample])
-    votes = votes_of(found, entries.voter_of)
+    votes = votes_of(found, entries)
     labels = LabelModel().fit(votes)
     return ToxicityModel(entries, _linear(found, labels.posterior(votes)), labels)
 
