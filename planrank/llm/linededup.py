@@ -1,35 +1,43 @@
 """Line dedup by winnowing, with DataFrame and SQL functions only.
 
-A run of consecutive lines that aren't blank is long enough if it has MIN_WORDS words (split by blanks) or MIN_LINES lines. The
-windows of a document are, for each line, the shortest such run that begins with it and the shortest that ends with it. A window
-selects its line of least hash, the last of equals: equal windows select equal lines, so whatever repeats shares a fingerprint.
+A run of consecutive lines that aren't blank is long enough if it has MIN_WORDS words or MIN_LINES lines. The windows of a document
+are, for each line, the shortest such run that begins with it and the shortest that ends with it. A window selects its line of least
+hash, the last of equals: equal windows select equal lines, so whatever repeats shares a fingerprint.
 
 1. Selected lines' hashes are counted over all documents. Those met once are told to their documents; what a document has besides
-   is repeated. Only counts and positions are shuffled, with partial aggregation, and no join is on a hash, so that a line which a
-   third of all documents have meets in no task.
-2. Windows around repeated fingerprints are extended to whole lines on both sides, and the first place of each is found: the least
-   of document id, then position. A line goes if a window that covers it has been met at an earlier place.
+   is shared. Only counts and positions are shuffled, with partial aggregation.
+2. Positions of shared fingerprints are joined: a window around one is held against the first place of its like, the least of
+   document id, then position. The right side has one row a window, so the join is linear, and a window that a third of all
+   documents have makes a skewed partition of the left side alone, which adaptive execution splits.
+3. Matches are extended both ways: those of one document with one source that continue one another, at the same distance, are one
+   maximal run of equal lines. All that the later place of a run covers is deleted.
 
-The first place of every line stays. A line's identity is 96 bits of two hashes of its text without blanks at the ends.
+The first place of every line stays. A line's identity is 96 bits of two hashes of its text without blanks at the ends, where tabs,
+carriage returns and other blanks count as U+0020. Words are parted by blanks; LETTERS_A_WORD signs are a word too, for scripts
+without blanks.
 
 Defined results: a null text stays null and has no lines; an empty text has one empty line; blank lines stay and belong to no
-run; texts of equal ids are ordered by their hash, and rows that are equal in id and text are one document, kept or cut alike;
-a null id comes before all others; an empty table gives an empty result. Columns of the input stay with restored(), and `text`
-is replaced; report() has none of them.
+run; a very long text is cut like any other; texts of equal ids are ordered by their hash, and rows that are equal in id and text are
+one document, kept or cut alike; a null id comes before all others; an empty table gives an empty result. Columns of the input stay
+with restored(), whatever their names, and `text` is replaced; report() has none of them.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from planrank.llm.common import fresh, materialized
 
 MIN_WORDS = 8
 MIN_LINES = 3
+LETTERS_A_WORD = 12
 BROADCAST_BYTES = 32_000_000
+#: What counts as a blank besides U+0020.
+BLANKS = "\t\r\x0b\x0c\x85\xa0\u1680\u2000\u2001\u2002\u2003\u2004\u2005\u2006\u2007\u2008\u2009\u200a\u2028\u2029\u202f\u205f\u3000"
 
-_LINES = "filter(transform(split(text, '\\n', -1), (x, i) -> named_struct('p', i, 't', trim(x))), y -> y.t != '')"
+_LINES = f"filter(transform(split(text, '\\n', -1), (x, i) -> named_struct('p', i, 't', trim(translate(x, '{BLANKS}', '{' ' * len(BLANKS)}')))), y -> y.t != '')"
+_WORDS = f"CAST(greatest(length(y.t) - length(replace(y.t, ' ', '')) + 1, length(y.t) div {LETTERS_A_WORD}) AS INT)"
 
 
 def _windows(words: int, lines: int) -> str:
@@ -55,12 +63,11 @@ def line_hashes(df: DataFrame, id_column: str, text_column: str) -> DataFrame:
     """k1, k2 (which document) and a: position, two hashes and words of each line that isn't blank."""
     rows = df.select(F.coalesce(F.col(id_column).cast("long"), F.lit(-(2**63))).alias("k1"), F.xxhash64(text_column).alias("k2"), F.col(text_column).alias("text"))
     cut = rows.where("text is not null").select("k1", "k2", F.expr(_LINES).alias("lines"))
-    return cut.select("k1", "k2", F.expr("transform(lines, y -> named_struct('p', y.p, 'h', xxhash64(y.t), 'g', hash(y.t), 'w', length(y.t) - length(replace(y.t, ' ', '')) + 1))").alias("a")).where("size(a) > 0")
+    return cut.select("k1", "k2", F.expr("transform(lines, y -> named_struct('p', y.p, 'h', xxhash64(y.t), 'g', hash(y.t), 'w', __WORDS__))".replace("__WORDS__", _WORDS)).alias("a")).where("size(a) > 0")
 
 
-def repeated_lines(df: DataFrame, id_column: str = "doc_id", text_column: str = "text", words: int = MIN_WORDS, lines: int = MIN_LINES) -> DataFrame:
-    """k1, k2 and `removed`, the positions of lines to delete, of each document that has any."""
-    base = lines + 1
+def _shared(df: DataFrame, id_column: str, text_column: str, words: int, lines: int) -> DataFrame:
+    """k1, k2, a and `codes`, the windows whose fingerprint is met elsewhere, of each different document that has any."""
     docs = materialized(line_hashes(df, id_column, text_column))
     coded = docs.select("k1", "k2", "a", F.expr(_windows(words, lines)).alias("codes")).where("size(codes) > 0")
     picked = coded.select("k1", "k2", "a", "codes", F.expr(f"transform(codes, c -> {_selected(lines)})").alias("picks"))
@@ -68,17 +75,41 @@ def repeated_lines(df: DataFrame, id_column: str = "doc_id", text_column: str =
     once = marks.groupBy("h", "g").agg(F.count("*").alias("n"), F.min("k1").alias("k1"), F.min("k2").alias("k2"), F.min("i").alias("i")).where("n = 1")
     unique = once.groupBy("k1", "k2").agg(F.collect_list("i").alias("unique"))
     told = picked.join(unique, ["k1", "k2"], "left")
-    # windows whose fingerprint isn't unique
     near = told.select("k1", "k2", "a", F.expr("zip_with(codes, picks, (c, i) -> named_struct('c', c, 'i', i))").alias("z"), F.expr("array_except(array_distinct(picks), coalesce(unique, array()))").alias("shared")).where("size(shared) > 0")
     near = near.select("k1", "k2", "a", F.expr("transform(filter(transform(z, y -> named_struct('c', y.c, 'k', array_position(shared, y.i))), y -> y.k > 0), y -> y.c)").alias("codes"))
-    near = materialized(near)
+    return materialized(near.dropDuplicates(["k1", "k2"]))
+
+
+def _runs(near: DataFrame, base: int) -> DataFrame:
+    """Maximal runs that repeat an earlier place: k1, k2, s and e (from which to before which of the lines in `a`), source k1 and k2, and distance."""
     key = lambda function, of: f"{function}(c % {base}, transform(sequence(c div {base}, c div {base} + c % {base} - 1), i -> a[CAST(i AS INT)].{of}))"
     places = near.selectExpr("k1", "k2", f"inline(transform(codes, c -> named_struct('c', c, 'x', {key('xxhash64', 'h')}, 'y', {key('hash', 'g')})))")
-    first = places.groupBy("x", "y").agg(F.min(F.struct("k1", "k2", "c")).alias("m")).select("m.k1", "m.k2", "m.c")
-    firsts = first.groupBy("k1", "k2").agg(F.collect_list("c").alias("first"))
-    later = near.join(firsts, ["k1", "k2"], "left").select("k1", "k2", "a", F.expr("array_except(codes, coalesce(first, array()))").alias("codes")).where("size(codes) > 0")
-    removed = F.expr(f"array_distinct(flatten(transform(codes, c -> transform(sequence(c div {base}, c div {base} + c % {base} - 1), i -> a[CAST(i AS INT)].p))))")
-    return later.select("k1", "k2", removed.alias("removed")).dropDuplicates(["k1", "k2"])
+    first = places.groupBy("x", "y").agg(F.min(F.struct("k1", "k2", "c")).alias("m"), F.count("*").alias("n")).where("n > 1").select("x", "y", "m")
+    matches = places.join(first, ["x", "y"]).where(F.struct("k1", "k2", "c") != F.col("m"))
+    matches = matches.selectExpr("k1", "k2", "m.k1 AS source_k1", "m.k2 AS source_k2", f"c div {base} AS s", f"c div {base} + c % {base} AS e", f"c div {base} - m.c div {base} AS distance")
+    pair = ["k1", "k2", "source_k1", "source_k2", "distance"]
+    along = Window.partitionBy(*pair).orderBy("s", "e")
+    before = F.max("e").over(along.rowsBetween(Window.unboundedPreceding, -1))
+    begun = matches.repartition("k1", "k2").withColumn("new", F.coalesce((F.col("s") > before).cast("int"), F.lit(1)))
+    return begun.withColumn("run", F.sum("new").over(along)).groupBy(*pair, "run").agg(F.min("s").alias("s"), F.max("e").alias("e")).drop("run")
+
+
+def repeated_runs(df: DataFrame, id_column: str = "doc_id", text_column: str = "text", words: int = MIN_WORDS, lines: int = MIN_LINES) -> DataFrame:
+    """Every later run with its source: id, first and last line, number of lines that aren't blank, source_id and source_first (line numbers from 0)."""
+    near = _shared(df, id_column, text_column, words, lines)
+    place = lambda of, i: F.get(F.col(of), i.cast("int"))["p"]
+    sources = near.select(F.col("k1").alias("source_k1"), F.col("k2").alias("source_k2"), F.col("a").alias("there"))
+    runs = _runs(near, lines + 1).join(near.select("k1", "k2", "a"), ["k1", "k2"]).join(sources, ["source_k1", "source_k2"])
+    named = lambda k: F.when(F.col(k) != -(2**63), F.col(k))
+    return runs.select(named("k1").alias("id"), place("a", F.col("s")).alias("first"), place("a", F.col("e") - 1).alias("last"), (F.col("e") - F.col("s")).cast("int").alias("lines"), named("source_k1").alias("source_id"), place("there", F.col("s") - F.col("distance")).alias("source_first"))
+
+
+def repeated_lines(df: DataFrame, id_column: str = "doc_id", text_column: str = "text", words: int = MIN_WORDS, lines: int = MIN_LINES) -> DataFrame:
+    """k1, k2 and `removed`, the positions of lines to delete, of each document that has any."""
+    near = _shared(df, id_column, text_column, words, lines)
+    runs = _runs(near, lines + 1).groupBy("k1", "k2").agg(F.collect_set(F.struct("s", "e")).alias("runs"))
+    covered = F.expr("array_distinct(flatten(transform(runs, r -> transform(sequence(r.s, r.e - 1), i -> a[CAST(i AS INT)].p))))")
+    return near.join(runs, ["k1", "k2"]).select("k1", "k2", covered.alias("removed"))
 
 
 def restored(df: DataFrame, id_column: str = "doc_id", text_column: str = "text", words: int = MIN_WORDS, lines: int = MIN_LINES, most: int = BROADCAST_BYTES, counts: tuple[str, str] = ("n_lines", "n_removed")) -> DataFrame:
@@ -104,6 +135,7 @@ def report(cut: DataFrame, id_column: str = "doc_id", text_column: str = "text")
 
 def oracle(words: int = MIN_WORDS, lines: int = MIN_LINES) -> str:
     """The same by text in DuckDB, without fingerprints."""
+    plain = f"trim(translate(x, '{BLANKS}', '{' ' * len(BLANKS)}'), ' ')"
     total = lambda n, sign: " + ".join(f"coalesce({'lead' if sign > 0 else 'lag'}(w, {k}) OVER d, -1000000)" if k else "w" for k in range(n))
     forward = " ".join(f"WHEN {total(n, 1)} >= {words} THEN {n}" for n in range(1, lines))
     backward = " ".join(f"WHEN {total(n, -1)} >= {words} THEN {n}" for n in range(1, lines))
@@ -111,8 +143,8 @@ def oracle(words: int = MIN_WORDS, lines: int = MIN_LINES) -> str:
 WITH l AS MATERIALIZED (
   SELECT doc_id, unnest(range(0, len(string_split(text, chr(10))))) AS p, unnest(string_split(text, chr(10))) AS x FROM documents),
 s AS MATERIALIZED (
-  SELECT doc_id, p, trim(x, ' ') AS t, row_number() OVER (PARTITION BY doc_id ORDER BY p) AS s,
-    length(trim(x, ' ')) - length(replace(trim(x, ' '), ' ', '')) + 1 AS w FROM l WHERE trim(x, ' ') != ''),
+  SELECT doc_id, p, {plain} AS t, row_number() OVER (PARTITION BY doc_id ORDER BY p) AS s,
+    greatest(length({plain}) - length(replace({plain}, ' ', '')) + 1, length({plain}) // {LETTERS_A_WORD}) AS w FROM l WHERE {plain} != ''),
 b AS MATERIALIZED (
   SELECT *, CASE {forward} WHEN lead(w, {lines - 1}) OVER d IS NOT NULL THEN {lines} END AS f,
     CASE {backward} WHEN lag(w, {lines - 1}) OVER d IS NOT NULL THEN {lines} END AS r FROM s WINDOW d AS (PARTITION BY doc_id ORDER BY s)),
