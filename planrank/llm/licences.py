@@ -2,14 +2,15 @@
 
 A text is brought to a canonical form: small letters, no copyright lines, one blank for every other run of signs than letters and
 digits, and one spelling for words that have several. The digest of a whole canonical text is looked up among those of known
-licence texts by a hash join; so is that of every single line, among those of known one-line notices. Known texts are brought to
-the same form by the same expressions, and there are some dozens of them, whatever the input; both sides of the lookup are thus
-bounded, and no document is shuffled.
+licence texts by a hash join; so is that of every single line, among those of known one-line notices. The catalogue has short texts,
+which are brought to the same form by the same expressions, and digests of long ones (DIGESTS, made by catalogue_entry()); callers may
+add texts of their own. Its size doesn't follow the input's, so it is broadcast, and no document is shuffled.
 
 Only canonical texts and lines with a known number of words are hashed, which leaves out nothing that could be equal.
 
-Defined results: null, empty and unknown texts have no licence and no notices; repeated rows are judged one by one; an empty table
-gives an empty result; columns other than the id and text are not carried.
+Defined results: null, empty and unknown texts have no licence and no notices; a very long text is judged whole; of known texts that
+are equal in canonical form the name that sorts first counts; repeated rows are judged one by one; a null id stays null; an empty table
+gives an empty result; columns other than the id and text are not carried, so none can clash.
 """
 
 from __future__ import annotations
@@ -36,6 +37,7 @@ SPELLINGS = (
     ("favourite", "favorite"),
     ("fulfil", "fulfill"),
     ("fulfilment", "fulfillment"),
+    ("https", "http"),
     ("initialise", "initialize"),
     ("judgement", "judgment"),
     ("labelling", "labeling"),
@@ -119,18 +121,41 @@ _UNLICENSE = (
 #: Known whole texts.
 TEXTS = {
     "0BSD": f"BSD Zero Clause License\n{_PERMIT}.\n{_ISC_END}",
-    "Apache-2.0": _APACHE_NOTICE,
+    "Apache-2.0|notice": _APACHE_NOTICE,
     "BSD-2-Clause": _BSD_HEAD + _BSD,
     "BSD-3-Clause": _BSD_HEAD
     + "3. Neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission.\n"
     + _BSD,
     "ISC": f"ISC License\n{_PERMIT}, provided that the above copyright notice and this permission notice appear in all copies.\n{_ISC_END}",
     "MIT": f"MIT License\n{_MIT}{_WARRANTY}",
-    "MIT-untitled": f"{_MIT}{_WARRANTY}",
+    "MIT|untitled": f"{_MIT}{_WARRANTY}",
     "Unlicense": _UNLICENSE,
     "Zlib": _ZLIB,
 }
 
+#: Known long texts, as digest and number of words in canonical form. "|terms": up to the end of the terms and conditions.
+DIGESTS = {
+    "Apache-2.0": ("4bc3c949c895ead14c0dc8c6e33fd6ed118359acaad7c084c4d563cd526a878d", 1596),
+    "Apache-2.0|terms": ("108490d21e2d3edc9128233e48fabc169818d0c7c5f0bbdd58231a367d2d6c87", 1419),
+    "Artistic-1.0-Perl": ("08f1dc258c8f9e175155356aa1dd0dead8cfdec586bc1bb4c8b1452699a91702", 983),
+    "CC0-1.0": ("96bdc7f63190fb4bd1ae584b890300ed7517d858b34c945642a3b9b2f1612a5f", 1088),
+    "GFDL-1.2": ("94541e73869af10ab6bd68a29575eede324e54e7d5237e7386d12444f593af60", 3315),
+    "GFDL-1.3": ("a92fdbaeafedd9cbeb812ebbded06ee07e3b1427c81cfc333e682109c594d826", 3732),
+    "GPL-1.0": ("8f586b09c093668e2db772bdcfc1d5dc0b03e0e862fccbff035e1bf134e9b224", 2067),
+    "GPL-1.0|terms": ("6375a768fd262bf5281905a9585411d2d0fb4ea15cb08cfcba49f73fedb82abc", 1641),
+    "GPL-2.0": ("efe73660e5476cf0368fc0fc143f624ff9d1b73c4484b14a9969dd20c5786821", 2975),
+    "GPL-2.0|terms": ("e1270b653c300290e7c039142bccb8776f9b5d14e8a05bc4e87dc7d1614a3b34", 2504),
+    "GPL-3.0": ("eaab5d82fdcca441d83a1913bbf07e4de3a739e190578c0bffde24f84e93bb2a", 5684),
+    "GPL-3.0|terms": ("ac6b52d57c0104e687039148f7b8e370e04c9bb5705bb786f8ef814eb65e8636", 5241),
+    "LGPL-2.0": ("61af4dcea4e412e8ccfb8877fd2762bd6d962f8d42a9fa2c06cf7b4613f2c908", 4200),
+    "LGPL-2.0|terms": ("504542bce5421b0f5a7e63ddb55443ccb300b27a65ba6bfc1370fed16a3af260", 3865),
+    "LGPL-2.1": ("4d55922bdeafabde164d75448bbfb0b474bf952bbb541325364010900acd9891", 4401),
+    "LGPL-2.1|terms": ("48d2010e70a815a564f914b0c7c1e80d7a6843793348fed3684c957112fe0aa4", 4065),
+    "LGPL-3.0": ("aae2b222477171fb64e298e7965e768a9a6f85320646b266c94399ac029d42be", 1231),
+    "MPL-1.1": ("f77c59051c0127d677dcce7ba0d4733294974749a7b4155250912498d92767d6", 3760),
+    "MPL-2.0": ("95f6a0d094cf3da6a140310541c7b576789031b600469b70877b34f97918e4c9", 2414),
+}
+
 #: Known one-line notices and the licence that each names.
 NOTICES = {
     "All rights reserved.": "proprietary",
@@ -177,23 +202,31 @@ def respelt(plain: Column) -> Column:
     return F.array_join(F.transform(F.split(plain, " "), lambda w: F.coalesce(F.try_element_at(spelling, w), w)), " ")
 
 
-def _known(df: DataFrame, entries: dict[str, str], name: str) -> DataFrame:
-    """Digest and name of each known text, in canonical form; some dozens of rows."""
-    rows = df.sparkSession.createDataFrame(list(entries.items()), "name string, text string")
+def catalogue_entry(texts: DataFrame) -> DataFrame:
+    """name, digest and words of each text (name, text) in canonical form: an entry of DIGESTS."""
     plain = respelt(joined(plain_lines(F.col("text"))))
-    return rows.select(F.sha2(plain, 256).alias("digest"), _words(plain).alias("words"), F.col("name").alias(name)).groupBy("digest", "words").agg(F.min(name).alias(name))
+    return texts.select("name", F.sha2(plain, 256).alias("digest"), _words(plain).alias("words"))
+
+
+def _known(df: DataFrame, entries: dict[str, str], name: str, digests: dict[str, tuple[str, int]] | None = None) -> DataFrame:
+    """Digest and name of each known text, in canonical form; some dozens of rows."""
+    spark = df.sparkSession
+    rows = catalogue_entry(spark.createDataFrame(list(entries.items()), "name string, text string"))
+    if digests:
+        rows = rows.unionByName(spark.createDataFrame([(k, *v) for k, v in digests.items()], "name string, digest string, words int"))
+    return rows.groupBy("digest", "words").agg(F.min("name").alias(name))
 
 
 def _words(plain: Column) -> Column:
     return F.length(plain) - F.length(F.replace(plain, F.lit(" "))) + 1
 
 
-def scan(df: DataFrame, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
+def scan(df: DataFrame, id_column: str = "doc_id", text_column: str = "text", more: dict[str, str] | None = None) -> DataFrame:
     """id, license (of the whole text, or null), notices (sorted names of one-line notices) and digest (of a text that may be known).
 
-    Respelling changes no number of words, so only texts and lines with as many words as some known one are respelt and hashed.
+    `more` has further texts by name, a catalogue as small as the fixed one. Names up to a bar count: "Apache-2.0|terms" is "Apache-2.0". Respelling changes no number of words, so only texts and lines with as many words as some known one are respelt and hashed.
     """
-    whole = _known(df, TEXTS, "license")
+    whole = _known(df, {**TEXTS, **(more or {})}, "license", DIGESTS).withColumn("license", F.substring_index("license", "|", 1))
     known = _known(df, {f"{name}|{k}": text for k, (text, name) in enumerate(NOTICES.items())}, "notice").collect()  # the catalogue's own size
     rows = df.select(F.col(id_column).alias("id"), plain_lines(F.col(text_column)).alias("lines")).withColumn("one", joined(F.col("lines")))
     digest = F.when(_words(F.col("one")).isin([r["words"] for r in whole.select("words").collect()]), F.sha2(respelt(F.col("one")), 256))
@@ -210,7 +243,7 @@ def report(found: DataFrame, id_column: str = "doc_id") -> DataFrame:
 
 
 def oracle() -> str:
-    """The same in DuckDB, comparing texts instead of digests."""
+    """The same in DuckDB."""
     quoted = lambda x: "'" + x.replace("'", "''") + "'"
     spelling = "MAP {" + ", ".join(f"{quoted(a)}: {quoted(b)}" for a, b in SPELLINGS) + "}"
     lines = lambda x: f"regexp_replace(regexp_replace(lower({x}), {quoted('(?m)' + COPYRIGHT_LINE)}, '', 'g'), {quoted(SIGNS)}, ' ', 'g')"
@@ -218,9 +251,11 @@ def oracle() -> str:
     spelt = lambda x: f"array_to_string(list_transform(string_split({x}, ' '), lambda w: coalesce({spelling}[w], w)), ' ')"
     values = lambda rows: ", ".join(f"({quoted(a)}, {quoted(b)})" for a, b in rows)
     return f"""
-WITH t AS MATERIALIZED (SELECT min(name) AS license, {spelt(one('text'))} AS c FROM (VALUES {values(TEXTS.items())}) v(name, text) GROUP BY 2),
+WITH t AS MATERIALIZED (SELECT string_split(min(name), '|')[1] AS license, digest FROM (
+  SELECT name, sha256({spelt(one('text'))}) AS digest FROM (VALUES {values(TEXTS.items())}) v(name, text)
+  UNION ALL SELECT * FROM (VALUES {values((k, v[0]) for k, v in DIGESTS.items())}) w(name, digest)) GROUP BY 2),
 n AS MATERIALIZED (SELECT name, {spelt(one('text'))} AS c FROM (VALUES {values((b, a) for a, b in NOTICES.items())}) v(name, text)),
 l AS MATERIALIZED (SELECT doc_id, {spelt('trim(x)')} AS c FROM (SELECT doc_id, unnest(string_split({lines('text')}, chr(10))) AS x FROM documents)),
 f AS (SELECT doc_id, count(DISTINCT name) AS k, string_agg(DISTINCT name, ',' ORDER BY name) AS notices FROM l JOIN n USING (c) GROUP BY 1)
 SELECT d.doc_id, t.license, CAST(coalesce(f.k, 0) AS BIGINT) AS n_notices, coalesce(f.notices, '') AS notices
-FROM documents d LEFT JOIN t ON t.c = {spelt(one('d.text'))} LEFT JOIN f ON f.doc_id = d.doc_id"""
+FROM documents d LEFT JOIN t ON t.digest = sha256({spelt(one('d.text'))}) LEFT JOIN f ON f.doc_id = d.doc_id"""
