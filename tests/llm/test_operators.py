@@ -3,6 +3,7 @@
 import hashlib
 import io
 import math
+import os
 import random
 import re
 import time
@@ -262,8 +263,9 @@ def plain_line_dedup(rows, words=8, lines=3):
     """By the definition, over ids in order."""
     windows, docs = {}, []
     for i, t in sorted(rows, key=lambda x: (x[0] is not None, x[0] or 0)):
-        solid = [(p, x.strip(" ")) for p, x in enumerate((t or "").split("\n")) if x.strip(" ")] if t is not None else []
-        w = [len(x) - len(x.replace(" ", "")) + 1 for _, x in solid]
+        plain = str.maketrans(linededup.BLANKS, " " * len(linededup.BLANKS))
+        solid = [(p, y) for p, x in enumerate((t or "").split("\n")) if (y := x.translate(plain).strip(" "))] if t is not None else []
+        w = [max(len(x) - len(x.replace(" ", "")) + 1, len(x) // linededup.LETTERS_A_WORD) for _, x in solid]
         own = set()
         for s in range(len(solid)):
             for n in range(1, lines + 1):
@@ -298,6 +300,23 @@ def test_line_dedup_by_definition(spark):
     assert linededup.restored(documents(spark, [])).count() == 0
 
 
+def test_line_dedup_of_other_blanks(spark):
+    """Carriage returns, tabs and scripts without blanks."""
+    passage, kanji = "one two three four five six seven eight nine", "日本語の長い文章" * 13
+    rows = [(1, f"{passage}\n{kanji}\nend"), (2, f"start\n\t{passage.replace(' ', chr(9))}\r\n{kanji}\r\nother"), (3, passage.replace(" ", "\u00a0"))]
+    cut = {r["doc_id"]: r["text"] for r in linededup.restored(documents(spark, rows)).collect()}
+    assert cut == {1: rows[0][1], 2: "start\nother", 3: ""}
+    assert [(i, t) for i, t, _ in plain_line_dedup(rows)] == sorted(cut.items())
+
+
+def test_runs_are_maximal(spark):
+    """A block of lines that an earlier document has is one run, whatever windows it falls into; with its source."""
+    block = "\n".join(f"line {k} of the block with quite enough words for one" if k % 3 else f"{k}" for k in range(9))
+    rows = [(7, f"head\n{block}\ntail"), (9, f"a\n\nb\n{block}\nc"), (None, "x"), (12, f"{block}\n{block}")]
+    runs = sorted((r["id"], r["first"], r["last"], r["lines"], r["source_id"], r["source_first"]) for r in linededup.repeated_runs(documents(spark, rows)).collect())
+    assert runs == [(9, 3, 11, 9, 7, 1), (12, 0, 8, 9, 7, 1), (12, 9, 17, 9, 7, 1)]
+
+
 def test_line_dedup_has_no_python(spark):
     text = linededup.repeated_lines(documents(spark))._jdf.queryExecution().executedPlan().toString()
     assert not re.search("Python|Pandas|Arrow", text)
@@ -372,6 +391,19 @@ def test_licences(spark):
     assert not re.search("Python|Pandas|Arrow", text)
 
 
+@pytest.mark.skipif(not os.path.isdir("/usr/share/common-licenses"), reason="no licence texts on this machine")
+def test_long_licences(spark):
+    """Whole texts as a system has them, with other cases, blanks, signs and copyright lines."""
+    read = lambda name: open(f"/usr/share/common-licenses/{name}", encoding="utf-8").read()
+    names = {"Apache-2.0": "Apache-2.0", "CC0-1.0": "CC0-1.0", "GPL-2": "GPL-2.0", "GPL-3": "GPL-3.0", "LGPL-2.1": "LGPL-2.1", "LGPL-3": "LGPL-3.0", "MPL-2.0": "MPL-2.0"}
+    rows = [(k, read(name)) for k, name in enumerate(names)]
+    rows += [(100 + k, "Copyright (C) 1999 Somebody Else\n" + t.upper().replace("\n", " \r\n ").replace("HTTPS:", "http:")) for k, t in rows]
+    rows += [(200, read("GPL-2").partition("    How to Apply")[0]), (201, read("GPL-3") + "x"), (300, "A licence of our own, word for word."), (301, "A license of our own (word for word)")]
+    found = {r["doc_id"]: r["license"] for r in licences.scan(documents(spark, rows), more={"own": rows[-2][1]}).collect()}
+    assert [found[k] for k in range(7)] == [found[100 + k] for k in range(7)] == list(names.values())
+    assert (found[200], found[201], found[300], found[301]) == ("GPL-2.0", None, "own", "own")
+
+
 # classifiers
 
 
