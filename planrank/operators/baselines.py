@@ -16,7 +16,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from planrank.model import MOVES, PLANS
+from planrank.model import MOVES, PLANS, from_units, in_units, total_type
 from planrank.operators.fold import COUNTERS, _frame
 from planrank.operators.search import Plan
 from planrank.plans import merge
@@ -29,15 +29,15 @@ def enumerate_plans(lists: DataFrame, k: int, max_plans: int = 1_000_000) -> Dat
     sizes = lists.groupBy("object_id").count().orderBy("object_id").limit(40).collect()  # more objects are refused anyway
     if len(sizes) > 39 or np.prod([float(r["count"]) for r in sizes]) > max_plans:
         raise ValueError("too many plans to enumerate")
-    out = None
+    out, kind = None, total_type(lists)
     for r in sizes:
         o = r["object_id"]
         move = F.when(F.col("pos") > 0, F.array(F.struct(F.lit(-o).cast("long").alias("neg_object"), F.col("pos")))).otherwise(F.array()).cast(MOVES)
-        one = lists.where(F.col("object_id") == o).select(F.col("cost").alias("c"), F.col("pos").cast("long").alias("p"), move.alias("m"))
+        one = lists.where(F.col("object_id") == o).select(F.col("cost").cast(kind).alias("c"), F.col("pos").cast("long").alias("p"), move.alias("m"))
         if out is None:
             out = one.select(F.col("c").alias("total_cost"), F.col("p").alias("depth"), F.col("m").alias("moves"))
         else:
-            out = out.crossJoin(F.broadcast(one)).select((F.col("total_cost") + F.col("c")).alias("total_cost"), (F.col("depth") + F.col("p")).alias("depth"), F.concat("moves", "m").alias("moves"))
+            out = out.crossJoin(F.broadcast(one)).select((F.col("total_cost") + F.col("c")).cast(kind).alias("total_cost"), (F.col("depth") + F.col("p")).alias("depth"), F.concat("moves", "m").alias("moves"))
     if out is None:
         return lists.sparkSession.createDataFrame([], PLANS)
     best = out.orderBy("total_cost", "depth", "moves").limit(k)
@@ -165,7 +165,8 @@ def run_baseline(lists: DataFrame, k: int, method: Callable[[Costs, int, Counter
     def run(rows: pd.DataFrame) -> pd.DataFrame:
         return _frame(method(_costs(rows, max_objects), k, Counter()))
 
-    return lists.select("object_id", "pos", "cost").groupBy().applyInPandas(run, PLANS)
+    units, kind = in_units(lists)
+    return from_units(units.select("object_id", "pos", "cost").groupBy().applyInPandas(run, PLANS), kind)
 
 
 def baseline_counters(lists: DataFrame, k: int, name: str, method: Callable[[Costs, int, Counter], list[Plan]], max_objects: int = 8) -> DataFrame:
@@ -174,7 +175,7 @@ def baseline_counters(lists: DataFrame, k: int, name: str, method: Callable[[Cos
         method(_costs(rows, max_objects), k, counters)
         return pd.DataFrame({"method": name, "counter": list(counters), "value": list(counters.values())})
 
-    return lists.select("object_id", "pos", "cost").groupBy().applyInPandas(run, COUNTERS)
+    return in_units(lists)[0].select("object_id", "pos", "cost").groupBy().applyInPandas(run, COUNTERS)
 
 
 def _costs(rows: pd.DataFrame, max_objects: int) -> Costs:
@@ -193,7 +194,8 @@ def run_capacitated(lists: DataFrame, k: int, caps: dict[int, int] | None = None
             raise ValueError("too many objects for this baseline")
         return _frame(capacitated(offers, caps, k, Counter()))
 
-    return lists.select("object_id", "supplier_id", "cost").groupBy().applyInPandas(run, PLANS)
+    units, kind = in_units(lists)
+    return from_units(units.select("object_id", "supplier_id", "cost").groupBy().applyInPandas(run, PLANS), kind)
 
 
 def top_k(df: DataFrame, by: list[str], k: int) -> DataFrame:

@@ -7,14 +7,15 @@ the number of partitions bounds its memory. Results are k rows a partition.
 from __future__ import annotations
 
 import time
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from planrank.model import PLANS, require_k
+from planrank.model import PLANS, from_units, in_units, require_k, total_type
 from planrank.operators import search
 from planrank.plans import merge
 
@@ -34,6 +35,8 @@ def _frame(plans: list[search.Plan], **more: int) -> pd.DataFrame:
 
 
 def _lists(rows: pd.DataFrame) -> search.Lists:
+    if len(rows) and not pd.api.types.is_integer_dtype(rows["cost"]):
+        raise TypeError("searches take costs in whole units")
     return search.Lists.of(rows["object_id"].to_numpy(np.int64), rows["cost"].to_numpy(np.int64))
 
 
@@ -44,7 +47,8 @@ def run_search(lists: DataFrame, k: int, method: str = "chain", **options) -> Da
     def run(rows: pd.DataFrame) -> pd.DataFrame:
         return _frame(search.take(_lists(rows), k, method, **options))
 
-    return lists.where(F.col("pos") < k).select("object_id", "cost").groupBy().applyInPandas(run, PLANS)
+    units, kind = in_units(lists)
+    return from_units(units.where(F.col("pos") < k).select("object_id", "cost").groupBy().applyInPandas(run, PLANS), kind)
 
 
 def counters(lists: DataFrame, k: int, method: str = "chain", **options) -> DataFrame:  # noqa: ANN003
@@ -57,7 +61,20 @@ def counters(lists: DataFrame, k: int, method: str = "chain", **options) -> Data
         own.counters["cpu_us"] = (time.process_time_ns() - began) // 1000
         return pd.DataFrame({"method": method, "counter": list(own.counters), "value": list(own.counters.values())})
 
-    return lists.where(F.col("pos") < k).select("object_id", "cost").groupBy().applyInPandas(run, COUNTERS)
+    return in_units(lists)[0].where(F.col("pos") < k).select("object_id", "cost").groupBy().applyInPandas(run, COUNTERS)
+
+
+def search_log(lists: DataFrame, k: int) -> DataFrame:
+    """plan_no, seed_no and object_id of each plan that the chain search reports, as it pushed them; the first plan has neither seed nor object."""
+
+    def run(rows: pd.DataFrame) -> pd.DataFrame:
+        log: list = []
+        plans = search.take(_lists(rows), k, "chain", log=log)
+        number = {p[2]: n for n, p in enumerate(plans, 1)}
+        came = {plan: (number[seed], obj) for plan, seed, obj in log}
+        return pd.DataFrame([(n, *came.get(p[2], (None, None))) for n, p in enumerate(plans, 1)], columns=["plan_no", "seed_no", "object_id"], dtype="Int64")
+
+    return in_units(lists)[0].where(F.col("pos") < require_k(k)).select("object_id", "cost").groupBy().applyInPandas(run, "plan_no bigint, seed_no bigint, object_id bigint")
 
 
 def assign_parts(lists: DataFrame, partitions: int, balance: str = "hash") -> DataFrame:
@@ -70,18 +87,22 @@ def assign_parts(lists: DataFrame, partitions: int, balance: str = "hash") -> Da
 
 
 def local_results(lists: DataFrame, k: int, partitions: int, method: str = "chain", balance: str = "hash") -> DataFrame:
-    """part_id and the k best plans of each partition, all partitions at once."""
+    """part_id and the k best plans of each partition, all partitions at once; totals are in units of the last decimal place."""
 
     def run(rows: pd.DataFrame) -> pd.DataFrame:
         return _frame(search.take(_lists(rows), k, method), part_id=int(rows["part_id"].iloc[0]))
 
-    parts = assign_parts(lists.where(F.col("pos") < require_k(k)).select("object_id", "cost"), partitions, balance)
+    parts = assign_parts(in_units(lists)[0].where(F.col("pos") < require_k(k)).select("object_id", "cost"), partitions, balance)
     return parts.groupBy("part_id").applyInPandas(run, f"part_id int, {PLANS}")
 
 
+def _plan(total: int, depth: int, moves: list[dict[str, int]]) -> search.Plan:
+    return total, depth, tuple((m["neg_object"], m["pos"]) for m in moves)
+
+
 def _from_rows(rows: pd.DataFrame) -> list[list[search.Plan]]:
     rows = rows.sort_values(["part_id", "plan_no"])
-    return [[(int(t), int(d), tuple((int(m["neg_object"]), int(m["pos"])) for m in moves)) for t, d, moves in zip(g["total_cost"], g["depth"], g["moves"], strict=True)] for _, g in rows.groupby("part_id")]
+    return [[_plan(int(t), int(d), moves) for t, d, moves in zip(g["total_cost"], g["depth"], g["moves"], strict=True)] for _, g in rows.groupby("part_id")]
 
 
 def _merge_groups(results: DataFrame, k: int, fan_in: int, merged: Callable[[list[list[search.Plan]]], list[search.Plan]]) -> DataFrame:
@@ -93,9 +114,24 @@ def _merge_groups(results: DataFrame, k: int, fan_in: int, merged: Callable[[lis
 
 
 def fold(lists: DataFrame, k: int, partitions: int = 10, local: str = "chain", balance: str = "hash") -> DataFrame:
-    """Partition results merged one after another, two at a time, in one task that holds 2k plans and the rest of them in turn."""
+    """Partition results merged one after another, in one task that holds the interim result, one partition's and an Arrow batch."""
     results = local_results(lists, k, partitions, local, balance)
-    return _merge_groups(results, k, partitions, lambda parts: search.merge_many(parts, k, "pairs")).drop("part_id")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        best: list[search.Plan] = []
+        own: list[search.Plan] = []
+        part = None
+        for batch in batches:
+            columns = (batch.column(c).to_pylist() for c in ("part_id", "total_cost", "depth", "moves"))
+            for p, *plan in zip(*columns, strict=True):
+                if p != part:
+                    best, own, part = search.merge_two(best, own, k), [], p
+                own.append(_plan(*plan))
+        found = _frame(search.merge_two(best, own, k))
+        if len(found):
+            yield pa.RecordBatch.from_pandas(found, schema=pa.schema([("plan_no", pa.int64()), ("total_cost", pa.int64()), ("depth", pa.int64()), ("moves", pa.list_(pa.struct([("neg_object", pa.int64()), ("pos", pa.int32())])))]), preserve_index=False)
+
+    return from_units(results.repartition(1).sortWithinPartitions("part_id", "plan_no").mapInArrow(run, PLANS), total_type(lists))
 
 
 def parallel(lists: DataFrame, k: int, partitions: int = 10, local: str = "chain", final: str = "chain", fan_in: int | None = None, balance: str = "hash") -> DataFrame:
@@ -106,7 +142,7 @@ def parallel(lists: DataFrame, k: int, partitions: int = 10, local: str = "chain
         results = _merge_groups(results, k, step, lambda parts: search.merge_many(parts, k, final))
         left = -(-left // step)
         if left <= 1:
-            return results.drop("part_id")
+            return from_units(results.drop("part_id"), total_type(lists))
 
 
 def native_fold(lists: DataFrame, k: int, partitions: int = 10, local: str = "chain") -> DataFrame:
@@ -115,7 +151,7 @@ def native_fold(lists: DataFrame, k: int, partitions: int = 10, local: str = "ch
     # a partition without objects has no list; slots are numbered anew so that none is missing on the left
     slots = results.select("slot").distinct().withColumn("n", F.expr("dense_rank() OVER (ORDER BY slot) - 1"))  # `partitions` rows
     dense = results.join(F.broadcast(slots), "slot").drop("slot").withColumnRenamed("n", "slot")
-    return merge.tree(dense.select(F.col("slot").cast("int").alias("slot"), *merge.COLUMNS), k, partitions)
+    return from_units(merge.tree(dense.select(F.col("slot").cast("int").alias("slot"), *merge.COLUMNS), k, partitions), total_type(lists))
 
 
 def relay(lists: DataFrame, k: int, mode: str = "tree", objects: int | None = None, kept: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
@@ -123,7 +159,8 @@ def relay(lists: DataFrame, k: int, mode: str = "tree", objects: int | None = No
 
     `objects` bounds the number of rounds of the tree; by default it is counted. With many objects, `kept` cuts the lineage of each round.
     """
-    own = lists.where(F.col("pos") < require_k(k))
+    units, kind = in_units(lists)
+    own = units.where(F.col("pos") < require_k(k))
     if mode == "chain":
 
         def run(rows: pd.DataFrame) -> pd.DataFrame:
@@ -133,13 +170,13 @@ def relay(lists: DataFrame, k: int, mode: str = "tree", objects: int | None = No
                 best = search.merge_two(best, [(c, i, ((-int(o), i),) if i else ()) for i, c in enumerate(costs)], k) if best else [(c, i, ((-int(o), i),) if i else ()) for i, c in enumerate(costs)][:k]
             return _frame(best)
 
-        return own.select("object_id", "pos", "cost").groupBy().applyInPandas(run, PLANS)
+        return from_units(own.select("object_id", "pos", "cost").groupBy().applyInPandas(run, PLANS), kind)
     n = objects or own.select("object_id").distinct().count()
     slot = own.select("object_id").distinct().withColumn("slot", F.expr("CAST(row_number() OVER (ORDER BY object_id) - 1 AS INT)"))  # one row an object
     move = F.when(F.col("pos") > 0, F.array(F.struct((-F.col("object_id")).alias("neg_object"), F.col("pos")))).otherwise(F.array())
     moves = PLANS.split("moves ")[1]
     rows = own.join(slot, "object_id").select("slot", (F.col("pos") + 1).cast("long").alias("plan_no"), F.col("cost").cast("long").alias("total_cost"), F.col("pos").cast("long").alias("depth"), move.cast(moves).alias("moves"))
-    return merge.tree(kept(rows) if kept else rows, k, n, kept=kept)
+    return from_units(merge.tree(kept(rows) if kept else rows, k, n, kept=kept), kind)
 
 
 def wasted(lists: DataFrame, k: int, partitions: int) -> DataFrame:

@@ -1,7 +1,7 @@
 """Searches over the cost lists of one group, held in memory: frontier, split and chain search.
 
-Each is a generator of plans in ascending order, so that a cursor can stop and go on; with k known, what can't be reported any more
-isn't kept. Plans are (total, depth, moves), moves a tuple of (-object, position). A plan that two others lead to is known by its
+Each is a generator of plans in ascending order, whose whole state stands in a State, so that a cursor can stop, store it as rows and
+go on from them; with k known, what can't be reported any more isn't kept. Plans are (total, depth, moves), moves a tuple of (-object, position). A plan that two others lead to is known by its
 moves, never by its cost, and counts as met if it was reported too.
 """
 
@@ -97,34 +97,13 @@ def _children(lists: Lists, plan: Plan, n: int | None, delta: bool, skip: int =
         yield (total + int(steps[i]) if delta else lists.total(more), depth + 1, more)
 
 
-def _reported(lists: Lists, plan: Plan) -> Plan:
-    lists.counters["reported"] += 1
-    return plan
-
+@dataclass
+class _Siblings:
+    """The descendants of one seed in order, as far as they are kept."""
 
-def frontier(lists: Lists, k: int | None = None, cap: str = "k", delta_eval: bool = True) -> Iterator[Plan]:
-    """Best first over all descendants of what was reported: 'none' pushes all, 'k' the k cheapest, 'remaining' no more than are still wanted."""
-    if not len(lists.objects):
-        return
-    plan: Plan = (lists.base, 0, ())
-    heap: list[Plan] = []
-    met = {plan[2]}
-    done = 0
-    while True:
-        yield _reported(lists, plan)
-        done += 1
-        if k is not None and done >= k:
-            return
-        n = None if k is None or cap == "none" else k if cap == "k" else k - done
-        for child in _children(lists, plan, n, delta_eval):
-            if child[2] not in met:
-                met.add(child[2])
-                heapq.heappush(heap, child)
-                lists.counters["pushed"] += 1
-        lists.counters["heap_peak"] = max(lists.counters["heap_peak"], len(heap))
-        if not heap:
-            return
-        plan = heapq.heappop(heap)
+    seed: Plan
+    objects: list[int]
+    at: int = 0
 
 
 @dataclass(order=True)
@@ -137,6 +116,93 @@ class Leaf:
     moved: int = field(compare=False)  # the object in which the second differs from the best
 
 
+@dataclass
+class State:
+    """Where a search stands: what it has reported, what it reported last and hasn't gone on from yet, its heap and its siblings.
+
+    heap has plans (frontier), leaves (split) or plans with the number of the seed that they came from (chain).
+    """
+
+    done: int = 0
+    last: Plan | None = None
+    came: int = -1  # chain: the seed that the last plan came from
+    leaf: Leaf | None = None  # split: the leaf whose second best was reported last
+    heap: list = field(default_factory=list)
+    met: set[Moves] = field(default_factory=set)
+    table: list[_Siblings] = field(default_factory=list)
+
+    def report(self, lists: Lists, plan: Plan) -> Plan:
+        lists.counters["reported"] += 1
+        lists.counters["heap_peak"] = max(lists.counters["heap_peak"], len(self.heap))
+        self.last, self.done = plan, self.done + 1
+        return plan
+
+    def rows(self) -> list[dict]:
+        """The state as rows: kind, n, at, a plan, `other` moves and ids. Plans met are those in the heap and those in the kind 'met'."""
+        out = [{"kind": "last", "n": self.done, "at": self.came, **_as_row(self.last)}] if self.last else []
+        queued: set[Moves] = set()
+        for item in [*self.heap, *([self.leaf] if self.leaf else [])]:
+            if isinstance(item, Leaf):
+                out.append({"kind": "leaf" if item is not self.leaf else "split next", "n": item.moved, "at": item.best[0], **_as_row(item.second), "other": _as_row(item.best)["moves"], "ids": sorted(item.frozen)})
+            else:
+                plan, seed = item if isinstance(item[0], tuple) else (item, -1)
+                queued.add(plan[2])
+                out.append({"kind": "heap", "at": seed, **_as_row(plan)})
+        out += [{"kind": "met", "moves": [{"neg_object": o, "pos": p} for o, p in m]} for m in sorted(self.met - queued)]
+        out += [{"kind": "seed", "n": t, "at": x.at, **_as_row(x.seed), "ids": x.objects} for t, x in enumerate(self.table)]
+        return out
+
+    @classmethod
+    def of(cls, rows: list[dict], method: str) -> State:
+        out, seeds = cls(), []
+        for r in rows:
+            moves = tuple((int(m["neg_object"]), int(m["pos"])) for m in r["moves"])
+            if r["kind"] == "met":
+                out.met.add(moves)
+                continue
+            plan, ids = (int(r["total_cost"]), int(r["depth"]), moves), [int(i) for i in r["ids"]] if r["ids"] is not None else []
+            if r["kind"] == "last":
+                out.done, out.came, out.last = int(r["n"]), int(r["at"]), plan
+            elif r["kind"] == "heap":
+                out.met.add(moves)
+                out.heap.append((plan, int(r["at"])) if method == "chain" else plan)
+            elif r["kind"] == "seed":
+                seeds.append((int(r["n"]), _Siblings(plan, ids, int(r["at"]))))
+            else:
+                best = (int(r["at"]), plan[1] - 1, tuple((int(m["neg_object"]), int(m["pos"])) for m in r["other"]))
+                leaf = Leaf(plan, best, frozenset(ids), int(r["n"]))
+                if r["kind"] == "leaf":
+                    out.heap.append(leaf)
+                else:
+                    out.leaf = leaf
+        out.table = [x for _, x in sorted(seeds, key=lambda x: x[0])]
+        heapq.heapify(out.heap)
+        return out
+
+
+def _as_row(plan: Plan) -> dict:
+    return {"total_cost": plan[0], "depth": plan[1], "moves": [{"neg_object": o, "pos": p} for o, p in plan[2]]}
+
+
+def frontier(lists: Lists, k: int | None = None, cap: str = "k", delta_eval: bool = True, state: State | None = None) -> Iterator[Plan]:
+    """Best first over all descendants of what was reported: 'none' pushes all, 'k' the k cheapest, 'remaining' no more than are still wanted."""
+    now = State() if state is None else state
+    if now.last is None and len(lists.objects):
+        now.met.add(())
+        yield now.report(lists, (lists.base, 0, ()))
+    while now.last is not None and (k is None or now.done < k):
+        n = None if k is None or cap == "none" else k if cap == "k" else k - now.done
+        for child in _children(lists, now.last, n, delta_eval):
+            if child[2] not in now.met:
+                now.met.add(child[2])
+                heapq.heappush(now.heap, child)
+                lists.counters["pushed"] += 1
+        lists.counters["heap_peak"] = max(lists.counters["heap_peak"], len(now.heap))
+        if not now.heap:
+            return
+        yield now.report(lists, heapq.heappop(now.heap))
+
+
 def _leaf(lists: Lists, best: Plan, frozen: frozenset) -> Leaf | None:
     lists.counters["nodes"] += 1
     steps = lists.steps(best[2])
@@ -151,61 +217,42 @@ def _leaf(lists: Lists, best: Plan, frozen: frozenset) -> Leaf | None:
     return Leaf((best[0] + int(steps[found[0]]), best[1] + 1, advanced(best[2], obj)), best, frozen, obj)
 
 
-def split(lists: Lists, k: int | None = None, leaf_pick: str = "heap", leaves: list[Leaf] | None = None) -> Iterator[Plan]:
+def split(lists: Lists, k: int | None = None, leaf_pick: str = "heap", state: State | None = None) -> Iterator[Plan]:
     """Splits the space of plans: where a leaf's second best is reported, one child keeps the entry in which it differs from the best, and the other goes on from the second best."""
-    if not len(lists.objects):
-        return
-    first: Plan = (lists.base, 0, ())
-    done = 1
-    yield _reported(lists, first)
-    if k is not None and k <= 1:
-        return
-    root = _leaf(lists, first, frozenset())
-    heap = [root] if root else []
-    while heap:
+    now = State() if state is None else state
+    if now.last is None and len(lists.objects):
+        yield now.report(lists, (lists.base, 0, ()))
+    while now.last is not None and (k is None or now.done < k):  # so the last split isn't made, which isn't needed
+        leaf = now.leaf
+        grown = (_leaf(lists, leaf.best, leaf.frozen | {leaf.moved}), _leaf(lists, leaf.second, leaf.frozen)) if leaf else (_leaf(lists, now.last, frozenset()),) if now.done == 1 else ()
+        now.leaf = None
+        for child in grown:
+            if child is not None:
+                lists.counters["pushed"] += leaf is not None
+                heapq.heappush(now.heap, child) if leaf_pick == "heap" else now.heap.append(child)
+        if not now.heap:
+            return
+        lists.counters["heap_peak"] = max(lists.counters["heap_peak"], len(now.heap))
         if leaf_pick == "heap":
-            leaf = heapq.heappop(heap)
+            now.leaf = heapq.heappop(now.heap)
         else:
-            leaf = min(heap)
-            heap.remove(leaf)
-        yield _reported(lists, leaf.second)
-        done += 1
-        if k is not None and done >= k:
-            return  # the last split isn't needed
-        for child in (_leaf(lists, leaf.best, leaf.frozen | {leaf.moved}), _leaf(lists, leaf.second, leaf.frozen)):
-            if child is not None:
-                lists.counters["pushed"] += 1
-                heapq.heappush(heap, child) if leaf_pick == "heap" else heap.append(child)
-        lists.counters["heap_peak"] = max(lists.counters["heap_peak"], len(heap))
-
+            now.leaf = min(now.heap)
+            now.heap.remove(now.leaf)
+        yield now.report(lists, now.leaf.second)
 
-@dataclass
-class _Siblings:
-    """The descendants of one seed in order, as far as they are kept."""
 
-    seed: Plan
-    objects: list[int]
-    at: int = 0
-    left: int | None = None  # how many may still be taken into the table; None: all
-
-
-def chain(lists: Lists, k: int | None = None, sibling_cap: str | None = "remaining", chunk: int | None = None, delta_eval: bool = True, log: list | None = None) -> Iterator[Plan]:
+def chain(lists: Lists, k: int | None = None, sibling_cap: str | None = "remaining", chunk: int | None = None, delta_eval: bool = True, log: list | None = None, state: State | None = None) -> Iterator[Plan]:
     """For each plan reported, pushes its next sibling and its own first descendant, each the first that wasn't met.
 
     sibling_cap 'remaining' keeps as many descendants of a seed as plans are wanted, 'loose' one more, None all. chunk: keep that
     many at a time and look for the next ones when they are used up; for k unknown. log gets (moves, seed's moves, object).
     """
-    if not len(lists.objects):
-        return
-    met: set[Moves] = {()}
-    heap: list[tuple[Plan, int]] = []
-    table: list[_Siblings] = []
-    kept = 0
-    done = 0
+    now = State() if state is None else state
+    kept = sum(len(x.objects) - x.at for x in now.table)
 
     def push_next(t: int) -> None:
         nonlocal kept
-        group = table[t]
+        group = now.table[t]
         while True:
             if group.at >= len(group.objects):
                 if chunk is None or not (more := cheapest(lists, lists.steps(group.seed[2]), chunk, group.at)):
@@ -218,12 +265,12 @@ def chain(lists: Lists, k: int | None = None, sibling_cap: str | None = "remaini
             total, depth, moves = group.seed
             obj = int(lists.objects[i])
             plan = advanced(moves, obj)
-            if plan in met:
+            if plan in now.met:
                 continue
             pos = next((p for o, p in moves if o == -obj), 0)
             cost = total + lists.step(i, pos) if delta_eval else lists.total(plan)
-            met.add(plan)
-            heapq.heappush(heap, ((cost, depth + 1, plan), t))
+            now.met.add(plan)
+            heapq.heappush(now.heap, ((cost, depth + 1, plan), t))
             lists.counters["pushed"] += 1
             if log is not None:
                 log.append((plan, moves, obj))
@@ -234,31 +281,29 @@ def chain(lists: Lists, k: int | None = None, sibling_cap: str | None = "remaini
         if k is None or sibling_cap is None:
             n = None
         else:
-            n = max(k - done, 1) if sibling_cap == "remaining" else k - done + 1
+            n = max(k - now.done, 1) if sibling_cap == "remaining" else k - now.done + 1
         if chunk is not None:
             n = chunk if n is None else min(n, chunk)
         steps = lists.steps(plan[2])
         lists.counters["evaluated"] += int((steps != NO_STEP).sum())
-        table.append(_Siblings(plan, cheapest(lists, steps, n)))
-        kept += len(table[-1].objects)
+        now.table.append(_Siblings(plan, cheapest(lists, steps, n)))
+        kept += len(now.table[-1].objects)
         lists.counters["sibling_peak"] = max(lists.counters["sibling_peak"], kept)
-        push_next(len(table) - 1)
-
-    plan: Plan = (lists.base, 0, ())
-    came = None
-    while True:
-        yield _reported(lists, plan)
-        done += 1
-        if k is not None and done >= k:
-            return
-        if came is not None:
-            push_next(came)
-        if k is None or sibling_cap is None or sibling_cap == "loose" or k - done > 0:
-            open_seed(plan)
-        lists.counters["heap_peak"] = max(lists.counters["heap_peak"], len(heap))
-        if not heap:
+        push_next(len(now.table) - 1)
+
+    if now.last is None and len(lists.objects):
+        now.met.add(())
+        yield now.report(lists, (lists.base, 0, ()))
+    while now.last is not None and (k is None or now.done < k):
+        if len(now.table) < now.done:  # a search that ended has gone on from its last plan already
+            if now.came >= 0:
+                push_next(now.came)
+            open_seed(now.last)
+        lists.counters["heap_peak"] = max(lists.counters["heap_peak"], len(now.heap))
+        if not now.heap:
             return
-        plan, came = heapq.heappop(heap)
+        plan, now.came = heapq.heappop(now.heap)
+        yield now.report(lists, plan)
 
 
 def explicit(lists: Lists, k: int | None = None) -> Iterator[Plan]:
@@ -270,7 +315,8 @@ def explicit(lists: Lists, k: int | None = None) -> Iterator[Plan]:
     heap, met, done = [], {plan[2]}, 0
     while True:
         total, depth, places = plan
-        yield _reported(lists, (total, depth, tuple((-int(o), p) for o, p in zip(lists.objects, places, strict=True) if p)))
+        lists.counters["reported"] += 1
+        yield total, depth, tuple((-int(o), p) for o, p in zip(lists.objects, places, strict=True) if p)
         done += 1
         if k is not None and done >= k:
             return
@@ -321,6 +367,35 @@ def merge_two(a: list[Plan], b: list[Plan], k: int) -> list[Plan]:
     return out
 
 
+def merge_known(parts: list[list[Plan]], ended: set[int], n: int, heap: list, met: set[tuple[int, ...]]) -> tuple[list[Plan], int | None]:
+    """Up to n further plans of the merge of ranked lists, of each of which a beginning is known; and the list that is needed further, or None.
+
+    heap and met are the state, both empty at first and changed in place: combinations of places, of which all before are reported.
+    """
+    out: list[Plan] = []
+
+    def push(places: tuple[int, ...]) -> None:
+        chosen = [p[i] for p, i in zip(parts, places, strict=True)]
+        plan = sum(c[0] for c in chosen), sum(c[1] for c in chosen), tuple(sorted((m for c in chosen for m in c[2]), key=lambda m: -m[0]))
+        met.add(places)
+        heapq.heappush(heap, (plan, places))
+
+    if not met and parts:
+        push((0,) * len(parts))
+    while heap and len(out) < n:
+        places = heap[0][1]
+        for i, at in enumerate(places):
+            if at + 1 >= len(parts[i]) and i not in ended:
+                return out, i
+        plan, places = heapq.heappop(heap)
+        out.append(plan)
+        for i, at in enumerate(places):
+            further = (*places[:i], at + 1, *places[i + 1 :])
+            if at + 1 < len(parts[i]) and further not in met:
+                push(further)
+    return out, None
+
+
 def merge_many(parts: list[list[Plan]], k: int, method: str = "chain") -> list[Plan]:
     """Ranked lists of plans as the cost lists of a search, whose objects are the lists."""
     parts = [p for p in parts if p]

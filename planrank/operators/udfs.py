@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.functions import pandas_udf, udf, udtf
 from pyspark.sql.types import LongType, Row, StringType, StructField, StructType
 
+from planrank.model import total_type
 from planrank.operators import search
 from planrank.operators.fold import _lists
 
@@ -70,11 +71,9 @@ def register(spark: SparkSession) -> None:
 
 
 def explain_k_best(offers: DataFrame, k: int = 20) -> str:
-    """The mode that the engine takes, and Spark's plan for it."""
+    """The native search's plan for these offers; costs of other types than it takes are an error here already."""
     from planrank.plans import native
 
-    kind = dict(offers.dtypes)["cost"]
-    mode = "native" if k <= 10_000 and kind not in ("double", "float") else "parallel chain search"
-    return f"mode: {mode}\n" + native.k_best(offers, k)._jdf.queryExecution().toString()
+    return f"mode: native, costs {total_type(offers)}\n" + native.k_best(offers, k)._jdf.queryExecution().toString()
 
 

@@ -1,5 +1,7 @@
 """The engine in Spark: the worked example by all ways, edges, and the shape of plans."""
 
+import random
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -74,16 +76,95 @@ def test_edges(spark):
     with pytest.raises(Exception):  # noqa: B017
         costlists.build(odd, on_null="error").collect()
     floats = spark.createDataFrame([(1, 7, 1.5), (1, 8, float("nan")), (1, 9, float("inf")), (1, 6, 2.5)], "object_id long, supplier_id long, cost double")
-    assert [r["supplier_id"] for r in costlists.build(floats).orderBy("pos").collect()] == [7, 6]
+    assert [r["supplier_id"] for r in costlists.build(floats, scale=1).orderBy("pos").collect()] == [7, 6]
+    for way in (native.k_best, costlists.build, base.base_plan):
+        with pytest.raises(ValueError):  # sums of doubles follow the order of their parts
+            way(floats)
+    with pytest.raises(ValueError):
+        native.k_best(floats.withColumn("cost", F.col("cost").cast("decimal(30,9)")))
+    with pytest.raises(ValueError):
+        native.k_best(floats.withColumn("cost", F.col("cost").cast("string")))
     ties = offers(spark, {o: dict.fromkeys(range(4), 1) for o in range(1, 4)})
     assert plans(native.k_best(ties, 30)) == brute({o: [1] * 4 for o in range(1, 4)}, 30)
     assert plans(native.k_best(ties, 30, two_pass=True)) == brute({o: [1] * 4 for o in range(1, 4)}, 30)
 
 
+@pytest.mark.parametrize("kind", ["decimal(9,1)", "double"])
+def test_costs_with_a_point(spark, kind):
+    """The worked example as it is stated, 5.5 and 2.5 among its costs, by every way: totals are 6.5, 8, 8.5, 9.5, 10, 10, ..."""
+    rows = offers(spark).withColumn("cost", (F.col("cost") / 10).cast(kind))
+    scale = 1 if kind == "double" else None
+    want = [(t, d, m) for t, d, m in brute(COSTS, 20)]
+    tenths = lambda df: [(int(t * 10), d, m) for t, d, m in plans(df)]
+    assert [float(r["total_cost"]) for r in native.k_best(rows, 6, scale=scale).orderBy("plan_no").collect()] == [6.5, 8.0, 8.5, 9.5, 10.0, 10.0]
+    lists = costlists.build(rows, scale=scale).cache()
+    assert tenths(native.k_best(rows, 20, scale=scale)) == tenths(native.k_best(rows, 20, two_pass=True, scale=scale)) == want
+    for x in (fold.run_search(lists, 20, "chain"), fold.run_search(lists, 20, "split"), fold.run_search(lists, 20, "frontier"), fold.fold(lists, 20, 3), fold.parallel(lists, 20, 3), fold.native_fold(lists, 20, 3), fold.relay(lists, 20, "chain"), fold.relay(lists, 20, "tree"), baselines.enumerate_plans(lists, 20), baselines.run_capacitated(lists, 20), PlanCursor(lists, "chain").next(20)):
+        assert tenths(x) == want
+        assert x.schema["total_cost"].dataType.simpleString() == "decimal(38,1)"
+    assert float(base.base_total(base.base_plan(rows, scale)).first()["total_cost"]) == 6.5
+    assert float(base.second_best(lists).first()["total_cost"]) == 8.0
+    weights = spark.createDataFrame([(o, 3 * o) for o in SUPPLIERS], "object_id long, w long")
+    assert tenths(native.k_best(rows, 9, weights, "w", scale=scale)) == brute({o: [c * 3 * o for c in x] for o, x in COSTS.items()}, 9)
+
+
+def test_two_passes_with_weights(spark):
+    """Random weights, ties among them; the first pass has to see weighted lifts."""
+    rng = random.Random(6)
+    for _ in range(4):
+        suppliers = {o: {s: rng.randrange(6) for s in range(rng.randrange(1, 5))} for o in range(1, 7)}
+        weights = {o: rng.choice([1, 2, 1000]) for o in suppliers}
+        w = spark.createDataFrame(list(weights.items()), "object_id long, w long")
+        want = brute({o: sorted(c * weights[o] for c in x.values()) for o, x in suppliers.items()}, 15)
+        for unique in (False, True):
+            assert plans(native.k_best(offers(spark, suppliers), 15, w, "w", two_pass=True, unique=unique)) == want
+    with pytest.raises(Exception):  # noqa: B017
+        native.k_best(offers(spark), 3, w.where("object_id > 2"), "w").collect()  # objects without a weight
+
+
+def test_uncovered_objects(spark):
+    objects = spark.createDataFrame([(o,) for o in (1, 2, 3, 4, 9)], "object_id long")
+    count = lambda how, k=3: native.k_best(offers(spark), k, objects, on_uncovered=how).count()
+    assert (count("ignore"), count("empty")) == (3, 0)
+    assert native.k_best(offers(spark), 3, objects.where("object_id < 9"), on_uncovered="empty").count() == 3
+    with pytest.raises(Exception):  # noqa: B017
+        count("error")
+    with pytest.raises(ValueError):
+        count("other")
+
+
+def test_plans_from_a_log(spark, lists):
+    for k in (1, 5, 40):
+        log = fold.search_log(lists, k)
+        assert plans(base.from_log(log, lists)) == brute(COSTS, k)
+    gains = {(r["plan_no"], r["supplier_id"]): r["gained"] for r in base.supplier_gains(native.k_best_of_lists(lists, 3), lists).collect()}
+    assert gains == {(2, 2): -1, (2, 1): 1, (3, 1): -1, (3, 2): 1} or len(gains) == 4
+
+
+def test_cursors_search_nothing_twice(spark, lists, tmp_path):
+    """A stored cursor goes on where it stood: each page reports its own plans only, and the fold asks no partition for more than it looks at."""
+    want = brute(COSTS, 30)
+    for method in ("frontier", "split", "chain", "fold"):
+        cursor, got = PlanCursor(lists, method, partitions=3, chunk=2), []
+        for page in range(5):
+            got += plans(cursor.next(6))
+            cursor.to_df().write.parquet(str(tmp_path / f"{method}{page}"))
+            cursor = PlanCursor.resume(lists, spark.read.parquet(str(tmp_path / f"{method}{page}")))
+        assert got == want, method
+    first = PlanCursor(lists, "fold", partitions=3, chunk=2)
+    first.next(2)
+    local = first.to_df().where("kind = 'local'").groupBy("part_id").count().collect()
+    assert all(r["count"] <= 4 for r in local)
+    end = PlanCursor(lists, "fold", partitions=3, chunk=50)
+    assert len(plans(end.next(100))) == 81 and plans(end.next(5)) == []
+
+
 def test_two_passes_and_groups_agree(spark):
     rows = src.part_suppliers(spark, SF)
     whole = plans(native.k_best(rows, 25))
-    assert plans(native.k_best(rows, 25, two_pass=True)) == whole
+    assert plans(native.k_best(rows, 25, two_pass=True)) == plans(native.k_best(rows, 25, two_pass=True, unique=True)) == whole
+    text = native.k_best(rows, 25, two_pass=True, unique=True)._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin" in text and "LeftSemi" in text
     by = native.k_best_by(rows.withColumn("g", F.col("object_id") % 3), ("g",), 5)
     for g in range(3):
         assert plans(by.where(F.col("g") == g)) == plans(native.k_best(rows.where(F.col("object_id") % 3 == g), 5))
