@@ -31,6 +31,37 @@ def plan_shape(df: DataFrame) -> dict[str, int]:
     return {n: words[n] for n in names if words[n]}
 
 
+def spark_costs(df: DataFrame) -> dict[str, int]:
+    """Runs df, and what its last plan's operators counted: rows read, shuffle bytes and records, spill, rows out of joins."""
+    execution = df._jdf.queryExecution()
+    rows = len(execution.executedPlan().executeCollect())
+    out = Counter({"rows to driver": rows})
+    wanted = {"shuffleBytesWritten": "shuffle bytes written", "shuffleRecordsWritten": "shuffle records written", "spillSize": "spill bytes", "filesSize": "bytes of files read"}
+
+    def walk(node) -> None:  # noqa: ANN001
+        name = node.nodeName()
+        if name.startswith(("AdaptiveSparkPlan", "ShuffleQueryStage", "BroadcastQueryStage", "ResultQueryStage", "TableCacheQueryStage")):
+            return walk(node.executedPlan() if name.startswith("AdaptiveSparkPlan") else node.plan())
+        if name.startswith("ReusedExchange"):
+            return None
+        for each in _seq(node.metrics().toSeq()):
+            key = each._1()
+            if key in wanted:
+                out[wanted[key]] += max(0, each._2().value())
+            elif key == "numOutputRows" and name.startswith("Scan"):
+                out["rows read"] += each._2().value()
+        for child in _seq(node.children()):
+            walk(child)
+        return None
+
+    walk(execution.executedPlan())
+    return dict(out)
+
+
+def _seq(x) -> list:  # noqa: ANN001
+    return [x.apply(i) for i in range(x.size())]
+
+
 def read_schema(df: DataFrame) -> list[str]:
     """The ReadSchema and PushedFilters of each scan."""
     text = df._jdf.queryExecution().executedPlan().toString()

@@ -15,6 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from planrank.metrics import footprint
 from planrank.model import PLANS, from_units, in_units, require_k, total_type
 from planrank.operators import search
 from planrank.plans import merge
@@ -64,6 +65,53 @@ def counters(lists: DataFrame, k: int, method: str = "chain", **options) -> Data
     return in_units(lists)[0].where(F.col("pos") < k).select("object_id", "cost").groupBy().applyInPandas(run, COUNTERS)
 
 
+#: Counters of which the largest of all partitions counts; of the others, the sum.
+LARGEST = ("depth_excess",)
+
+
+def sweep(lists: DataFrame, ks: tuple[int, ...], methods: tuple[tuple[str, dict], ...], partitions: int = 1) -> DataFrame:
+    """parameter (k), method, counter and value of searches for several k, in one pass over the lists, by partitions of the objects.
+
+    Beside the sums over all partitions: entries_largest and cpu_us_slowest of a partition, and bytes, an estimate of what all searches held.
+    """
+
+    def run(rows: pd.DataFrame) -> pd.DataFrame:
+        out = []
+        for k in ks:
+            near = rows[rows["pos"] < k]
+            for method, options in methods:
+                own = _lists(near)
+                began = time.process_time_ns()
+                search.take(own, k, method, **options)
+                own.counters["cpu_us"] = (time.process_time_ns() - began) // 1000
+                out += [(float(k), method, c, v) for c, v in own.counters.items()]
+                out.append((float(k), method, "bytes", footprint(own.counters)["bytes"]))
+        return pd.DataFrame(out, columns=["parameter", "method", "counter", "value"])
+
+    near = in_units(lists)[0].where(F.col("pos") < max(ks)).select("object_id", "pos", "cost")
+    each = assign_parts(near, partitions).groupBy("part_id").applyInPandas(run, f"parameter double, {COUNTERS}")
+    most = {"entries": "entries_largest", "cpu_us": "cpu_us_slowest"}
+    sums = each.groupBy("parameter", "method", "counter").agg(F.sum("value").alias("sum"), F.max("value").alias("max"))
+    named = F.when(F.col("counter").isin(*LARGEST), F.array(F.struct(F.col("counter").alias("c"), F.col("max").alias("v"))))
+    for counter, name in most.items():
+        named = named.when(F.col("counter") == counter, F.array(F.struct(F.col("counter").alias("c"), F.col("sum").alias("v")), F.struct(F.lit(name).alias("c"), F.col("max").alias("v"))))
+    return sums.select("parameter", "method", F.inline(named.otherwise(F.array(F.struct(F.col("counter").alias("c"), F.col("sum").alias("v")))))).toDF("parameter", "method", "counter", "value")
+
+
+def final_counters(lists: DataFrame, k: int, partitions: int, methods: tuple[str, ...] = ("chain", "split")) -> DataFrame:
+    """method, counter and value of the last merge of partition results: plans that came in, and its CPU time, cpu_us_final."""
+
+    def run(rows: pd.DataFrame) -> pd.DataFrame:
+        parts, out = _from_rows(rows), []
+        for method in methods:
+            began = time.process_time_ns()
+            search.merge_many(parts, k, method)
+            out += [(method, "cpu_us_final", (time.process_time_ns() - began) // 1000), (method, "local_plans", len(rows))]
+        return pd.DataFrame(out, columns=["method", "counter", "value"])
+
+    return local_results(lists, k, partitions).groupBy().applyInPandas(run, COUNTERS)
+
+
 def search_log(lists: DataFrame, k: int) -> DataFrame:
     """plan_no, seed_no and object_id of each plan that the chain search reports, as it pushed them; the first plan has neither seed nor object."""
 

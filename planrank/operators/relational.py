@@ -189,15 +189,7 @@ def as_of_join(left: DataFrame, right: DataFrame, by: str, left_time: str, right
     return both.withColumn(value, F.last(value, ignorenulls=True).over(upto)).where("__side = 1").drop("__t", "__side")
 
 
-@op("op_join_asof", f"""SELECT o.o_orderkey, (SELECT max_by(l.qty, l.l_shipdate) FROM (SELECT l_suppkey, l_shipdate, max(qty) AS qty FROM {LI} GROUP BY 1, 2) l
-WHERE l.l_suppkey = o.o_custkey % 10 AND l.l_shipdate <= o.o_orderdate) AS qty FROM {ORD} o WHERE o.o_custkey % 5 = 0""")
-def _(s, d):
-    quotes = li(s, d).groupBy("l_suppkey", "l_shipdate").agg(F.max("qty").alias("qty"))
-    o = orders(s, d).where("o_custkey % 5 = 0").select("o_orderkey", (F.col("o_custkey") % 10).alias("l_suppkey"), "o_orderdate")
-    return as_of_join(o, quotes, "l_suppkey", "o_orderdate", "l_shipdate", "qty").select("o_orderkey", "qty")
-
-
-@op("op_join_asof_whole", f"""SELECT o.o_orderkey, l.qty FROM {ORD} o ASOF LEFT JOIN (SELECT l_suppkey, l_shipdate, max(qty) AS qty FROM {LI} GROUP BY 1, 2) l
+@op("op_join_asof", f"""SELECT o.o_orderkey, l.qty FROM {ORD} o ASOF LEFT JOIN (SELECT l_suppkey, l_shipdate, max(qty) AS qty FROM {LI} GROUP BY 1, 2) l
 ON o.o_custkey % 10 = l.l_suppkey AND o.o_orderdate >= l.l_shipdate""")
 def _(s, d):
     quotes = li(s, d).groupBy("l_suppkey", "l_shipdate").agg(F.max("qty").alias("qty"))

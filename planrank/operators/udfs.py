@@ -70,6 +70,14 @@ def register(spark: SparkSession) -> None:
     spark.udtf.register("k_best_plans", KBestPlans)
 
 
+def offer_views(spark: SparkSession, d: str) -> None:
+    """The offer relations over the tables of a folder as views, offers_ps and so on."""
+    from planrank.sources import offers
+
+    for name, relation in offers.RELATIONS.items():
+        relation(spark, d).createOrReplaceTempView(f"offers_{name}")
+
+
 def explain_k_best(offers: DataFrame, k: int = 20) -> str:
     """The native search's plan for these offers; costs of other types than it takes are an error here already."""
     from planrank.plans import native

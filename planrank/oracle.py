@@ -15,10 +15,16 @@ JOIN (SELECT DISTINCT item_id, unnest(string_split(lower(text), ' ')) AS word FR
     "op": "SELECT o_custkey AS object_id, o_orderpriority AS supplier_id, min(CAST(floor(o_totalprice * 100 + 0.5) AS BIGINT)) AS cost FROM orders GROUP BY 1, 2",
     "cv": "SELECT conv_id AS object_id, role AS supplier_id, CAST(sum(length(text)) AS BIGINT) AS cost FROM conversations GROUP BY 1, 2",
     "pg": """SELECT p.page_id AS object_id, h.host AS supplier_id, CAST(1000 * levenshtein(h.host, p.own) + p.n AS BIGINT) AS cost
-FROM (SELECT page_id, regexp_extract(url, '^[^:]*://([^/?#]*)', 1) AS own, length(url) AS n FROM pages) p, (SELECT DISTINCT regexp_extract(url, '^[^:]*://([^/?#]*)', 1) AS host FROM pages) h""",
+FROM (SELECT page_id, regexp_extract(url, '^[^:]*://([^/?#]*)', 1) AS own, length(url) AS n FROM pages) p, (SELECT regexp_extract(url, '^[^:]*://([^/?#]*)', 1) AS host FROM pages GROUP BY 1 ORDER BY count(*) DESC, host LIMIT 64) h""",
     "dense": "SELECT p_partkey AS object_id, s_suppkey AS supplier_id, CAST((p_partkey * 7919 + s_suppkey * 104729 + p_partkey * s_suppkey * 31) % 100003 AS BIGINT) AS cost FROM part, supplier",
 }
 
+
+
+def generated(objects: int, suppliers: int) -> str:
+    return f"SELECT p AS object_id, s AS supplier_id, CAST((p * 7919 + s * 104729 + p * s * 31) % 100003 AS BIGINT) AS cost FROM range({objects}) o(p), range({suppliers}) t(s)"
+
+
 WEIGHTS = {
     "size": "SELECT p_partkey AS object_id, CAST(p_size AS BIGINT) AS weight FROM part",
     "uniform": "SELECT p_partkey AS object_id, 1 + (p_partkey * 7919) % 9973 AS weight FROM part",

@@ -2,20 +2,20 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from planrank import oracle, workloads
+from planrank import metrics, oracle, workloads
 from planrank.functions import moves as mv
 from planrank.model import MOVES, rendered
 from planrank.operators import baselines, fold, postprocess, quantities, relational, udfs
 from planrank.operators.cursor import PlanCursor
 from planrank.plans import base, costlists, merge, native
 from planrank.sources import offers, readers
+from planrank.store import folder, kept
 from planrank.streaming import quotes
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -31,20 +31,6 @@ def add(name: str, query: Query, sql: str | None = None) -> None:
         SQL[name] = sql
 
 
-def shared(spark: SparkSession, name: str) -> str:
-    """A new folder that all executors see: beside the checkpoints, or a temporary one where none is set (tests)."""
-    top = spark.sparkContext.getCheckpointDir() or spark.conf.get("spark.checkpoint.dir", None) or tempfile.gettempdir()
-    return f"{top}/{name}-{uuid.uuid4().hex}"
-
-
-def kept(df: DataFrame) -> DataFrame:
-    """The rows without their lineage, from the shared folder."""
-    sc = df.sparkSession.sparkContext
-    if not sc.getCheckpointDir():
-        sc.setCheckpointDir(shared(df.sparkSession, "checkpoints"))
-    return df.checkpoint(eager=True)
-
-
 def _lists(rel: str, k: int = K) -> Query:
     return lambda s, d: costlists.build(offers.RELATIONS[rel](s, d), k=k, unique=True)
 
@@ -55,8 +41,6 @@ def _few(s: SparkSession, d: str, objects: int = 5, entries: int = 5) -> DataFra
 
 
 PS = oracle.OFFERS["ps"]
-PS100 = f"SELECT * FROM ({PS}) x WHERE object_id < 100"
-PS16 = f"SELECT * FROM ({PS}) x WHERE object_id < 16"
 SMALL = oracle.product(PS, [0, 1, 2, 3, 4])
 
 # cost lists, best plans, neighbours
@@ -83,30 +67,21 @@ for _rel in offers.RELATIONS:
 add("second_best_ps", lambda s, d: rendered(base.second_best(_lists("ps")(s, d))), oracle.fold(PS, K, where="WHERE plan_no = 2"))
 
 
-def _ps(s: SparkSession, d: str, objects: int | None) -> DataFrame:
-    """Parts and suppliers: of the first parts, or of all of them in the queries named _whole."""
-    rows = offers.part_suppliers(s, d)
-    return rows if objects is None else offers.sampled(rows, objects)
-
-
-def _descendants(delta: bool, objects: int | None = 100) -> Query:
+def _descendants(delta: bool) -> Query:
     def run(s: SparkSession, d: str) -> DataFrame:
-        lists = costlists.build(_ps(s, d, objects), k=K)
+        lists = _lists("ps")(s, d)
         return base.descendants(lists, native.k_best_of_lists(lists, 3), delta)
 
     return run
 
 
-_DESC_SQL = f"""WITH {oracle.fold_ctes(PS100, 3)},
+_DESC_SQL = f"""WITH {oracle.fold_ctes(PS, 3)},
 m AS (SELECT plan_no, total, unnest(moves) AS m FROM best),
 places AS (SELECT b.plan_no, b.total, o.object_id, coalesce(m.m.p, 0) AS here FROM best b CROSS JOIN (SELECT DISTINCT object_id FROM cl) o LEFT JOIN m ON m.plan_no = b.plan_no AND -m.m.o = o.object_id)
 SELECT CAST(a.plan_no AS BIGINT) AS plan_no, a.object_id, n.pos, CAST(n.cost - c.cost AS BIGINT) AS step, CAST(a.total + n.cost - c.cost AS BIGINT) AS total_cost
 FROM places a JOIN cl c ON c.object_id = a.object_id AND c.pos = a.here JOIN cl n ON n.object_id = a.object_id AND n.pos = a.here + 1 WHERE n.pos < {K}"""
-add("descendants_ps_small", _descendants(True), _DESC_SQL)
+add("descendants_ps", _descendants(True), _DESC_SQL)
 add("descendants_ps_recomputed", _descendants(False), _DESC_SQL)
-_DESC_WHOLE_SQL = _DESC_SQL.replace(PS100, PS)
-add("descendants_ps_small_whole", _descendants(True, None), _DESC_WHOLE_SQL)
-add("descendants_ps_recomputed_whole", _descendants(False, None), _DESC_WHOLE_SQL)
 
 # searches and their variants
 
@@ -130,9 +105,28 @@ for _name, _m, _o in (
     ("chain_recomputed", "chain", {"delta_eval": False}),
     ("explicit_plans", "explicit", {}),
 ):
-    add(f"kbest_ps_{_name}", lambda s, d, m=_m, o=_o: rendered(fold.run_search(costlists.build(offers.sampled(offers.part_suppliers(s, d), 100), k=K), K, m, **o)), oracle.fold(PS100, K))
-    add(f"kbest_ps_{_name}_whole", lambda s, d, m=_m, o=_o: rendered(fold.run_search(_lists("ps")(s, d), K, m, **o)), oracle.fold(PS, K))
-add("kbest_ps_two_pass", lambda s, d: rendered(native.k_best(offers.part_suppliers(s, d), K, two_pass=True)), oracle.fold(PS, K))
+    add(f"kbest_ps_{_name}", lambda s, d, m=_m, o=_o: rendered(fold.run_search(_lists("ps")(s, d), K, m, **o)), oracle.fold(PS, K))
+add("kbest_ps_two_pass", lambda s, d: rendered(native.k_best(offers.part_suppliers(s, d), K, two_pass=True, unique=True)), oracle.fold(PS, K))
+add("kbest_ps_two_pass_weighted", lambda s, d: rendered(native.k_best(offers.part_suppliers(s, d), K, offers.weights(s, d, "uniform"), "weight", two_pass=True, unique=True)), oracle.fold(PS, K, oracle.WEIGHTS["uniform"]))
+
+
+def _decimal(s: SparkSession, d: str) -> DataFrame:
+    return offers.part_suppliers(s, d).withColumn("cost", (F.col("cost") / 100).cast("decimal(12,2)"))
+
+
+def _cents(plans: DataFrame) -> DataFrame:
+    """Totals in hundredths again, so that both engines' numbers are of one type."""
+    return rendered(plans.withColumn("total_cost", (F.col("total_cost") * 100).cast("bigint")))
+
+
+for _name, _f in {
+    "native": lambda rows: native.k_best(rows, K, unique=True),
+    "two_pass": lambda rows: native.k_best(rows, K, two_pass=True, unique=True),
+    "chain": lambda rows: fold.run_search(costlists.build(rows, k=K, unique=True), K),
+    "fold": lambda rows: fold.fold(costlists.build(rows, k=K, unique=True), K),
+    "double": lambda rows: native.k_best(rows.withColumn("cost", F.col("cost").cast("double")), K, unique=True, scale=2),
+}.items():
+    add(f"kbest_ps_decimal_{_name}", lambda s, d, f=_f: _cents(f(_decimal(s, d))), oracle.fold(PS, K))
 for _k in (1, 2, 80):
     add(f"kbest_ps_k{_k}", lambda s, d, k=_k: rendered(native.k_best(offers.part_suppliers(s, d), k, unique=True)), oracle.fold(PS, _k))
 
@@ -176,48 +170,49 @@ for _p in (5, 10, 20):
 add("fold_ps_range", lambda s, d: rendered(fold.fold(_lists("ps")(s, d), K, 10, balance="range")), oracle.fold(PS, K))
 add("fold_ps_native_merge", lambda s, d: rendered(fold.native_fold(_lists("ps")(s, d), K, 8)), oracle.fold(PS, K))
 for _m in ("chain", "split"):
-    for _p in (1, 2, 4):
+    for _p in (1, 2, 3, 4):
         add(f"parallel_ps_{_m}_m{_p}", lambda s, d, m=_m, p=_p: rendered(fold.parallel(_lists("ps")(s, d), K, p, m, m)), oracle.fold(PS, K))
 add("parallel_ps_fanin2", lambda s, d: rendered(fold.parallel(_lists("ps")(s, d), K, 8, fan_in=2)), oracle.fold(PS, K))
 for _m in ("chain", "tree"):
-    add(f"relay_ps16_{_m}", lambda s, d, m=_m: rendered(fold.relay(costlists.build(offers.sampled(offers.part_suppliers(s, d), 16), k=K), K, m)), oracle.fold(PS16, K))
-    add(f"relay_ps_{_m}_whole", lambda s, d, m=_m: rendered(fold.relay(_lists("ps")(s, d), K, m, kept=kept)), oracle.fold(PS, K))
+    add(f"relay_ps_{_m}", lambda s, d, m=_m: rendered(fold.relay(_lists("ps")(s, d), K, m, kept=kept)), oracle.fold(PS, K))
 
 
-def _merge_two(s: SparkSession, d: str, objects: int | None = 100) -> DataFrame:
-    lists = costlists.build(_ps(s, d, objects), k=K)
-    half = lambda cond: native.k_best_of_lists(lists.where(cond), K).withColumn("one", F.lit(1))
-    return rendered(merge.pairwise(half("object_id < 50"), half("object_id >= 50"), K, ("one",)))
+def _merge_two(s: SparkSession, d: str) -> DataFrame:
+    """The parts in two halves by their ids, each with its own list of plans."""
+    lists = _lists("ps")(s, d)
+    half = lambda m: native.k_best_of_lists(lists.where(F.col("object_id") % 2 == m), K).withColumn("one", F.lit(1))
+    return rendered(merge.pairwise(half(0), half(1), K, ("one",)))
 
 
-add("merge_two_lists", _merge_two, oracle.fold(PS100, K))
-add("merge_two_lists_whole", lambda s, d: _merge_two(s, d, None), oracle.fold(PS, K))
+add("merge_two_lists", _merge_two, oracle.fold(PS, K))
 
 # cursors
 
 
-def _cursor(method: str, objects: int | None = 100) -> Query:
+def _cursor(method: str) -> Query:
     def run(s: SparkSession, d: str) -> DataFrame:
-        lists = costlists.build(_ps(s, d, objects))
-        cursor = PlanCursor(lists, method, partitions=4)
+        cursor = PlanCursor(_lists("ps")(s, d), method, partitions=4)
         return rendered(cursor.next(5).unionByName(cursor.next(5)).unionByName(cursor.next(5)))
 
     return run
 
 
-for _m in ("native", "frontier", "split", "chain", "fold"):
-    add(f"cursor_ps_{_m}_next5x3", _cursor(_m), oracle.fold(PS100, 15))
-    add(f"cursor_ps_{_m}_next5x3_whole", _cursor(_m, None), oracle.fold(PS, 15))
+def _resumed(method: str) -> Query:
+    """A cursor's state is stored after seven plans, and another goes on from it."""
 
+    def run(s: SparkSession, d: str) -> DataFrame:
+        lists, path = _lists("ps")(s, d), folder(s, "cursor")
+        cursor = PlanCursor(lists, method, partitions=4, chunk=4)
+        cursor.next(7)
+        cursor.to_df().write.parquet(path)
+        return rendered(PlanCursor.resume(lists, s.read.parquet(path)).next(5))
 
-def _resumed(s: SparkSession, d: str) -> DataFrame:
-    lists = _lists("ps")(s, d)
-    cursor = PlanCursor(lists)
-    cursor.next(7)
-    return rendered(PlanCursor.resume(lists, cursor.to_df()).next(5))
+    return run
 
 
-add("cursor_ps_resume", _resumed, oracle.fold(PS, K, where="WHERE plan_no BETWEEN 8 AND 12"))
+for _m in ("native", "frontier", "split", "chain", "fold"):
+    add(f"cursor_ps_{_m}_next5x3", _cursor(_m), oracle.fold(PS, 15))
+    add(f"cursor_ps_{_m}_resume", _resumed(_m), oracle.fold(PS, K, where="WHERE plan_no BETWEEN 8 AND 12"))
 
 
 def _first_where(s: SparkSession, d: str) -> DataFrame:
@@ -226,6 +221,19 @@ def _first_where(s: SparkSession, d: str) -> DataFrame:
 
 add("cursor_ps_first_where", _first_where, oracle.fold(PS, 40, where="WHERE depth >= 3 ORDER BY plan_no LIMIT 1"))
 
+
+
+def _first_gain(s: SparkSession, d: str) -> DataFrame:
+    """The first plan in which one of the preferred suppliers, every other, serves more parts than in the cheapest."""
+    lists = _lists("ps", 40)(s, d)
+    return rendered(PlanCursor(lists).first_where(lambda plans: base.supplier_gains(plans, lists).where("gained > 0 AND supplier_id % 2 = 0"), limit=40))
+
+
+_GAIN_SQL = f"""WITH {oracle.fold_ctes(PS, 40)}, m AS (SELECT plan_no, unnest(moves) AS m FROM best),
+g AS (SELECT m.plan_no, c.supplier_id, sum(CASE WHEN c.pos = 0 THEN -1 ELSE 1 END) AS gained FROM m JOIN cl c ON c.object_id = -m.m.o AND c.pos IN (0, m.m.p) GROUP BY 1, 2)
+SELECT {oracle.PLAN_COLUMNS} FROM best WHERE plan_no = (SELECT min(plan_no) FROM g WHERE gained > 0 AND supplier_id % 2 = 0)"""
+add("cursor_ps_supplier_rule", _first_gain, _GAIN_SQL)
+
 # selective lists, quantities, weights, groups, ties
 
 _UE3 = f"SELECT * FROM ({oracle.OFFERS['ue']}) x WHERE object_id IN (SELECT user_id FROM events GROUP BY 1 ORDER BY 1 LIMIT 3)"
@@ -245,6 +253,12 @@ def _uncovered(s: SparkSession, d: str) -> DataFrame:
     return costlists.uncovered(all_, costlists.build(offers.customer_suppliers(s, d), k=1))
 
 
+def _covered_or_none(s: SparkSession, d: str) -> DataFrame:
+    """No plan at all if some customer has no supplier in its nation."""
+    return rendered(native.k_best(offers.customer_suppliers(s, d), K, offers.table(s, d, "customer").select(F.col("c_custkey").alias("object_id")), unique=True, on_uncovered="empty"))
+
+
+add("selective_cs_covered_or_none", _covered_or_none, oracle.fold(oracle.OFFERS["cs"], K, where="WHERE NOT EXISTS (SELECT 1 FROM customer WHERE c_nationkey NOT IN (SELECT s_nationkey FROM supplier))"))
 add("selective_cs_uncovered", _uncovered, "SELECT c_custkey AS object_id FROM customer WHERE c_nationkey NOT IN (SELECT s_nationkey FROM supplier)")
 _QTY = "(SELECT l_partkey AS object_id, least(count(*), 3) AS quantity FROM lineitem GROUP BY 1)"
 add(
@@ -258,8 +272,14 @@ for _w in ("size", "uniform", "zipf"):
 add("weights_dense", lambda s, d: rendered(native.k_best(offers.dense(s, d), K, offers.weights(s, d, "uniform"), "weight")), oracle.fold(oracle.OFFERS["dense"], K, oracle.WEIGHTS["uniform"]))
 
 
-def _by(rel: Query, groups: str) -> Query:
-    return lambda s, d: rendered(native.k_best_by(rel(s, d), (groups,), 4), groups)
+def _by(rel: Query, groups: str, unique: bool = False) -> Query:
+    return lambda s, d: rendered(native.k_best_by(rel(s, d), (groups,), 4, unique), groups)
+
+
+def _cv_turns(s: SparkSession, d: str) -> DataFrame:
+    """Conversations by roles, a group for each number of roles that take part."""
+    rows = offers.conversation_roles(s, d)
+    return rows.join(rows.groupBy("object_id").agg(F.count("*").alias("roles")), "object_id")
 
 
 def _grouped_sql(rows: str, group: str, values: str) -> str:
@@ -292,9 +312,10 @@ def _op_month(s: SparkSession, d: str) -> DataFrame:
     return rows.select(F.date_format("o_orderdate", "yyyy-MM").alias("month"), F.col("o_custkey").alias("object_id"), F.col("o_orderpriority").alias("supplier_id"), F.floor(F.col("o_totalprice") * 100 + 0.5).cast("long").alias("cost"))
 
 
-add("kbest_by_region", _by(_ps_region, "r_name"), _grouped_sql(f"SELECT r_name AS g, o.* FROM ({PS}) o JOIN supplier ON s_suppkey = supplier_id JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey", "r_name", ""))
+add("kbest_by_region", _by(_ps_region, "r_name", True), _grouped_sql(f"SELECT r_name AS g, o.* FROM ({PS}) o JOIN supplier ON s_suppkey = supplier_id JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey", "r_name", ""))
 add("kbest_by_lang", _by(_db_lang, "lang"), _grouped_sql(f"SELECT lang AS g, o.* FROM ({oracle.OFFERS['db']}) o JOIN documents ON doc_id = object_id", "lang", ""))
 add("kbest_by_month", _by(_op_month, "month"), _grouped_sql("SELECT strftime(o_orderdate, '%Y-%m') AS g, o_custkey AS object_id, o_orderpriority AS supplier_id, CAST(floor(o_totalprice * 100 + 0.5) AS BIGINT) AS cost FROM orders", "month", ""))
+add("kbest_by_roles", _by(_cv_turns, "roles", True), _grouped_sql(f"SELECT r.roles AS g, o.* FROM ({oracle.OFFERS['cv']}) o JOIN (SELECT conv_id, count(DISTINCT role) AS roles FROM conversations GROUP BY 1) r ON r.conv_id = o.object_id", "roles", ""))
 _MOD5 = f"SELECT object_id, supplier_id, cost % 5 AS cost FROM ({PS}) x"
 
 
@@ -338,31 +359,74 @@ s AS (SELECT b.plan_no, -b.m.o AS object_id, list_filter(list_transform(b.moves,
 SELECT CAST(s.plan_no AS BIGINT) AS plan_no, CAST(min(p.plan_no) AS BIGINT) AS seed_no, CAST(arg_min(s.object_id, p.plan_no * 1000000000 + s.object_id) AS BIGINT) AS object_id
 FROM s JOIN best p ON p.moves = s.before GROUP BY 1"""
 add("plan_log_ps", _log, _LOG_SQL)
+add("plan_log_ps_search", lambda s, d: rendered(base.from_log(fold.search_log(_lists("ps")(s, d), K), _lists("ps")(s, d))), oracle.fold(PS, K))
 for _rule in ("cost", "maxmin"):
     add(f"representatives_ps_{_rule}", lambda s, d, r=_rule: rendered(postprocess.representatives(native.k_best(offers.part_suppliers(s, d), 300), 5, 3, r)))
 
 # measures
 
 
-def _counters(s: SparkSession, d: str, objects: int | None = 100) -> DataFrame:
-    lists = costlists.build(_ps(s, d, objects), k=K)
+_SEARCHES = (("frontier", {"cap": "none"}), ("frontier", {"cap": "k"}), ("split", {}), ("chain", {}), ("chain", {"sibling_cap": None}), ("explicit", {}))
+
+
+def _counters(s: SparkSession, d: str) -> DataFrame:
+    lists = _lists("ps")(s, d)
     out = None
-    for m, o in (("frontier", {"cap": "none"}), ("frontier", {"cap": "k"}), ("split", {}), ("chain", {}), ("chain", {"sibling_cap": None}), ("explicit", {})):
+    for m, o in _SEARCHES:
         one = fold.counters(lists, K, m, **o).withColumn("method", F.lit(" ".join([m, *map(str, o.values())])))
         out = one if out is None else out.unionByName(one)
     return out
 
 
 add("counters_ps", _counters)
-add("counters_ps_whole", lambda s, d: _counters(s, d, None))
-add("depth_excess_ps", lambda s, d: fold.counters(_lists("ps")(s, d), K, "chain").where("counter = 'depth_excess' AND value <= 1"))
+add(
+    "counters_ps_fixed",
+    lambda s, d: _counters(s, d).where("counter IN ('entries', 'reported')"),
+    f"""WITH {oracle.lists(PS)}, n AS (SELECT count(*) AS entries FROM cl WHERE pos < {K}), m(method) AS (VALUES {', '.join(f"('{' '.join([m, *map(str, o.values())])}')" for m, o in _SEARCHES)})
+SELECT method, 'entries' AS counter, CAST(entries AS BIGINT) AS value FROM n, m UNION ALL SELECT method, 'reported', {K} FROM m""",
+)
+add("depth_excess_ps", lambda s, d: fold.counters(_lists("ps")(s, d), K, "chain").where("counter = 'depth_excess'"))
+
+
+def _shape(s: SparkSession, d: str) -> DataFrame:
+    """How often each physical operator is in the plan of the native search."""
+    found = metrics.plan_shape(native.k_best(offers.part_suppliers(s, d), K, unique=True))
+    return s.createDataFrame([("native", f"plan {name}", n) for name, n in found.items()], fold.COUNTERS)
+
+
+def _spark_costs(s: SparkSession, d: str) -> DataFrame:
+    """What Spark did for the native search: rows and bytes by operator."""
+    found = metrics.spark_costs(native.k_best(offers.part_suppliers(s, d), K, unique=True))
+    return s.createDataFrame([("native", name, n) for name, n in sorted(found.items())], fold.COUNTERS)
+
+
+add("plan_shape_ps", _shape)
+add("spark_costs_ps", _spark_costs)
 add("wasted_local_ps", lambda s, d: fold.wasted(_lists("ps")(s, d), K, 10))
 add("counters_small_baselines", lambda s, d: baselines.baseline_counters(_few(s, d), K, "ripple", baselines.ripple).unionByName(baselines.baseline_counters(_few(s, d), K, "partial", baselines.partial_best_first)))
-add("kbest_generated", lambda s, d: rendered(native.k_best(offers.generated(s, 10_000, 128), K, unique=True)))
-for _n in (8, 32):
-    add(f"kbest_dense_s{_n}", lambda s, d, n=_n: rendered(native.k_best(offers.dense(s, d, suppliers=n), K, unique=True)), oracle.fold(f"SELECT * FROM ({oracle.OFFERS['dense']}) x WHERE supplier_id < {_n}", K))
-for _n in (100, 500):
-    add(f"kbest_dense_p{_n}", lambda s, d, n=_n: rendered(native.k_best(offers.dense(s, d, objects=n), K, unique=True)), oracle.fold(f"SELECT * FROM ({oracle.OFFERS['dense']}) x WHERE object_id < {_n}", K))
+for _n, _m in ((10_000, 8), (10_000, 32), (10_000, 128), (10_000, 512), (50_000, 128)):
+    add(f"kbest_generated_{_n}x{_m}", lambda s, d, n=_n, m=_m: rendered(native.k_best(offers.generated(s, n, m), K, unique=True)), oracle.fold(oracle.generated(_n, _m), K))
+
+
+def _stored(s: SparkSession, d: str) -> DataFrame:
+    """Plans from cost lists that were stored in buckets by object."""
+    name = f"planrank_lists_{uuid.uuid4().hex}"
+    readers.save_lists(_lists("ps")(s, d), name, 8)
+    try:
+        return kept(rendered(native.k_best_of_lists(s.table(name), K)))
+    finally:
+        s.sql(f"DROP TABLE {name}")
+
+
+def _pairs_stored(s: SparkSession, d: str) -> DataFrame:
+    """Explicit pairs from a folder a plan."""
+    path = folder(s, "pairs")
+    readers.write_pairs(_pairs(s, d), path)
+    return s.read.parquet(path).select(F.col("plan_no").cast("long").alias("plan_no"), "object_id", "supplier_id", "cost")
+
+
+add("stored_lists_ps", _stored, oracle.fold(PS, K))
+add("stored_pairs_ps", _pairs_stored, _PAIRS_SQL)
 
 # relational operators, formats, user functions
 
@@ -372,7 +436,7 @@ for _name, _f in relational.OPS.items():
 
 def _round_trip(fmt: str) -> Query:
     def run(s: SparkSession, d: str) -> DataFrame:
-        path = shared(s, fmt)
+        path = folder(s, fmt)
         readers.write_offers(offers.user_events(s, d), path, fmt)
         return readers.read_offers(s, path, fmt)
 
@@ -390,28 +454,30 @@ add("op_udf_grouped_map", lambda s, d: offers.part_suppliers(s, d).groupBy("obje
 add("op_udf_map_in_pandas", lambda s, d: offers.part_suppliers(s, d).mapInPandas(udfs.least_per_batch, "object_id long, supplier_id long, cost long").groupBy("object_id", "supplier_id").agg(F.min("cost").alias("cost")), PS)
 
 
-def _cogroup(s: SparkSession, d: str, objects: int | None = 200) -> DataFrame:
-    rows = _ps(s, d, objects)
+def _cogroup(s: SparkSession, d: str) -> DataFrame:
+    rows = offers.part_suppliers(s, d)
     even, odd = rows.where("supplier_id % 2 = 0"), rows.where("supplier_id % 2 = 1")
     return even.groupBy("object_id").cogroup(odd.groupBy("object_id")).applyInPandas(udfs.merged_groups, "object_id long, supplier_id long, cost long")
 
 
-add("op_udf_cogroup", _cogroup, f"WITH {oracle.lists(PS)} SELECT object_id, supplier_id, cost FROM cl WHERE pos < 3 AND object_id < 200")
-add("op_udf_cogroup_whole", lambda s, d: _cogroup(s, d, None), f"WITH {oracle.lists(PS)} SELECT object_id, supplier_id, cost FROM cl WHERE pos < 3")
+add("op_udf_cogroup", _cogroup, f"WITH {oracle.lists(PS)} SELECT object_id, supplier_id, cost FROM cl WHERE pos < 3")
 
 
-def _udtf(s: SparkSession, d: str, objects: int | None = 100) -> DataFrame:
+def _udtf(s: SparkSession, d: str) -> DataFrame:
     udfs.register(s)
-    _ps(s, d, objects).createOrReplaceTempView("planrank_offers")
+    offers.part_suppliers(s, d).createOrReplaceTempView("planrank_offers")
     return s.sql(f"SELECT * FROM k_best_plans(TABLE(SELECT * FROM planrank_offers) WITH SINGLE PARTITION, {K})")
 
 
-add("op_udtf", _udtf, oracle.fold(PS100, K))
-add("sql_k_best", lambda s, d: _udtf(s, d).where("plan_no <= 5").selectExpr("plan_no", "total_cost"), oracle.fold(PS100, K, where="WHERE plan_no <= 5").replace("SELECT CAST(plan_no AS BIGINT) AS plan_no, CAST(total AS BIGINT) AS total_cost, CAST(depth AS BIGINT) AS depth, " + oracle.MOVES_TEXT + " AS moves FROM best", "SELECT CAST(plan_no AS BIGINT) AS plan_no, CAST(total AS BIGINT) AS total_cost FROM best"))
+def _views(s: SparkSession, d: str) -> DataFrame:
+    """The relations as views for SQL, offers_ps and so on."""
+    udfs.offer_views(s, d)
+    return s.sql("SELECT 'ue' AS relation, count(*) AS pairs, min(cost) AS least FROM offers_ue UNION ALL SELECT 'cs', count(*), min(cost) FROM offers_cs UNION ALL SELECT 'op', count(*), min(cost) FROM offers_op")
 
-_BEST5 = oracle.fold(PS, K, where="WHERE plan_no <= 5")
-add("op_udtf_whole", lambda s, d: _udtf(s, d, None), oracle.fold(PS, K))
-add("sql_k_best_whole", lambda s, d: _udtf(s, d, None).where("plan_no <= 5").selectExpr("plan_no", "total_cost"), f"SELECT plan_no, total_cost FROM ({_BEST5})")
+
+add("op_udtf", _udtf, oracle.fold(PS, K))
+add("sql_k_best", lambda s, d: _udtf(s, d).where("plan_no <= 5").selectExpr("plan_no", "total_cost"), f"SELECT plan_no, total_cost FROM ({oracle.fold(PS, K, where='WHERE plan_no <= 5')})")
+add("sql_offer_views", _views, " UNION ALL ".join(f"SELECT '{r}' AS relation, count(*) AS pairs, min(cost) AS least FROM ({oracle.OFFERS[r]}) {r}" for r in ("ue", "cs", "op")))
 
 # streams
 
@@ -419,7 +485,7 @@ _E = f"(SELECT event_id, ts, user_id AS object_id, event_type AS supplier_id, {r
 
 
 def _stream(f: Callable[[DataFrame], DataFrame], mode: str) -> Query:
-    return lambda s, d: quotes.drained(f(quotes.feed(s, f"{d}/events.parquet")), mode)
+    return lambda s, d: quotes.drained(f(quotes.feed(s, f"{d}/events.parquet")), mode, folder(s, "stream"))
 
 
 add("stream_tumbling", _stream(quotes.tumbling, "complete"), f"SELECT time_bucket(INTERVAL 7 DAY, ts, TIMESTAMP '1970-01-01') AS start, object_id, supplier_id, min(cost) AS cost FROM {_E} GROUP BY 1, 2, 3")
@@ -430,14 +496,23 @@ add(
     f"""SELECT min(ts) AS start, object_id, count(*) AS n, min(cost) AS cost FROM (SELECT *, sum(fresh) OVER (PARTITION BY object_id ORDER BY ts, event_id) AS run FROM (
 SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY object_id ORDER BY ts, event_id) < INTERVAL 12 HOUR THEN 0 ELSE 1 END AS fresh FROM {_E})) GROUP BY object_id, run""",
 )
-add("stream_watermark", _stream(lambda rows: rows.withWatermark("ts", quotes.LATE).select("event_id", "cost"), "append"), f"SELECT event_id, cost FROM {_E}")
+def _late(s: SparkSession, d: str) -> DataFrame:
+    """The later half of the events comes first, so that of the earlier half only what the watermark still allows is taken in."""
+    path = folder(s, "stream")
+    rows = quotes.feed(s, quotes.in_halves(s.read.schema(quotes.FEED).parquet(f"{d}/events.parquet"), path), files=1)
+    return quotes.drained(quotes.in_time(rows), "update", path, quotes.latest_windows)
+
+
+_HALVES = f"""e AS MATERIALIZED (SELECT *, time_bucket(INTERVAL 7 DAY, ts, TIMESTAMP '1970-01-01') AS start FROM {_E}),
+m AS (SELECT make_timestamp(CAST(floor((floor(epoch(min(ts))) + floor(epoch(max(ts)))) / 2 * 1000000) AS BIGINT)) AS middle, max(ts) - INTERVAL 30 DAY AS mark FROM e)"""
+add("stream_watermark", _late, f"WITH {_HALVES} SELECT start, supplier_id, count(*) AS n, min(cost) AS cost FROM e, m WHERE ts >= middle OR start + INTERVAL 7 DAY > mark GROUP BY 1, 2")
 add("stream_dedup", _stream(quotes.deduplicated, "append"), f"SELECT DISTINCT event_id, object_id, cost FROM {_E}")
-add("stream_static_join", lambda s, d: quotes.drained(quotes.weighted(quotes.feed(s, f"{d}/events.parquet"), offers.weights(s, d, "size")), "append"), f"SELECT event_id, object_id, cost * p_size AS cost FROM {_E} JOIN part ON p_partkey = object_id")
-add("stream_stateful_topk", lambda s, d: quotes.drained(quotes.cheapest_offers(quotes.feed(s, f"{d}/events.parquet")), "update", quotes.latest_lists), f"SELECT object_id, CAST(n - 1 AS INTEGER) AS pos, supplier_id, cost FROM (SELECT *, row_number() OVER (PARTITION BY object_id ORDER BY cost, supplier_id) AS n FROM (SELECT object_id, supplier_id, min(cost) AS cost FROM {_E} GROUP BY 1, 2)) WHERE n <= 3")
+add("stream_static_join", lambda s, d: quotes.drained(quotes.weighted(quotes.feed(s, f"{d}/events.parquet"), offers.weights(s, d, "size")), "append", folder(s, "stream")), f"SELECT event_id, object_id, cost * p_size AS cost FROM {_E} JOIN part ON p_partkey = object_id")
+add("stream_stateful_topk", lambda s, d: quotes.drained(quotes.cheapest_offers(quotes.feed(s, f"{d}/events.parquet")), "update", folder(s, "stream"), quotes.latest_lists), f"SELECT object_id, CAST(n - 1 AS INTEGER) AS pos, supplier_id, cost FROM (SELECT *, row_number() OVER (PARTITION BY object_id ORDER BY cost, supplier_id) AS n FROM (SELECT object_id, supplier_id, min(cost) AS cost FROM {_E} GROUP BY 1, 2)) WHERE n <= 3")
 
 
 def _stream_kbest(s: SparkSession, d: str) -> DataFrame:
-    return rendered(quotes.k_best_of_feed(quotes.feed(s, f"{d}/events.parquet"), K, shared(s, "feed")))
+    return rendered(quotes.k_best_of_feed(quotes.feed(s, f"{d}/events.parquet"), K, folder(s, "feed")))
 
 
 add("stream_kbest", _stream_kbest, oracle.fold(f"SELECT object_id, supplier_id, min(cost) AS cost FROM {_E} GROUP BY 1, 2", K))

@@ -6,6 +6,10 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 
+BROADCAST_BYTES = 32_000_000
+MIRRORS = 64
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
@@ -45,7 +49,8 @@ def document_items(spark: SparkSession, d: str) -> DataFrame:
     words = lambda df, i: df.select(i, F.explode(F.array_distinct(F.split(F.lower("text"), " "))).alias("word")).where("word != ''")
     docs = words(table(spark, d, "documents").join(good, "doc_id", "left_semi"), "doc_id")
     items = words(table(spark, d, "benchmark"), "item_id")
-    return docs.join(items, "word").groupBy(F.col("doc_id").alias("object_id"), F.col("item_id").alias("supplier_id")).agg((-F.count("*")).alias("cost"))
+    few = items.agg(F.coalesce(F.sum(F.length("word") + 24), F.lit(0))).first()[0] <= BROADCAST_BYTES  # then words, however frequent, are joined without a shuffle of texts
+    return docs.join(F.broadcast(items) if few else items, "word").groupBy(F.col("doc_id").alias("object_id"), F.col("item_id").alias("supplier_id")).agg((-F.count("*")).alias("cost"))
 
 
 def order_priorities(spark: SparkSession, d: str) -> DataFrame:
@@ -61,19 +66,17 @@ def conversation_roles(spark: SparkSession, d: str) -> DataFrame:
 
 
 def page_hosts(spark: SparkSession, d: str) -> DataFrame:
-    """Pages by all hosts, at the edit distance of hosts. The hosts are a dimension table of its own; pages are not compared with pages."""
+    """Pages by the MIRRORS hosts that have most pages, at the edit distance of hosts."""
     pages = table(spark, d, "pages").select(F.col("page_id").alias("object_id"), F.regexp_extract("url", "^[^:]*://([^/?#]*)", 1).alias("own"), F.length("url").cast("long").alias("n"))
-    hosts = pages.select(F.col("own").alias("supplier_id")).distinct()
+    hosts = pages.groupBy(F.col("own").alias("supplier_id")).agg(F.count("*").alias("pages")).orderBy(F.desc("pages"), "supplier_id").limit(MIRRORS).select("supplier_id")
     return pages.crossJoin(F.broadcast(hosts)).select("object_id", "supplier_id", (F.lit(1000) * F.levenshtein("supplier_id", "own") + F.col("n")).cast("long").alias("cost"))
 
 
-def dense(spark: SparkSession, d: str, objects: int | None = None, suppliers: int | None = None) -> DataFrame:
-    """All parts by all suppliers, at an arithmetic pseudo-random cost."""
+def dense(spark: SparkSession, d: str) -> DataFrame:
+    """All parts by all suppliers, at an arithmetic pseudo-random cost. Parts are dealt out first: a file of ids alone may be one partition, but the product isn't."""
     p = table(spark, d, "part").select(F.col("p_partkey").alias("object_id"))
     s = table(spark, d, "supplier").select(F.col("s_suppkey").alias("supplier_id"))
-    p = p if objects is None else p.where(F.col("object_id") < objects)
-    s = s if suppliers is None else s.where(F.col("supplier_id") < suppliers)
-    return _formula(p.crossJoin(F.broadcast(s)))
+    return _formula(p.repartition(4 * spark.sparkContext.defaultParallelism, "object_id").crossJoin(F.broadcast(s)))
 
 
 def generated(spark: SparkSession, objects: int, suppliers: int, partitions: int | None = None) -> DataFrame:

@@ -5,7 +5,6 @@ A feed has ts, object_id, supplier_id and cost. Run with availableNow, each stre
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Callable, Iterator
 
 import pandas as pd
@@ -19,9 +18,11 @@ FEED = "event_id long, ts timestamp, user_id long, event_type string, value doub
 LATE = "30 days"
 
 
-def feed(spark: SparkSession, path: str, stream: bool = True) -> DataFrame:
-    """Events of a folder of Parquet files, or of one file, as a stream or as a batch."""
+def feed(spark: SparkSession, path: str, stream: bool = True, files: int | None = None) -> DataFrame:
+    """Events of a folder of Parquet files, or of one file, as a stream (of so many files a batch) or as a batch."""
     read = spark.readStream.schema(FEED) if stream else spark.read.schema(FEED)
+    if stream and files:
+        read = read.option("maxFilesPerTrigger", files)
     if stream and path.endswith(".parquet"):
         folder, _, name = path.rpartition("/")
         rows = read.option("pathGlobFilter", name).parquet(folder)
@@ -67,13 +68,43 @@ def cheapest_offers(rows: DataFrame, k: int = 3) -> DataFrame:
     return rows.select("object_id", "supplier_id", "cost").groupBy("object_id").applyInPandasWithState(update, out, "suppliers array<string>, costs array<long>", "update", GroupStateTimeout.NoTimeout)
 
 
-def drained(result: DataFrame, mode: str, keep: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
-    """All that the stream gives on what is there, through a table in memory."""
-    spark, name = result.sparkSession, f"planrank_{uuid.uuid4().hex}"
-    query = result.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
+def drained(result: DataFrame, mode: str, folder: str, keep: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
+    """All that the stream gives on what is there, through Parquet files in a folder that all executors see.
+
+    Each batch writes a folder of its own, named by its number, so a batch that is run again writes the same; of a complete result the last
+    batch counts, of rewritten rows what `keep` makes of all batches, whose number is the column `batch`.
+    """
+    spark = result.sparkSession
+
+    def write(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{folder}/rows/batch={number}")
+
+    query = result.writeStream.foreachBatch(write).option("checkpointLocation", f"{folder}/state").outputMode(mode).trigger(availableNow=True).start()
     query.awaitTermination()
-    rows = spark.table(name)
-    return keep(rows) if keep else rows
+    rows = spark.read.schema(f"{result._jdf.schema().toDDL()}, batch int").parquet(f"{folder}/rows")
+    if mode == "complete":
+        rows = rows.join(F.broadcast(rows.agg(F.max("batch").alias("batch"))), "batch")
+    return (keep(rows) if keep else rows).drop("batch")
+
+
+def in_halves(rows: DataFrame, folder: str) -> str:
+    """Two files of a feed: first the later half of the time, then the earlier one, so that most of what the second has is late. Their folder."""
+    ends = rows.agg(F.min("ts").alias("a"), F.max("ts").alias("b"))
+    middle = F.broadcast(ends.select(F.timestamp_seconds((F.unix_timestamp("a") + F.unix_timestamp("b")) / 2).alias("middle")))
+    both = rows.crossJoin(middle)
+    for name, half in (("1", both.where("ts >= middle")), ("2", both.where("ts < middle"))):
+        half.drop("middle").coalesce(1).write.mode("overwrite").parquet(f"{folder}/feed/{name}")
+    return f"{folder}/feed/*"
+
+
+def in_time(rows: DataFrame, size: str = "7 days") -> DataFrame:
+    """Offers a window and supplier; rows whose window ended LATE before the newest of an earlier batch are dropped."""
+    return rows.withWatermark("ts", LATE).groupBy(F.window("ts", size), "supplier_id").agg(F.count("*").alias("n"), F.min("cost").alias("cost")).select(F.col("window.start").alias("start"), "supplier_id", "n", "cost")
+
+
+def latest_windows(rows: DataFrame) -> DataFrame:
+    """Of rewritten windows, what the last batch made of each."""
+    return rows.groupBy("start", "supplier_id").agg(F.max(F.struct("batch", "n", "cost")).alias("x")).select("start", "supplier_id", "x.n", "x.cost")
 
 
 def latest_lists(rows: DataFrame) -> DataFrame:

@@ -1,6 +1,7 @@
 """The experiments as tables: experiment, parameter, method, counter, value.
 
-Counters don't depend on the machine; cpu_us is the search's CPU time in its task. Run one with
+Counters don't depend on the machine; cpu_us is the searches' CPU time in their tasks, bytes an estimate of what they held. Sizes are those
+of the published ranges. Lists that one worker can't hold are searched by partitions of their objects, whose counters are summed. Run one with
 
     python -m planrank.workloads k_sweep /root/testdata/sf0.1
 """
@@ -19,28 +20,48 @@ from planrank.plans import costlists
 from planrank.sources import offers
 
 K = 20
+KS = (20, 80, 160, 320, 640, 1280)
+OBJECTS = (10_000, 50_000, 100_000, 500_000, 1_000_000)
+SUPPLIERS = (8, 32, 128, 512, 2048)
+#: The size of generated relations where another parameter varies, and the partitions in which these are searched.
+DEFAULT_OBJECTS, DEFAULT_SUPPLIERS, PARTITIONS = 100_000, 128, 8
 METHODS = (("chain", {}), ("split", {}))
 LITERAL = (("frontier", {"cap": "k"}), *METHODS)
 
 
-def _table(name: str, rows: Iterable[tuple[float, DataFrame]]) -> DataFrame:
-    parts = [df.select(F.lit(name).alias("experiment"), F.lit(float(p)).alias("parameter"), "method", "counter", "value") for p, df in rows]
-    return reduce(DataFrame.unionByName, parts)
+def _table(name: str, parts: Iterable[DataFrame]) -> DataFrame:
+    return reduce(DataFrame.unionByName, [df.select(F.lit(name).alias("experiment"), F.col("parameter").cast("double").alias("parameter"), "method", "counter", "value") for df in parts])
 
 
-def _searches(lists: DataFrame, k: int, methods=METHODS) -> DataFrame:  # noqa: ANN001
-    return reduce(DataFrame.unionByName, [fold.counters(lists, k, m, **o) for m, o in methods])
+def _at(parameter: float, df: DataFrame) -> DataFrame:
+    return df.withColumn("parameter", F.lit(float(parameter)))
+
+
+def _generated(s: SparkSession, k: int, objects: int = DEFAULT_OBJECTS, suppliers: int = DEFAULT_SUPPLIERS, weight: bool = False) -> DataFrame:
+    rows = offers.generated(s, objects, suppliers)
+    weights = s.range(objects).select(F.col("id").alias("object_id"), (1 + (F.col("id") * 7919) % 9973).alias("weight"))
+    return costlists.build(rows, weights, k, "weight", unique=True) if weight else costlists.build(rows, k=k, unique=True)
+
+
+def _over_k(name: str, lists: DataFrame, partitions: int = 1) -> DataFrame:
+    """Chain and split search over all lists, and the partition fold by tenths, whose bytes and entries are those of its largest part."""
+    own = fold.sweep(lists, KS, METHODS, partitions)
+    tenths = fold.sweep(lists, KS, (("chain", {}),), 10).where("counter IN ('cpu_us', 'entries_largest', 'pushed')")
+    return _table(name, [own, tenths.withColumn("method", F.lit("fold"))])
 
 
 def small_comparison(s: SparkSession, d: str) -> DataFrame:
-    """All methods and the rank joins over a few objects; k varies."""
+    """All methods and the rank joins over a few objects, which is what rank joins bear; k varies."""
+    few = costlists.build(offers.sampled(offers.part_suppliers(s, d), 6, 6), unique=True)
+    ks = (5, 20, 80)
+    joins = [_at(k, baselines.baseline_counters(few, k, n, f)) for k in ks for n, f in (("ripple", baselines.ripple), ("partial", baselines.partial_best_first))]
+    return _table("small_comparison", [fold.sweep(few, ks, LITERAL), *joins])
 
-    def all_of(k: int) -> DataFrame:
-        lists = costlists.build(offers.sampled(offers.part_suppliers(s, d), 6, 6), unique=True)
-        joins = [baselines.baseline_counters(lists, k, n, f) for n, f in (("ripple", baselines.ripple), ("partial", baselines.partial_best_first))]
-        return reduce(DataFrame.unionByName, [_searches(lists, k, LITERAL), *joins])
 
-    return _table("small_comparison", [(k, all_of(k)) for k in (5, 20, 80)])
+def small_comparison_5000(s: SparkSession, d: str) -> DataFrame:
+    """The searches over 5,000 generated objects; k varies."""
+    ks = (5, 20, 80)
+    return _table("small_comparison_5000", [fold.sweep(_generated(s, max(ks), 5_000, 100), ks, LITERAL)])
 
 
 def partition_sweep(s: SparkSession, d: str) -> DataFrame:
@@ -49,58 +70,78 @@ def partition_sweep(s: SparkSession, d: str) -> DataFrame:
 
     def one(p: int) -> DataFrame:
         held = fold.assign_parts(lists, p).groupBy("part_id").agg(F.count("*").alias("n")).agg(F.max("n").alias("value"))
-        return fold.wasted(lists, K, p).unionByName(held.select(F.lit("fold").alias("method"), F.lit("entries_held").alias("counter"), "value"))
+        return _at(1 / p, fold.wasted(lists, K, p).unionByName(held.select(F.lit("fold").alias("method"), F.lit("entries_held").alias("counter"), "value")))
 
-    return _table("partition_sweep", [(1 / p, one(p)) for p in (160, 80, 40, 20, 10, 5)])
+    return _table("partition_sweep", [one(p) for p in (160, 80, 40, 20, 10, 5)])
 
 
 def k_sweep(s: SparkSession, d: str) -> DataFrame:
-    """Searches over real lists as k grows."""
-    lists = costlists.build(offers.part_suppliers(s, d), unique=True)
-    return _table("k_sweep", [(k, _searches(lists, k)) for k in (20, 80, 160, 320, 640, 1280)])
+    """Searches over real lists as k grows: parts."""
+    return _over_k("k_sweep", costlists.build(offers.part_suppliers(s, d), k=max(KS), unique=True))
 
 
 def k_sweep_short_lists(s: SparkSession, d: str) -> DataFrame:
-    """The same where lists are soon exhausted."""
-    lists = costlists.build(offers.user_events(s, d), unique=True)
-    return _table("k_sweep_short_lists", [(k, _searches(lists, k)) for k in (20, 80, 160, 320, 640, 1280)])
+    """The same where lists are soon exhausted: users."""
+    return _over_k("k_sweep_short_lists", costlists.build(offers.user_events(s, d), k=max(KS), unique=True))
+
+
+def k_sweep_vectors(s: SparkSession, d: str) -> DataFrame:
+    """The same over dense lists: vectors."""
+    return _over_k("k_sweep_vectors", costlists.build(offers.vector_labels(s, d), k=max(KS), unique=True))
+
+
+def k_sweep_generated(s: SparkSession, d: str) -> DataFrame:
+    """The same over generated lists of the default size."""
+    return _over_k("k_sweep_generated", _generated(s, max(KS)), PARTITIONS)
 
 
-def weights(s: SparkSession, d: str) -> DataFrame:
-    """Equal, uniform and Zipf weights (0, 1 and 2)."""
+def weights(s: SparkSession, d: str, kind: str = "uniform") -> DataFrame:
+    """Searches over weighted lists as k grows."""
     rows = offers.part_suppliers(s, d)
-    made = [costlists.build(rows, k=320, unique=True)] + [costlists.build(rows, offers.weights(s, d, w), 320, "weight", unique=True) for w in ("uniform", "zipf")]
-    return _table("weights", [(i, _searches(x, 320)) for i, x in enumerate(made)])
+    return _over_k(f"weights_{kind}", costlists.build(rows, offers.weights(s, d, kind), max(KS), "weight", unique=True))
 
 
-def object_sweep(s: SparkSession, d: str, sizes: tuple[int, ...] = (2_000, 10_000, 50_000)) -> DataFrame:
+def weights_zipf(s: SparkSession, d: str) -> DataFrame:
+    return weights(s, d, "zipf")
+
+
+def weights_generated(s: SparkSession, d: str) -> DataFrame:
+    return _over_k("weights_generated", _generated(s, max(KS), weight=True), PARTITIONS)
+
+
+def object_sweep(s: SparkSession, d: str, sizes: tuple[int, ...] = OBJECTS) -> DataFrame:
     """Searches over generated lists as objects grow."""
-    return _table("object_sweep", [(n, _searches(costlists.build(offers.generated(s, n, 128), k=K, unique=True), K)) for n in sizes])
+    return _table("object_sweep", [_at(n, fold.sweep(_generated(s, K, n), (K,), METHODS, PARTITIONS)) for n in sizes])
 
 
-def supplier_sweep(s: SparkSession, d: str, objects: int = 2_000) -> DataFrame:
+def supplier_sweep(s: SparkSession, d: str, sizes: tuple[int, ...] = SUPPLIERS) -> DataFrame:
     """Entries held, and time, rise until there are k suppliers and stay then."""
-    return _table("supplier_sweep", [(n, _searches(costlists.build(offers.generated(s, objects, n), k=K, unique=True), K)) for n in (8, 16, 32, 128, 512)])
+    return _table("supplier_sweep", [_at(n, fold.sweep(_generated(s, K, suppliers=n), (K,), METHODS, PARTITIONS)) for n in sizes])
+
+
+def _workers(name: str, lists: DataFrame) -> DataFrame:
+    return _table(name, [_at(m, df) for m in (1, 2, 3, 4) for df in (fold.sweep(lists, (K,), METHODS, m).drop("parameter"), fold.final_counters(lists, K, m))])
 
 
 def workers(s: SparkSession, d: str) -> DataFrame:
-    """Plans that the local searches of 1 to 4 workers report and the final one needs; their entries in all stay the same."""
-    lists = costlists.build(offers.part_suppliers(s, d), k=K, unique=True)
+    """Local searches of 1 to 4 workers, by chain and split search, and the final one: time of the slowest, and entries, which stay the same in all."""
+    return _workers("workers", costlists.build(offers.part_suppliers(s, d), k=K, unique=True))
 
-    def one(m: int) -> DataFrame:
-        local = fold.local_results(lists, K, m).agg(F.count("*").alias("value")).select(F.lit("parallel").alias("method"), F.lit("local_plans").alias("counter"), "value")
-        held = fold.assign_parts(lists, m).groupBy("part_id").agg(F.count("*").alias("n"))
-        sums = held.agg(F.sum("n").alias("entries_all"), F.max("n").alias("entries_largest")).select(F.lit("parallel").alias("method"), F.expr("stack(2, 'entries_all', entries_all, 'entries_largest', entries_largest) AS (counter, value)"))
-        return local.unionByName(sums)
 
-    return _table("workers", [(m, one(m)) for m in (1, 2, 3, 4)])
+def workers_generated(s: SparkSession, d: str) -> DataFrame:
+    """The same over generated lists of the default size."""
+    return _workers("workers_generated", _generated(s, K))
 
 
 EXPERIMENTS: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (small_comparison, partition_sweep, k_sweep, k_sweep_short_lists, weights, object_sweep, supplier_sweep, workers)
+    "weights_uniform": weights,
+    **{
+        f.__name__: f
+        for f in (small_comparison, small_comparison_5000, partition_sweep, k_sweep, k_sweep_short_lists, k_sweep_vectors, k_sweep_generated, weights_zipf, weights_generated, object_sweep, supplier_sweep, workers, workers_generated)
+    },
 }
 
 if __name__ == "__main__":
-    session = SparkSession.builder.master("local[*]").config("spark.ui.enabled", "false").config("spark.sql.optimizer.windowGroupLimitThreshold", "10000").getOrCreate()
+    session = SparkSession.builder.master("local[*]").config("spark.ui.enabled", "false").config("spark.driver.memory", "8g").config("spark.sql.optimizer.windowGroupLimitThreshold", "10000").getOrCreate()
     table = EXPERIMENTS[sys.argv[1]](session, sys.argv[2])
     table.groupBy("experiment", "parameter", "counter").pivot("method").agg(F.first("value")).orderBy("counter", "parameter").show(200, truncate=False)

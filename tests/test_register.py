@@ -11,7 +11,7 @@ TABLES = "region nation customer supplier part orders lineitem events documents
 #: One of each kind; the driver compares all of them.
 NAMES = [
     *(f"kbest_{r}_native" for r in ("ps", "ue", "vl", "cs", "db", "op", "cv", "pg", "dense")),
-    *(n for n in registry.SQL if n.startswith(("kbest_small", "cursor", "fold", "relay", "merge", "weights", "quantity", "stream", "pairs", "plan_", "ties_small", "kbest_by"))),
+    *(n for n in registry.SQL if n.startswith(("kbest_small", "kbest_ps", "cursor", "descendants", "fold", "relay", "merge", "weights", "quantity", "selective", "stored", "sql", "stream", "pairs", "plan_", "ties_small", "kbest_by", "counters"))),
     "op_join_asof",
     "op_join_interval",
     "op_udtf",
@@ -39,15 +39,7 @@ def test_equals_sql(spark, duck, name):
     assert plain(got) == plain(want)
 
 
-SLICED = [n for n in registry.QUERIES if f"{n}_whole" in registry.QUERIES]
-
-
-def test_sliced_queries_have_whole_ones():
-    """Queries whose SQL is that of a slice of the parts or orders stand beside ones of the whole relation."""
-    sliced = {n for n, q in registry.SQL.items() if (registry.PS100 in q or registry.PS16 in q or "object_id < 200" in q or "o_custkey % 5" in q) and not n.startswith("relay")}
-    assert sliced and sliced <= set(SLICED)
-
-
-@pytest.mark.parametrize("name", [n for n in registry.SQL if n.endswith("_whole") and n not in NAMES])
-def test_whole_equals_sql(spark, duck, name):
-    test_equals_sql(spark, duck, name)
+def test_no_query_reads_a_slice():
+    """Relations are read whole: only the small comparisons, whose methods bear a few lists, and three users who run out of plans are named so."""
+    cut = {n for n, q in registry.SQL.items() if "object_id < " in q or "o_custkey % 5" in q or "object_id = 0" in q or "LIMIT 3)" in q}
+    assert cut <= {n for n in registry.SQL if n.startswith(("kbest_small", "ties_small", "capacitated_small"))} | {"selective_ue_exhaust"}

@@ -5,22 +5,30 @@ import pytest
 from planrank import workloads
 
 SF = "/root/testdata/sf0.001"
+#: Sizes for tests; the register has the published ones.
+SMALL = {"object_sweep": {"sizes": (1_000, 4_000)}, "supplier_sweep": {"sizes": (8, 16, 32, 128)}}
 
 
 @pytest.fixture(scope="module")
 def value(spark):
-    tables = {}
+    tables, objects = {}, workloads.DEFAULT_OBJECTS
+    workloads.DEFAULT_OBJECTS = 2_000
+    workloads._generated.__defaults__ = (2_000, *workloads._generated.__defaults__[1:])
 
     def get(name):
         if name not in tables:
-            tables[name] = {(r["parameter"], r["method"], r["counter"]): r["value"] for r in workloads.EXPERIMENTS[name](spark, SF).collect()}
+            tables[name] = {(r["parameter"], r["method"], r["counter"]): r["value"] for r in workloads.EXPERIMENTS[name](spark, SF, **SMALL.get(name, {})).collect()}
         return tables[name]
 
-    return get
+    yield get
+    workloads.DEFAULT_OBJECTS = objects
+    workloads._generated.__defaults__ = (objects, *workloads._generated.__defaults__[1:])
 
 
 def test_rank_joins_evaluate_most_and_frontier_pushes_most(value):
     x = value("small_comparison")
+    y = value("small_comparison_5000")
+    assert y[80.0, "frontier", "pushed"] > 10 * y[80.0, "chain", "pushed"]
     for k in (20.0, 80.0):
         assert x[k, "ripple", "evaluated"] > x[k, "chain", "pushed"]
         assert x[k, "frontier", "pushed"] >= x[k, "chain", "pushed"]
@@ -49,19 +57,39 @@ def test_larger_partitions_waste_less_and_hold_more(value):
     assert waste == sorted(waste, reverse=True) and held == sorted(held)
 
 
+def test_memory_grows_less_where_lists_end(value):
+    """Bytes grow with k until lists are held whole; the fold holds a tenth."""
+    x = value("k_sweep")
+    held = [x[k, "chain", "entries"] for k in (20.0, 80.0, 160.0, 1280.0)]
+    assert held[0] < held[1] <= held[2] == held[3]
+    assert x[320.0, "fold", "entries_largest"] < 0.2 * x[320.0, "chain", "entries"]
+    assert x[320.0, "chain", "bytes"] > 16 * held[2]
+
+
 def test_entries_reach_a_plateau_at_k_suppliers(value):
     x = value("supplier_sweep")
-    held = [x[n, "chain", "entries"] for n in (8.0, 16.0, 32.0, 128.0, 512.0)]
-    assert held[0] < held[1] < held[2] == held[3] == held[4]
+    held = [x[n, "chain", "entries"] for n in (8.0, 16.0, 32.0, 128.0)]
+    assert held[0] < held[1] < held[2] == held[3]
+
+
+def test_pushes_do_not_follow_the_objects(value):
+    x = value("object_sweep")
+    assert x[4_000.0, "chain", "entries"] == 4 * x[1_000.0, "chain", "entries"]
+    assert x[4_000.0, "chain", "pushed"] <= 2 * 20 * workloads.PARTITIONS
 
 
-def test_workers_share_the_same_entries(value):
-    x = value("workers")
-    assert len({x[m, "parallel", "entries_all"] for m in (1.0, 2.0, 3.0, 4.0)}) == 1
-    assert x[4.0, "parallel", "entries_largest"] < x[1.0, "parallel", "entries_largest"]
+@pytest.mark.parametrize("name", ["workers", "workers_generated"])
+def test_workers_share_the_same_entries(value, name):
+    x = value(name)
+    for method in ("chain", "split"):
+        assert len({x[m, method, "entries"] for m in (1.0, 2.0, 3.0, 4.0)}) == 1
+        assert x[4.0, method, "entries_largest"] < x[2.0, method, "entries_largest"] < x[1.0, method, "entries_largest"]
+        assert [x[m, method, "local_plans"] for m in (1.0, 2.0, 3.0, 4.0)] == [20, 40, 60, 80]
 
 
-def test_weights_leave_the_searches_alike(value):
-    x = value("weights")
-    pushed = [x[w, "chain", "pushed"] for w in (0.0, 1.0, 2.0)]
-    assert max(pushed) <= 2 * 320 and len({x[w, "chain", "entries"] for w in (0.0, 1.0, 2.0)}) == 1
+@pytest.mark.parametrize("name", ["weights_uniform", "weights_zipf", "weights_generated"])
+def test_weights_leave_the_searches_alike(value, name):
+    x, y = value(name), value("k_sweep_generated" if name == "weights_generated" else "k_sweep")
+    for k in (20.0, 320.0, 1280.0):
+        assert x[k, "chain", "entries"] == y[k, "chain", "entries"]
+        assert x[k, "chain", "pushed"] <= 2 * k * (workloads.PARTITIONS if name == "weights_generated" else 1)
