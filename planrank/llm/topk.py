@@ -1,8 +1,9 @@
 """Exact top-k search by inner product with cover trees over queries and data.
 
 Vectors are lists of integers. Equal vectors are put together first: of each, the k + 1 least ids are all that any query can need,
-and equal queries are answered once. Cells around at most CELLS centres, spread by farthest-first choice over a bounded sample,
-part data and queries alike; cells are dealt out in blocks of bounded size.
+and equal queries are answered once. Cells part data and queries alike, on two levels: around WIDE centres, spread by farthest-first
+choice over a bounded sample, and in each around WIDE more, chosen alike among its own members. So there are WIDE * WIDE balls at most,
+each tighter than one level would give at that price. What is still larger than a block is dealt out in blocks.
 
 Within a pair of blocks, both sides have a cover tree: a node has a centre, the radius that covers all its members, and children
 whose centres lie far from one another. A pair of nodes is left out if even the most that two members could score,
@@ -10,11 +11,13 @@ whose centres lie far from one another. A pair of nodes is left out if even the
     c.d + r |d| + s |c| + r s      (centres c and d, radii r and s),
 
 is less than the worst k-th score among the queries of the node. First each query meets the data of its own cell, which gives
-that bound a start; then it meets the blocks of all cells that the bound doesn't rule out.
+that bound a start; then it meets the blocks of all cells that the bound doesn't rule out. How much of all pairs that is can be asked
+for; nearly random vectors in many dimensions, such as those of the test tables, leave nothing out, and leaves are large so that such
+pairs cost little more than their products.
 
 Defined results: null vectors and those with a null or non-finite component take no part, nor do null ids; shorter vectors count
-as filled up with zeros; rows of an id that are equal count once, and all rows with a query's id are its own; fewer than k
-candidates give fewer rows; an empty table gives none.
+as filled up with zeros; very long ones are taken whole; rows of an id that are equal count once, and all rows with a query's id are its own; fewer than k
+candidates give fewer rows; ties go to the smaller id; an empty table gives none; other columns are not carried, so none can clash.
 """
 
 from __future__ import annotations
@@ -29,11 +32,11 @@ from pyspark.sql import functions as F
 
 from planrank.llm.common import materialized, tidy
 
-CELLS = 512
-SAMPLE = 8_192
+WIDE = 32
+SAMPLE = 32_768
 BLOCK = 8_192
 QUERY_BLOCK = 4_096
-LEAF = 64
+LEAF = 512
 FANOUT = 24
 SHRINK = 1.3
 FOUND = "q long, vec_id long, score long"
@@ -135,11 +138,45 @@ def dual_search(queries: np.ndarray, low: np.ndarray, data: np.ndarray, ids: np.
     return q_order[rows], owner[rows, cols], score[rows, cols]
 
 
-def _vectors(column: pa.ChunkedArray) -> np.ndarray:
-    rows = column.to_pylist()
-    out = np.zeros((len(rows), max(map(len, rows), default=0)), np.int64)
-    for k, row in enumerate(rows):
-        out[k, : len(row)] = row
+@dataclass
+class Cells:
+    """Two levels of centres: those of the first, and of each its own, which are numbered on through all."""
+
+    top: np.ndarray
+    centres: np.ndarray
+    first: np.ndarray  # the number of the first of each, and the end
+
+    @classmethod
+    def of(cls, points: np.ndarray, wanted: int, wide: int = WIDE) -> Cells:
+        chosen, nearest, _ = spread(points, max(1, min(wide, math.ceil(math.sqrt(wanted)))))
+        each = max(1, min(wide, math.ceil(wanted / len(chosen))))
+        own = [points[nearest == k][spread(points[nearest == k], each)[0]] for k in range(len(chosen))]
+        return cls(points[chosen], np.concatenate(own), np.cumsum([0, *map(len, own)]))
+
+    def assign(self, points: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The cell of each point, and its distance from that cell's centre."""
+        width = max(points.shape[1], self.top.shape[1])
+        points, top, centres = (_padded(x, width) for x in (points, self.top, self.centres))
+        near = ((top**2).sum(1) - 2 * points @ top.T).argmin(axis=1)
+        cell = np.empty(len(points), np.int64)
+        for k in np.unique(near).tolist():
+            at = np.flatnonzero(near == k)
+            own = centres[self.first[k] : self.first[k + 1]]
+            cell[at] = self.first[k] + ((own**2).sum(1) - 2 * points[at] @ own.T).argmin(axis=1)
+        return cell, np.sqrt(((points - centres[cell]) ** 2).sum(axis=1))
+
+
+def _vectors(column: pa.ChunkedArray | pa.Array) -> np.ndarray:
+    """Rows of whole numbers, shorter ones filled up with zeros."""
+    lists = column.combine_chunks() if isinstance(column, pa.ChunkedArray) else column
+    if not len(lists):
+        return np.zeros((0, 0), np.int64)
+    flat, ends = lists.flatten().to_numpy(zero_copy_only=False), lists.value_lengths().to_numpy(zero_copy_only=False)
+    width = int(ends.max())
+    if (ends == width).all():
+        return flat.reshape(len(ends), width)
+    out = np.zeros((len(ends), width), np.int64)
+    out[np.arange(width) < ends[:, None]] = flat
     return out
 
 
@@ -167,8 +204,11 @@ def integer_vectors(df: DataFrame, id_column: str = "vec_id", vector_column: str
     return rows.select(F.col(id_column).cast("long").alias("vec_id"), F.transform(x, lambda c: F.floor(c * scale)).alias("v"))
 
 
-def top_k(vectors: DataFrame, is_query, k: int = 20, block: int = BLOCK, query_block: int = QUERY_BLOCK, cells: int = CELLS) -> DataFrame:  # noqa: ANN001
-    """query_id, rank, vec_id and score of the k best of vectors (vec_id, v) for each that the condition is_query picks."""
+def top_k(vectors: DataFrame, is_query, k: int = 20, block: int = BLOCK, query_block: int = QUERY_BLOCK, wide: int = WIDE, told: dict | None = None) -> DataFrame:  # noqa: ANN001
+    """query_id, rank, vec_id and score of the k best of vectors (vec_id, v) for each that the condition is_query picks.
+
+    told, if given, gets `met`: the share of all pairs of different queries and data that blocks are searched for, the rest being pruned by cells.
+    """
     spark = vectors.sparkSession
     vectors = materialized(vectors.distinct())
     few = Window.partitionBy("v").orderBy("vec_id")
@@ -179,30 +219,25 @@ def top_k(vectors: DataFrame, is_query, k: int = 20, block: int = BLOCK, query_b
     if not sample.num_rows:
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score long")
     n = vectors.count()
-    points = _vectors(sample.column("v")).astype(np.float64)
-    centres = points[spread(points, min(cells, max(1, math.ceil(n / block))))[0]]
-    sent = spark.sparkContext.broadcast(centres)
+    cells = Cells.of(_vectors(sample.column("v")).astype(np.float64), math.ceil(n / block), wide)
+    centres = cells.centres
+    sent = spark.sparkContext.broadcast(cells)
 
     def assign(batches):  # noqa: ANN001, ANN202
         for batch in batches:
-            if not batch.num_rows:
-                continue
-            own = _vectors(batch.column("v")).astype(np.float64)
-            width = max(own.shape[1], sent.value.shape[1])
-            own, heads = _padded(own, width), _padded(sent.value, width)
-            square = (own**2).sum(1)[:, None] - 2 * own @ heads.T + (heads**2).sum(1)
-            cell = square.argmin(axis=1)
-            away = np.sqrt(((own - heads[cell]) ** 2).sum(axis=1))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column("v"), pa.array(cell.astype(np.int32)), pa.array(away)], [batch.schema.names[0], "v", "cell", "away"])
+            if batch.num_rows:
+                cell, away = sent.value.assign(_vectors(batch.column("v")).astype(np.float64))
+                yield pa.RecordBatch.from_arrays([batch.column(0), batch.column("v"), pa.array(cell.astype(np.int32)), pa.array(away)], [batch.schema.names[0], "v", "cell", "away"])
 
     data = materialized(data.select("vec_id", "v").mapInArrow(tidy(assign), "vec_id long, v array<long>, cell int, away double"))
     queries = materialized(queries.select("q", "v").mapInArrow(tidy(assign), "q long, v array<long>, cell int, away double"))
-    about = data.groupBy("cell").agg(F.count("*").alias("n"), F.max("away").alias("radius")).collect()  # a row a cell: CELLS at most
+    about = data.groupBy("cell").agg(F.count("*").alias("n"), F.max("away").alias("radius")).collect()  # a row a cell
     parts = {r["cell"]: max(1, math.ceil(r["n"] / block)) for r in about}
     dealt = spark.createDataFrame([(c, p) for c, p in parts.items()], "cell int, parts int")
     data = data.join(F.broadcast(dealt), "cell").withColumn("part", F.pmod(F.xxhash64("vec_id"), "parts").cast("int"))
-    # each query first meets one block of its own cell, or of the cell nearest to it that has data
-    heads = {c: min(parts, key=lambda d: ((centres[d] - centres[c]) ** 2).sum()) for c in range(len(centres))}
+    # each query first meets one block of its own cell, or of the cell nearest to that which has enough data for a bound
+    enough = [r["cell"] for r in about if r["n"] > k] or list(parts)
+    heads = {c: enough[int(((centres[enough] - centres[c]) ** 2).sum(axis=1).argmin())] for c in range(len(centres))}
     home = spark.createDataFrame([(c, h, parts[h]) for c, h in heads.items()], "cell int, home int, parts int")
     queries = queries.join(F.broadcast(home), "cell").withColumn("home_part", F.pmod(F.xxhash64("q"), "parts").cast("int")).drop("parts")
     start = queries.select("q", "v", F.lit(np.iinfo(np.int64).min).alias("low"), F.col("home").alias("cell"), F.col("home_part").alias("part"))
@@ -213,16 +248,18 @@ def top_k(vectors: DataFrame, is_query, k: int = 20, block: int = BLOCK, query_b
     first = materialized(start.groupBy(*key).cogroup(near.groupBy("a", "b", "c")).applyInArrow(_search(k + 1), FOUND))
     lows = first.groupBy("q").agg(F.when(F.count("*") > k, F.min("score")).otherwise(F.lit(np.iinfo(np.int64).min)).alias("low"))
     queries = materialized(queries.join(lows, "q", "left").withColumn("low", F.coalesce("low", F.lit(np.iinfo(np.int64).min))))
-    groups = queries.groupBy("cell").agg(F.count("*").alias("n"), F.max("away").alias("radius"), F.min("low").alias("low")).collect()  # CELLS at most
-    visits = []
+    groups = queries.groupBy("cell").agg(F.count("*").alias("n"), F.max("away").alias("radius"), F.min("low").alias("low")).collect()  # a row a cell
+    there, radius = np.array([r["cell"] for r in about]), np.array([r["radius"] for r in about])
+    counts, norms = np.array([r["n"] for r in about]), np.sqrt((centres**2).sum(axis=1))
+    visits, met = [], 0
     for g in groups:
-        c = centres[g["cell"]]
-        for r in about:
-            e = centres[r["cell"]]
-            most = float(c @ e) + g["radius"] * math.sqrt(e @ e) + r["radius"] * math.sqrt(c @ c) + g["radius"] * r["radius"]
-            if most * (1 + 1e-9) + 1e-6 >= g["low"]:
-                visits.append((g["cell"], r["cell"], parts[r["cell"]], max(1, math.ceil(g["n"] / query_block))))
-    seen = F.broadcast(spark.createDataFrame(visits, "cell int, block int, parts int, chunks int"))  # CELLS * CELLS at most
+        most = centres[there] @ centres[g["cell"]] + g["radius"] * norms[there] + radius * norms[g["cell"]] + g["radius"] * radius
+        open_ = most * (1 + 1e-9 * np.sign(most)) + 1e-6 >= g["low"]
+        met += int(g["n"]) * int(counts[open_].sum())
+        visits += [(g["cell"], c, parts[c], max(1, math.ceil(g["n"] / query_block))) for c in there[open_].tolist()]
+    if told is not None:
+        told["met"] = met / max(1, int(counts.sum()) * sum(int(g["n"]) for g in groups))
+    seen = F.broadcast(spark.createDataFrame(visits, "cell int, block int, parts int, chunks int"))  # a million pairs of cells at most
     far = queries.join(seen, "cell").withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
     far = far.where((F.col("block") != F.col("home")) | (F.col("part") != F.col("home_part")))
     far = far.withColumn("chunk", F.pmod(F.xxhash64("v"), "chunks")).select("q", "v", "low", F.col("cell").alias("asking"), F.col("block").alias("cell"), "part", "chunk")
