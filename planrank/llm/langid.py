@@ -63,7 +63,7 @@ class TextModel:
     def average(self, text: str) -> tuple[int, np.ndarray]:
         """Trigrams of the text and its mean log likelihood by language."""
         found = trigrams(text)
-        return len(found), self.table[found].mean(axis=0) if len(found) else np.zeros(len(self.languages))
+        return len(found), self.table[found].mean(axis=0, dtype=np.float64) if len(found) else np.zeros(len(self.languages))
 
 
 def counted(docs: DataFrame, language_column: str = "lang", text_column: str = "text") -> DataFrame:

@@ -507,18 +507,30 @@ def plain_top(rows, k):
     return sorted(out)
 
 
-@pytest.mark.parametrize(("block", "cells"), [(8_192, 512), (40, 6)])
-def test_top_k_equals_brute_force(spark, block, cells):
+@pytest.mark.parametrize(("block", "wide"), [(8_192, 32), (40, 3), (10, 2)])
+def test_top_k_equals_brute_force(spark, block, wide):
     rng = np.random.default_rng(8)
     heads = rng.normal(size=(5, 12))
     rows = [(i, (heads[i % 5] + 0.3 * rng.normal(size=12)).tolist()) for i in range(300)]
     rows += [(i, rows[3][1]) for i in range(300, 360)]  # many equal vectors
     rows += [(400, None), (401, [None] * 12), (402, [float("nan")] * 12), (403, [float("inf")] + [0.0] * 11), (None, rows[0][1]), (405, [0.0] * 12), (0, rows[0][1])]
     df = spark.createDataFrame([(i, v, "x", 1) for i, v in rows], "vec_id long, embedding array<double>, score string, rank int")
-    found = topk.top_k(topk.integer_vectors(df), F.col("vec_id") % 3 == 0, 7, block=block, query_block=20 if block < 100 else 4_096, cells=cells)
+    found = topk.top_k(topk.integer_vectors(df), F.col("vec_id") % 3 == 0, 7, block=block, query_block=20 if block < 100 else 4_096, wide=wide)
     assert sorted(tuple(r) for r in found.collect()) == plain_top(rows, 7)
 
 
+def test_cells_prune_what_is_far(spark):
+    """Heaps that lie far apart: most pairs are never met, and the result is that of brute force."""
+    rng = np.random.default_rng(5)
+    heads = 40 * np.eye(16)
+    rows = [(i, (heads[i % 16] + 0.2 * rng.normal(size=16)).tolist()) for i in range(800)]
+    told = {}
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    found = topk.top_k(topk.integer_vectors(df), F.col("vec_id") % 3 == 0, 2, block=16, told=told)
+    assert sorted(tuple(r) for r in found.collect()) == plain_top(rows, 2)
+    assert told["met"] < 0.5
+
+
 def test_top_k_of_little(spark):
     schema = "vec_id long, embedding array<double>"
     assert topk.top_k(topk.integer_vectors(spark.createDataFrame([], schema)), F.lit(True)).count() == 0
