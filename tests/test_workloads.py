@@ -59,9 +59,9 @@ def test_larger_partitions_waste_less_and_hold_more(value):
 
 def test_memory_grows_less_where_lists_end(value):
     """Bytes grow with k until lists are held whole; the fold holds a tenth."""
-    x = value("k_sweep")
+    x = value("k_sweep_generated")
     held = [x[k, "chain", "entries"] for k in (20.0, 80.0, 160.0, 1280.0)]
-    assert held[0] < held[1] <= held[2] == held[3]
+    assert held[0] < held[1] < held[2] == held[3]
     assert x[320.0, "fold", "entries_largest"] < 0.2 * x[320.0, "chain", "entries"]
     assert x[320.0, "chain", "bytes"] > 16 * held[2]
 
