@@ -449,11 +449,17 @@ def _parts(size: Column, sets: Column, most: int) -> Column:
     return F.ceil(F.greatest(F.lit(1.0), F.least(size / most, sets / BLOCK_SETS))).cast("long")
 
 
+def _with_cluster(rows: DataFrame, about: DataFrame, how: str = "inner", most: int = BROADCAST_BYTES) -> DataFrame:
+    """rows with what is known about their cluster, a row each. That is written first: if it is small it is broadcast, and else a cluster that is large is a skewed partition of `rows` alone."""
+    about = materialized(about)
+    return rows.join(F.broadcast(about) if about.count() * 128 <= most else about, "cluster", how)
+
+
 def in_blocks(members: DataFrame, most: int = BLOCK_BYTES) -> DataFrame:
     """members (id, digest, n, cluster) with `blocks`, how many blocks the cluster is dealt out in, and its `pivots`, the least ids by several hashes."""
     pivots = [F.min(F.struct(F.xxhash64("id", F.lit(k)), "id"))["id"] for k in range(PIVOTS)]
     sized = members.groupBy("cluster").agg(_parts(F.sum(F.col("n") * 8 + ROW_BYTES), F.count("*"), most).alias("blocks"), F.array_distinct(F.array(*pivots)).alias("pivots"))
-    return members.join(sized.where("blocks > 1"), "cluster", "left").select("id", "digest", "cluster", F.coalesce("blocks", F.lit(1).cast("long")).alias("blocks"), "pivots")
+    return _with_cluster(members, sized.where("blocks > 1"), "left").select("id", "digest", "cluster", F.coalesce("blocks", F.lit(1).cast("long")).alias("blocks"), "pivots")
 
 
 def _links(sets: DataFrame) -> DataFrame:
@@ -479,10 +485,11 @@ def verified_links(sets: DataFrame, most: int = BLOCK_BYTES) -> DataFrame:
     label = components(first.join(parted.select(F.col("id").alias("u")).distinct(), "u", "left_semi"))
     told = parted.join(label, "id", "left")
     largest = told.where("label is not null").groupBy("cluster", "label").agg(F.count("*").alias("n")).groupBy("cluster").agg(F.max(F.struct("n", "label"))["label"].alias("main"))
-    others = materialized(told.join(largest, "cluster", "left").where("label is null or main is null or label != main").drop("label", "main"))
+    others = materialized(_with_cluster(told, largest, "left").where("label is null or main is null or label != main").drop("label", "main"))
     chunks = others.groupBy("cluster").agg(_parts(F.sum(F.length("hashes") + ROW_BYTES), F.count("*"), most).alias("chunks"))
-    dealt = others.join(chunks, "cluster").withColumn("chunk", F.pmod(F.xxhash64("id", F.lit(1)), F.col("chunks"))).withColumn("b", every)
-    against = parted.join(chunks, "cluster").withColumn("chunk", F.explode(F.sequence(F.lit(0).cast("long"), F.col("chunks") - 1)))
+    chunks = materialized(chunks)
+    dealt = _with_cluster(others, chunks).withColumn("chunk", F.pmod(F.xxhash64("id", F.lit(1)), F.col("chunks"))).withColumn("b", every)
+    against = _with_cluster(parted, chunks).withColumn("chunk", F.explode(F.sequence(F.lit(0).cast("long"), F.col("chunks") - 1)))
     return first.unionByName(_links(block(dealt.unionByName(against), "b", "chunk")))
 
 
