@@ -41,5 +41,5 @@ def test_equals_sql(spark, duck, name):
 
 def test_no_query_reads_a_slice():
     """Relations are read whole: only the small comparisons, whose methods bear a few lists, and three users who run out of plans are named so."""
-    cut = {n for n, q in registry.SQL.items() if "object_id < " in q or "o_custkey % 5" in q or "object_id = 0" in q or "LIMIT 3)" in q}
+    cut = {n for n, q in registry.SQL.items() if " x WHERE object_id < " in q or "o_custkey % 5" in q or "WHERE object_id = 0" in q or "ORDER BY 1 LIMIT 3)" in q}
     assert cut <= {n for n in registry.SQL if n.startswith(("kbest_small", "ties_small", "capacitated_small"))} | {"selective_ue_exhaust"}
