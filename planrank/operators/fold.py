@@ -15,6 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from planrank import store
 from planrank.metrics import footprint
 from planrank.model import PLANS, from_units, in_units, require_k, total_type
 from planrank.operators import search
@@ -202,6 +203,13 @@ def native_fold(lists: DataFrame, k: int, partitions: int = 10, local: str = "ch
     return from_units(merge.tree(dense.select(F.col("slot").cast("int").alias("slot"), *merge.COLUMNS), k, partitions), total_type(lists))
 
 
+def _numbered(objects: DataFrame) -> DataFrame:
+    """object_id and slot, its place among all objects from 0. Partitions of ranges count for themselves, and only their counts meet in a task."""
+    own = store.kept(objects.repartitionByRange("object_id").sortWithinPartitions("object_id").select("object_id", F.spark_partition_id().alias("part"), F.monotonically_increasing_id().bitwiseAND(F.lit((1 << 33) - 1)).alias("at")))
+    before = own.groupBy("part").agg(F.count("*").alias("n")).select("part", F.expr("coalesce(sum(n) OVER (ORDER BY part ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)").alias("before"))  # one row a partition
+    return own.join(F.broadcast(before), "part").select("object_id", (F.col("before") + F.col("at")).cast("int").alias("slot"))
+
+
 def relay(lists: DataFrame, k: int, mode: str = "tree", objects: int | None = None, kept: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
     """Every object is a partition of its own. 'chain': results go from object to object; 'tree': they are merged two by two.
 
@@ -220,7 +228,7 @@ def relay(lists: DataFrame, k: int, mode: str = "tree", objects: int | None = No
 
         return from_units(own.select("object_id", "pos", "cost").groupBy().applyInPandas(run, PLANS), kind)
     n = objects or own.select("object_id").distinct().count()
-    slot = own.select("object_id").distinct().withColumn("slot", F.expr("CAST(row_number() OVER (ORDER BY object_id) - 1 AS INT)"))  # one row an object
+    slot = _numbered(own.select("object_id").distinct())
     move = F.when(F.col("pos") > 0, F.array(F.struct((-F.col("object_id")).alias("neg_object"), F.col("pos")))).otherwise(F.array())
     moves = PLANS.split("moves ")[1]
     rows = own.join(slot, "object_id").select("slot", (F.col("pos") + 1).cast("long").alias("plan_no"), F.col("cost").cast("long").alias("total_cost"), F.col("pos").cast("long").alias("depth"), move.cast(moves).alias("moves"))

@@ -418,4 +418,6 @@ def _(s, d):
     return li(s, d).groupBy("l_suppkey").agg(F.sum(F.col("price").cast("decimal(18,0)") * F.col("qty")).cast("long").alias("total"))
 
 
-OPS["op_fn_hash"] = lambda s, d: table(s, d, "part").select("p_partkey", F.xxhash64("p_name").alias("h"), F.sha2("p_name", 256).alias("sha"))
+OPS["op_fn_hash"] = lambda s, d: table(s, d, "part").select("p_partkey", F.sha2("p_name", 256).alias("sha"))
+SQL["op_fn_hash"] = "SELECT p_partkey, sha256(p_name) AS sha FROM part"
+OPS["op_fn_xxhash"] = lambda s, d: table(s, d, "part").select("p_partkey", F.xxhash64("p_name").alias("h"))

@@ -443,7 +443,7 @@ def _round_trip(fmt: str) -> Query:
     return run
 
 
-for _fmt in ("csv", "json", "orc", "parquet"):
+for _fmt in ("csv", "json", "orc", "parquet", "text"):
     add(f"op_{_fmt}_roundtrip", _round_trip(_fmt), oracle.OFFERS["ue"])
 _KINDS = ["click", "error", "purchase", "signup", "view"]
 add("op_matrix_roundtrip", lambda s, d: readers.from_matrix(readers.to_matrix(offers.user_events(s, d).where(F.col("supplier_id").isin(_KINDS)), _KINDS), "object_id", _KINDS), f"SELECT * FROM ({oracle.OFFERS['ue']}) x WHERE supplier_id IN ({', '.join(repr(k) for k in _KINDS)})")

@@ -6,16 +6,25 @@ from functools import reduce
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 OFFERS = "object_id long, supplier_id string, cost long"
 
 
 def read_offers(spark: SparkSession, path: str, fmt: str = "parquet", schema: str = OFFERS, **options: str) -> DataFrame:
-    """Offers with a given schema: parquet, csv, json or orc."""
+    """Offers with a given schema: parquet, csv, json, orc, or text, whose lines are the values with tabs between them."""
+    if fmt == "text":
+        fields = T.StructType.fromDDL(schema).fields
+        cells = F.split("value", "\t", -1)
+        return spark.read.options(**options).text(path).select(*[F.nullif(F.get(cells, F.lit(i)), F.lit("")).cast(f.dataType).alias(f.name) for i, f in enumerate(fields)])
     return spark.read.format(fmt).options(**options).schema(schema).load(path)
 
 
 def write_offers(offers: DataFrame, path: str, fmt: str = "parquet", **options: str) -> None:
+    if fmt == "text":
+        cells = [F.coalesce(F.col(c).cast("string"), F.lit("")) for c in offers.columns]
+        offers.select(F.concat_ws("\t", *cells).alias("value")).write.mode("overwrite").options(**options).text(path)
+        return
     offers.write.mode("overwrite").format(fmt).options(**options).save(path)
 
 

@@ -198,6 +198,22 @@ def test_pairs_and_costs(spark, lists):
     assert postprocess.representatives(native.k_best_of_lists(lists, 40), 3, 2).count() == 3
 
 
+@pytest.mark.parametrize("rule", ["cost", "maxmin"])
+def test_representatives_by_definition(spark, lists, rule):
+    """Each choice against all plans that are left, one after another."""
+    want = [p for p in brute(COSTS, 60)]
+    far = lambda a, b: sum(dict(a).get(o, 0) != dict(b).get(o, 0) for o in {x for x, _ in a + b})
+    chosen = [0]
+    while len(chosen) < 5:
+        least = {i: min(far(want[i][2], want[c][2]) for c in chosen) for i in range(60) if i not in chosen}
+        ok = [i for i, d in least.items() if d >= 2]
+        if not ok:
+            break
+        chosen.append(min(ok) if rule == "cost" else min(ok, key=lambda i: (-least[i], i)))
+    found = postprocess.representatives(native.k_best_of_lists(lists, 60), 5, 2, rule)
+    assert sorted(r["plan_no"] - 1 for r in found.collect()) == sorted(chosen)
+
+
 def test_matrix_round_trip(spark, tmp_path):
     wide = readers.to_matrix(offers(spark), [1, 2, 3])
     long = readers.from_matrix(wide, "object_id", ["1", "2", "3"])
