@@ -1,4 +1,10 @@
-"""From raw documents to token ids: five stages, each over all that the one before kept."""
+"""From raw documents to token ids: five stages, each over all that the one before kept.
+
+Every stage keeps null ids, null and empty texts (which have nothing that it looks for), and all columns of documents, whatever their names; the last
+gives ids, counts and digests instead. Repeated rows, equal in id and text, are judged alike and stay or go together. Very long texts are taken
+whole. Of equal texts the one of the least id stays, a null id counting as none of them in near dedup and as the least in line dedup. Empty
+tables give empty results, and without labels nothing is toxic.
+"""
 
 from __future__ import annotations
 
