@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 
@@ -85,9 +85,24 @@ def generated(spark: SparkSession, objects: int, suppliers: int, partitions: int
     return _formula(spark.range(0, objects, 1, partitions).select(F.col("id").alias("object_id")).crossJoin(F.broadcast(s)))
 
 
+def generated_lists(spark: SparkSession, objects: int, suppliers: int, k: int, weighted: bool = False, partitions: int | None = None) -> DataFrame:
+    """The cost lists of generated(), cut to k entries: object_id, supplier_id, cost and pos. A list is sorted where it is made, so nothing is shuffled.
+
+    weighted: costs times 1 + (object_id * 7919) % 9973.
+    """
+    p = F.col("object_id")
+    weight = 1 + (p * 7919) % 9973 if weighted else F.lit(1).cast("long")
+    every = F.transform(F.sequence(F.lit(0).cast("long"), F.lit(suppliers - 1).cast("long")), lambda s: F.struct((_cost(p, s) * weight).alias("cost"), s.alias("supplier_id")))
+    rows = spark.range(0, objects, 1, partitions).select(F.col("id").alias("object_id")).select("object_id", F.posexplode(F.slice(F.array_sort(every), 1, k)).alias("pos", "e"))
+    return rows.select("object_id", "e.supplier_id", "e.cost", "pos")
+
+
+def _cost(p: Column, s: Column) -> Column:
+    return ((p * 7919 + s * 104729 + p * s * 31) % 100003).cast("long")
+
+
 def _formula(pairs: DataFrame) -> DataFrame:
-    p, s = F.col("object_id"), F.col("supplier_id")
-    return pairs.select("object_id", "supplier_id", ((p * 7919 + s * 104729 + p * s * 31) % 100003).cast("long").alias("cost"))
+    return pairs.select("object_id", "supplier_id", _cost(F.col("object_id"), F.col("supplier_id")).alias("cost"))
 
 
 RELATIONS = {

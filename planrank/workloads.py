@@ -37,10 +37,8 @@ def _at(parameter: float, df: DataFrame) -> DataFrame:
     return df.withColumn("parameter", F.lit(float(parameter)))
 
 
-def _generated(s: SparkSession, k: int, objects: int = DEFAULT_OBJECTS, suppliers: int = DEFAULT_SUPPLIERS, weight: bool = False) -> DataFrame:
-    rows = offers.generated(s, objects, suppliers)
-    weights = s.range(objects).select(F.col("id").alias("object_id"), (1 + (F.col("id") * 7919) % 9973).alias("weight"))
-    return costlists.build(rows, weights, k, "weight", unique=True) if weight else costlists.build(rows, k=k, unique=True)
+def _generated(s: SparkSession, k: int, objects: int = DEFAULT_OBJECTS, suppliers: int = DEFAULT_SUPPLIERS, weighted: bool = False) -> DataFrame:
+    return offers.generated_lists(s, objects, suppliers, k, weighted, 4 * PARTITIONS)
 
 
 def _over_k(name: str, lists: DataFrame, partitions: int = 1) -> DataFrame:
@@ -106,7 +104,7 @@ def weights_zipf(s: SparkSession, d: str) -> DataFrame:
 
 
 def weights_generated(s: SparkSession, d: str) -> DataFrame:
-    return _over_k("weights_generated", _generated(s, max(KS), weight=True), PARTITIONS)
+    return _over_k("weights_generated", _generated(s, max(KS), weighted=True), PARTITIONS)
 
 
 def object_sweep(s: SparkSession, d: str, sizes: tuple[int, ...] = OBJECTS) -> DataFrame:

@@ -108,6 +108,14 @@ def test_costs_with_a_point(spark, kind):
     assert tenths(native.k_best(rows, 9, weights, "w", scale=scale)) == brute({o: [c * 3 * o for c in x] for o, x in COSTS.items()}, 9)
 
 
+def test_generated_lists_are_those_of_the_pairs(spark):
+    weights = spark.range(40).select(F.col("id").alias("object_id"), (1 + (F.col("id") * 7919) % 9973).alias("w"))
+    for weighted in (False, True):
+        made = src.generated_lists(spark, 40, 30, 7, weighted)
+        want = costlists.build(src.generated(spark, 40, 30), weights if weighted else None, 7, "w" if weighted else None, unique=True)
+        assert sorted(made.select("object_id", "pos", "supplier_id", "cost").collect()) == sorted(want.select("object_id", "pos", "supplier_id", "cost").collect())
+
+
 def test_two_passes_with_weights(spark):
     """Random weights, ties among them; the first pass has to see weighted lifts."""
     rng = random.Random(6)
