@@ -85,6 +85,7 @@ def _runs(near: DataFrame, base: int) -> DataFrame:
     key = lambda function, of: f"{function}(c % {base}, transform(sequence(c div {base}, c div {base} + c % {base} - 1), i -> a[CAST(i AS INT)].{of}))"
     places = near.selectExpr("k1", "k2", f"inline(transform(codes, c -> named_struct('c', c, 'x', {key('xxhash64', 'h')}, 'y', {key('hash', 'g')})))")
     first = places.groupBy("x", "y").agg(F.min(F.struct("k1", "k2", "c")).alias("m"), F.count("*").alias("n")).where("n > 1").select("x", "y", "m")
+    first = materialized(first)  # a join right on an aggregate couldn't be split where its left side is skewed
     matches = places.join(first, ["x", "y"]).where(F.struct("k1", "k2", "c") != F.col("m"))
     matches = matches.selectExpr("k1", "k2", "m.k1 AS source_k1", "m.k2 AS source_k2", f"c div {base} AS s", f"c div {base} + c % {base} AS e", f"c div {base} - m.c div {base} AS distance")
     pair = ["k1", "k2", "source_k1", "source_k2", "distance"]
