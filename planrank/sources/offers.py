@@ -92,9 +92,9 @@ def generated_lists(spark: SparkSession, objects: int, suppliers: int, k: int, w
     """
     p = F.col("object_id")
     weight = 1 + (p * 7919) % 9973 if weighted else F.lit(1).cast("long")
-    every = F.transform(F.sequence(F.lit(0).cast("long"), F.lit(suppliers - 1).cast("long")), lambda s: F.struct((_cost(p, s) * weight).alias("cost"), s.alias("supplier_id")))
-    rows = spark.range(0, objects, 1, partitions).select(F.col("id").alias("object_id")).select("object_id", F.posexplode(F.slice(F.array_sort(every), 1, k)).alias("pos", "e"))
-    return rows.select("object_id", "e.supplier_id", "e.cost", "pos")
+    coded = F.transform(F.sequence(F.lit(0).cast("long"), F.lit(suppliers - 1).cast("long")), lambda s: _cost(p, s) * weight * suppliers + s)  # whole numbers sort fastest
+    rows = spark.range(0, objects, 1, partitions).select(F.col("id").alias("object_id")).select("object_id", F.posexplode(F.slice(F.sort_array(coded), 1, k)).alias("pos", "e"))
+    return rows.select("object_id", F.expr(f"e % {suppliers}").alias("supplier_id"), F.expr(f"e div {suppliers}").alias("cost"), "pos")
 
 
 def _cost(p: Column, s: Column) -> Column:
