@@ -55,7 +55,7 @@ def _sorts_pairs(df):
 
 
 #: Queries that sorted or aggregated all pairs before.
-LISTED = ["best_plan_dense", "kbest_dense_native", "weights_dense"]
+LISTED = ["best_plan_dense", "kbest_dense_native", "weights_dense", "kbest_cs_native"]
 
 
 @pytest.mark.parametrize("name", LISTED)
