@@ -55,7 +55,7 @@ def _sorts_pairs(df):
 
 
 #: Queries that sorted or aggregated all pairs before.
-LISTED = ["best_plan_dense", "kbest_dense_native", "weights_dense", "kbest_cs_native", "selective_cs_covered_or_none"]
+LISTED = ["best_plan_dense", "kbest_dense_native", "weights_dense", "kbest_cs_native", "selective_cs_covered_or_none", "selective_cs_uncovered"]
 
 
 @pytest.mark.parametrize("name", LISTED)
