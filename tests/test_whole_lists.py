@@ -3,9 +3,13 @@
 import tracemalloc
 
 import numpy as np
+import pytest
 
+from planrank import metrics, registry
 from planrank.operators import search
 
+SF = "/root/testdata/sf0.001"
+
 
 def many(objects=50_000):
     rng = np.random.default_rng(5)
@@ -26,3 +30,8 @@ def test_uncapped_frontier_holds_a_descendant_a_plan():
     assert peak(lambda: search.take(lists, 8, "frontier", cap="none")) < 10_000_000
     assert lists.counters["pushed"] > 7 * 40_000
     assert search.take(many(), 8, "chain") == search.take(many(), 8, "frontier", cap="none")
+
+
+@pytest.mark.parametrize("name", ["counters_ps"])
+def test_counters_come_from_one_pass(spark, name):
+    assert metrics.plan_shape(registry.QUERIES[name](spark, SF))["FlatMapGroupsInPandas"] == 1
