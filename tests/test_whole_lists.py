@@ -32,6 +32,10 @@ def test_uncapped_frontier_holds_a_descendant_a_plan():
     assert search.take(many(), 8, "chain") == search.take(many(), 8, "frontier", cap="none")
 
 
-@pytest.mark.parametrize("name", ["counters_ps"])
+@pytest.mark.parametrize("name", ["counters_ps", "counters_ps_fixed"])
 def test_counters_come_from_one_pass(spark, name):
     assert metrics.plan_shape(registry.QUERIES[name](spark, SF))["FlatMapGroupsInPandas"] == 1
+
+
+def test_explicit_plans_hold_a_byte_a_position():
+    assert peak(lambda: search.take(many(20_000), 20, "explicit")) < 15_000_000
