@@ -39,3 +39,20 @@ def test_counters_come_from_one_pass(spark, name):
 
 def test_explicit_plans_hold_a_byte_a_position():
     assert peak(lambda: search.take(many(20_000), 20, "explicit")) < 15_000_000
+
+
+@pytest.mark.parametrize("name", ["op_udtf"])
+def test_table_function_takes_batches(spark, name):
+    assert "ArrowEvalPythonUDTF" in registry.QUERIES[name](spark, SF)._jdf.queryExecution().executedPlan().toString()
+
+
+def test_least_lists_of_repeated_pairs():
+    rng = np.random.default_rng(2)
+    o, s, c = rng.integers(-9, 9, 600), rng.integers(0, 8, 600), rng.integers(0, 50, 600)
+    best = {}
+    for x, y, z in zip(o.tolist(), s.tolist(), c.tolist(), strict=True):
+        best[x, y] = min(z, best.get((x, y), z))
+    want = [sorted(z for (x, _), z in best.items() if x == i)[:3] for i in sorted({x for x, _ in best})]
+    got = search.Lists.least(o, s, c, 3)
+    assert got.objects.tolist() == sorted(set(o.tolist()))
+    assert [got.cost[a : a + n].tolist() for a, n in zip(got.start, got.size, strict=True)] == want
