@@ -41,7 +41,7 @@ def test_explicit_plans_hold_a_byte_a_position():
     assert peak(lambda: search.take(many(20_000), 20, "explicit")) < 15_000_000
 
 
-@pytest.mark.parametrize("name", ["op_udtf"])
+@pytest.mark.parametrize("name", ["op_udtf", "sql_k_best"])
 def test_table_function_takes_batches(spark, name):
     assert "ArrowEvalPythonUDTF" in registry.QUERIES[name](spark, SF)._jdf.queryExecution().executedPlan().toString()
 
