@@ -1,6 +1,7 @@
 """Searches over many lists: what they hold doesn't follow the plans times the objects."""
 
 import tracemalloc
+from itertools import islice
 
 import numpy as np
 import pytest
@@ -56,3 +57,11 @@ def test_least_lists_of_repeated_pairs():
     got = search.Lists.least(o, s, c, 3)
     assert got.objects.tolist() == sorted(set(o.tolist()))
     assert [got.cost[a : a + n].tolist() for a, n in zip(got.start, got.size, strict=True)] == want
+
+
+def test_cursor_state_is_a_row_a_plan():
+    now = search.State()
+    page = list(islice(search.frontier(many(), None, "none", state=now), 5))
+    assert len(now.rows()) <= 10
+    rest = search.State.of([{"n": None, "at": None, "ids": None, **r} for r in now.rows()], "frontier")
+    assert [*page, *islice(search.frontier(many(), None, "none", state=rest), 5)] == search.take(many(), 10, "chain")
