@@ -1,8 +1,11 @@
 """The behaviour that the experiments report, by counters."""
 
 import pytest
+from pyspark.sql import functions as F
 
-from planrank import workloads
+from planrank import metrics, registry, workloads
+from planrank.plans import costlists
+from planrank.sources import offers
 
 SF = "/root/testdata/sf0.001"
 #: Sizes for tests; the register has the published ones.
@@ -72,9 +75,10 @@ def test_entries_reach_a_plateau_at_k_suppliers(value):
     assert held[0] < held[1] < held[2] == held[3]
 
 
-def test_pushes_do_not_follow_the_objects(value):
+def test_pushes_do_not_follow_the_objects(spark, value):
     x = value("object_sweep")
-    assert x[4_000.0, "chain", "entries"] == 4 * x[1_000.0, "chain", "entries"]
+    for n in (1_000, 4_000):
+        assert x[float(n), "chain", "entries"] == 20 * offers.lines(spark, SF, n).count()
     assert x[4_000.0, "chain", "pushed"] <= 2 * 20 * workloads.PARTITIONS
 
 
@@ -93,3 +97,25 @@ def test_weights_leave_the_searches_alike(value, name):
     for k in (20.0, 320.0, 1280.0):
         assert x[k, "chain", "entries"] == y[k, "chain", "entries"]
         assert x[k, "chain", "pushed"] <= 2 * k * (workloads.PARTITIONS if name == "weights_generated" else 1)
+
+
+@pytest.mark.parametrize("name", [f"kbest_generated_{n}" for n in ("10000x8", "10000x32", "10000x128", "10000x512", "50000x128")])
+def test_generated_relations_read_a_table(spark, name):
+    assert any("l_extendedprice" in x for x in metrics.read_schema(registry.QUERIES[name](spark, SF)))
+
+
+@pytest.mark.parametrize("weighted", [False, True])
+def test_lists_of_lines_are_those_of_the_pairs(spark, weighted):
+    rows = offers.lines(spark, SF, 300)
+    weights = rows.select("object_id", (1 + (F.col("object_id") * 7919) % 9973).alias("w"))
+    want = costlists.build(offers.lined(spark, SF, 300, 30), weights if weighted else None, 7, "w" if weighted else None, unique=True)
+    columns = ["object_id", "supplier_id", "cost", "pos"]
+    assert sorted(map(tuple, offers.lined_lists(rows, 30, 7, weighted).select(columns).collect())) == sorted(map(tuple, want.select(columns).collect()))
+
+
+def test_generated_experiments_follow_the_table(spark, tmp_path):
+    """As many lists as lines, where these are fewer than the classes."""
+    rows = spark.read.parquet(f"{SF}/lineitem.parquet")
+    rows.where("l_orderkey < 100").write.parquet(f"{tmp_path}/lineitem.parquet")
+    few = workloads._generated(spark, str(tmp_path), 20, 1_000_000).select("object_id").distinct().count()
+    assert 0 < few == rows.where("l_orderkey < 100").select("l_orderkey", "l_linenumber").distinct().count()
