@@ -65,3 +65,10 @@ def test_cursor_state_is_a_row_a_plan():
     assert len(now.rows()) <= 10
     rest = search.State.of([{"n": None, "at": None, "ids": None, **r} for r in now.rows()], "frontier")
     assert [*page, *islice(search.frontier(many(), None, "none", state=rest), 5)] == search.take(many(), 10, "chain")
+
+
+def test_lists_are_sorted_once():
+    objects = np.repeat(np.arange(200_000)[::-1], 3)
+    costs = np.arange(len(objects))
+    assert peak(lambda: search.Lists.of(objects, costs)) < 35_000_000
+    assert not len(search.Lists.of(objects[:0], costs[:0]).objects)
