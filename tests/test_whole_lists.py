@@ -38,6 +38,38 @@ def test_counters_come_from_one_pass(spark, name):
     assert metrics.plan_shape(registry.QUERIES[name](spark, SF))["FlatMapGroupsInPandas"] == 1
 
 
+def test_siblings_without_a_cap_take_four_bytes_each():
+    lists = many()
+    assert peak(lambda: search.take(lists, 12, "chain", sibling_cap=None)) < 8_000_000
+
+
+def test_counted_lists_come_a_row_an_object(spark):
+    plan = registry.QUERIES["counters_ps_fixed"](spark, SF)._jdf.queryExecution().executedPlan().toString()
+    assert "collect_list(cost" in plan
+
+
+@pytest.mark.parametrize("scale", [1, 10**5, 10**12])
+def test_gathered_lists_are_those_of_their_rows(scale):
+    rng = np.random.default_rng(3)
+    objects, costs = rng.permutation(3000)[:2000], rng.integers(-(10**4), 10**4, (2000, 3)) * scale
+    rows = search.Lists.of(np.repeat(objects, 3), costs.ravel())
+    each = [(objects[i : i + 300], np.full(len(objects[i : i + 300]), 3), np.sort(costs[i : i + 300]).ravel()) for i in range(0, 2000, 300)]
+    got = search.Lists.gathered(each)
+    assert got.cost.dtype == (np.int32 if scale < 10**12 else np.int64)
+    for method in search.METHODS:
+        assert search.take(got.fresh(), 12, method) == search.take(rows.fresh(), 12, method)
+    assert not len(search.Lists.gathered([]).objects)
+
+
+def test_gathered_lists_are_narrow():
+    objects, costs = np.arange(100_000), np.arange(20_000)
+
+    def made():
+        return search.Lists.gathered((objects[i : i + 1000], np.full(1000, 20), costs) for i in range(0, 100_000, 1000))
+
+    assert peak(made) < 30_000_000
+
+
 def test_explicit_plans_hold_a_byte_a_position():
     assert peak(lambda: search.take(many(20_000), 20, "explicit")) < 15_000_000
 
