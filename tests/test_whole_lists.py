@@ -7,7 +7,7 @@ import numpy as np
 import pytest
 
 from planrank import metrics, registry
-from planrank.operators import search
+from planrank.operators import search, udfs
 
 SF = "/root/testdata/sf0.001"
 
@@ -79,6 +79,33 @@ def test_table_function_takes_batches(spark, name):
     assert "ArrowEvalPythonUDTF" in registry.QUERIES[name](spark, SF)._jdf.queryExecution().executedPlan().toString()
 
 
+def test_table_function_runs_by_parts_of_the_objects(spark):
+    plan = registry.QUERIES["sql_k_best"](spark, SF)._jdf.queryExecution().executedPlan().toString()
+    below = plan.split("k_best_merged")[1]
+    assert "k_best_of_parts" in below
+    assert "SinglePartition" not in below.split("k_best_of_parts")[1]
+
+
+def test_plans_of_parts_are_those_of_the_whole(spark):
+    rng = np.random.default_rng(7)
+    rows = [(int(o), f"s{s}", int(c)) for o, s, c in zip(rng.integers(-40, 40, 900), rng.integers(0, 9, 900), rng.integers(-5, 5, 900), strict=True)]
+    udfs.register(spark)
+    spark.createDataFrame(rows, "object_id bigint, supplier_id string, cost bigint").createOrReplaceTempView("repeated_offers")
+    whole = [tuple(r) for r in spark.sql("SELECT * FROM k_best_plans(TABLE(repeated_offers) WITH SINGLE PARTITION, 12)").collect()]
+    for parts in (1, 7, 500):
+        each = f"SELECT * FROM k_best_of_parts(TABLE(SELECT *, pmod(xxhash64(object_id), {parts}) AS part FROM repeated_offers) PARTITION BY (part), 12)"
+        assert [tuple(r) for r in spark.sql(f"SELECT * FROM k_best_merged(TABLE({each}) WITH SINGLE PARTITION, 12)").collect()] == whole
+    assert len(whole) == 12
+    none = f"SELECT * FROM k_best_merged(TABLE({each.replace('FROM repeated_offers', 'FROM repeated_offers WHERE cost > 99')}) WITH SINGLE PARTITION, 12)"
+    assert not spark.sql(none).collect()
+
+
+def test_table_function_leaves_prices_out_that_are_null(spark, tmp_path):
+    rows = [(0, 0, 1.0, 5.0), (0, 0, 1.0, None), (0, 1, 1.0, 6.0), (1, 0, 2.0, 8.0), (1, 1, None, 1.0)]
+    spark.createDataFrame(rows, "l_partkey bigint, l_suppkey bigint, l_quantity double, l_extendedprice double").write.parquet(f"{tmp_path}/lineitem.parquet")
+    assert sorted(map(tuple, registry.QUERIES["sql_k_best"](spark, str(tmp_path)).collect())) == [(1, 900), (2, 1000)]
+
+
 def test_least_lists_of_repeated_pairs():
     rng = np.random.default_rng(2)
     o, s, c = rng.integers(-9, 9, 600), rng.integers(0, 8, 600), rng.integers(0, 50, 600)
